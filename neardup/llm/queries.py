@@ -6,7 +6,7 @@ from collections.abc import Callable
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from neardup.llm import decontaminate, line_dedup, mixing, repetition, simhash, token_count, warc
+from neardup.llm import decontaminate, lang_id, line_dedup, mixing, repetition, secret_scan, simhash, token_count, toxicity, warc
 from neardup.session import table
 
 
@@ -35,6 +35,21 @@ def op4_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
     return mixed.select("doc_id", "size", "source_size", "target", "taken")
 
 
+def op5_toxicity(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return toxicity.score_toxicity(docs, toxicity.train(docs, table(spark, sf_dir, "labels")))
+
+
+def op7_secrets(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return secret_scan.scan(docs, secret_scan.train(docs))
+
+
+def op9_language_id(spark: SparkSession, sf_dir: str) -> DataFrame:
+    docs = table(spark, sf_dir, "documents")
+    return lang_id.identify(docs, lang_id.train(docs))
+
+
 def op6_simhash(spark: SparkSession, sf_dir: str) -> DataFrame:
     return simhash.near_duplicates(table(spark, sf_dir, "documents"))
 
@@ -52,7 +67,7 @@ def op10_line_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {
-    f.__name__: f for f in (op1_token_counts, op2_repetition, op3_warc, op4_mixing, op6_simhash, op8_decontamination, op10_line_dedup)
+    f.__name__: f for f in (op1_token_counts, op2_repetition, op3_warc, op4_mixing, op5_toxicity, op6_simhash, op7_secrets, op8_decontamination, op9_language_id, op10_line_dedup)
 }
 
 ORACLES: dict[str, str] = {
