@@ -287,7 +287,7 @@ def keep_representatives(docs: DataFrame, radius: int = 2, text: str = "text", k
     found = persist_table(near_duplicates(own.select(F.struct(*names).alias("row"), text), radius, text=text, key="row"), "components")
     others = found.filter(~F.col("row").eqNullSafe(F.col("component_id"))).select("row").distinct().select("row.*")
     cond = reduce(Column.__and__, [own[c].eqNullSafe(others[c]) for c in names])
-    kept = own.join(others, cond, "left_anti")
+    kept = own.join(others.hint("merge"), cond, "left_anti")
     if not found.groupBy("row").count().filter("count > 1").isEmpty():  # the same row twice
         kept = kept.dropDuplicates(names)
     return kept.drop(*names)
