@@ -98,7 +98,8 @@ def find_items(docs: DataFrame, items: DataFrame, window: int = WINDOW, text: st
     texts = placed.select("item", "words").distinct()
     lists = found.join(checked_broadcast(texts), "item").groupBy("id").agg(F.collect_list(F.struct("item", "words", "shift")).alias("_found"))
     lists = persist_table(lists, "alignment-lists")
-    both = docs.join(lists.withColumnRenamed("id", "_id"), F.col(key).eqNullSafe(F.col("_id")), "left").drop("_id")
+    # Always the same join: one shuffle of the texts, whatever the size of the lists.
+    both = docs.join(lists.withColumnRenamed("id", "_id").hint("merge"), F.col(key).eqNullSafe(F.col("_id")), "left").drop("_id")
     with_hits = both.withColumn("_hits", F.when(F.col("_found").isNotNull(), exact_hits(F.col("_found"), F.col(text), window)))
     return with_hits.select(
         *[c for c in docs.columns if c not in ("n_words", "n_hit", "items")],
