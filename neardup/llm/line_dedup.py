@@ -49,7 +49,8 @@ def drop_shared_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5, t
     """``docs`` with ``text`` cleaned, and ``n_lines`` and ``n_dropped`` in front of its other columns."""
     lost = shared_lines(docs, min_chars, min_docs, text, key).groupBy("id").agg(F.collect_list("h").alias("lost"))  # inside one document 64 bits tell lines apart
     lost = persist_table(lost, "lost-lines")
-    both = docs.join(lost.withColumnRenamed("id", "_lost_id").withColumnRenamed("lost", "_lost"), F.col(key).eqNullSafe(F.col("_lost_id")), "left")
+    # Always the same join: one shuffle of the texts, whatever the size of the lists.
+    both = docs.join(lost.withColumnRenamed("id", "_lost_id").withColumnRenamed("lost", "_lost").hint("merge"), F.col(key).eqNullSafe(F.col("_lost_id")), "left")
     drops = lambda x: (F.char_length(x) >= min_chars) & F.array_contains(F.col("_lost"), F.xxhash64(line_key(x)))
     stay = F.when(F.col("_lost").isNull(), lines_of(F.col(text))).otherwise(F.filter(lines_of(F.col(text)), lambda x: ~F.coalesce(drops(x), F.lit(False))))
     out = both.withColumn("_stay", stay)
