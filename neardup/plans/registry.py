@@ -2,11 +2,8 @@
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession
+from neardup.plans import methods
+from neardup.plans.methods import flagship  # noqa: F401
 
-QUERIES: dict = {}
-ORACLES: dict[str, str] = {}
-
-
-def flagship(spark: SparkSession, sf_dir: str) -> DataFrame:
-    raise NotImplementedError
+QUERIES = {**methods.QUERIES}
+ORACLES = {**methods.ORACLES}
