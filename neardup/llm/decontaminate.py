@@ -88,8 +88,8 @@ def phrase_hits(alignments: Column, words: Column, window: int) -> Column:
     return F.filter(F.transform(alignments, one), lambda h: F.size(h["at"]) > 0)
 
 
-def find_items(docs: DataFrame, items: DataFrame, window: int = WINDOW, text: str = "text", key: str = "doc_id", item: str = "item_id") -> DataFrame:
-    """``docs`` with n_words, n_hit (words inside occurring windows) and items (sorted ids, as strings, of items with such windows)."""
+def rows_with_hits(docs: DataFrame, items: DataFrame, window: int, text: str, key: str, item: str) -> DataFrame:
+    """(row, n_words, n_hit, items)"""
     placed = persist_table(item_terms(items, text, item), "item-terms")
     index = positional_index(docs, placed.select("term").distinct(), text, key)
     counts = index.groupBy("term").agg(F.count(F.lit(1)).alias("n"))
@@ -99,16 +99,23 @@ def find_items(docs: DataFrame, items: DataFrame, window: int = WINDOW, text: st
     lists = found.join(checked_broadcast(texts), "item").groupBy("id").agg(F.collect_list(F.struct("item", "words", "shift")).alias("_found"))
     lists = persist_table(lists, "alignment-lists")
     # Always the same join: one shuffle of the texts, whatever the size of the lists.
-    both = docs.join(lists.withColumnRenamed("id", "_id").hint("merge"), F.col(key).eqNullSafe(F.col("_id")), "left").drop("_id")
-    with_hits = both.withColumn("_hits", F.when(F.col("_found").isNotNull(), exact_hits(F.col("_found"), F.col(text), window)))
+    # The row travels as one struct, so that no name of its columns can clash.
+    both = docs.select(F.struct(*docs.columns).alias("row")).join(lists.hint("merge"), F.col("row")[key].eqNullSafe(F.col("id")), "left")
+    body = F.col("row")[text]
+    with_hits = both.select("row", F.when(F.col("_found").isNotNull(), exact_hits(F.col("_found"), body, window)).alias("hits"))
     return with_hits.select(
-        *[c for c in docs.columns if c not in ("n_words", "n_hit", "items")],
-        term_count(F.col(text)).alias("n_words"),
-        F.coalesce(F.size(F.array_distinct(F.flatten(F.col("_hits")["at"]))), F.lit(0)).cast("long").alias("n_hit"),
-        F.coalesce(F.array_sort(F.array_distinct(F.transform(F.col("_hits"), lambda h: h["item"].cast("string")))), F.array().cast("array<string>")).alias("items"),
+        "row", term_count(body).alias("n_words"),
+        F.coalesce(F.size(F.array_distinct(F.flatten(F.col("hits")["at"]))), F.lit(0)).cast("long").alias("n_hit"),
+        F.coalesce(F.array_sort(F.array_distinct(F.transform(F.col("hits"), lambda h: h["item"].cast("string")))), F.array().cast("array<string>")).alias("items"),
     )
 
 
+def find_items(docs: DataFrame, items: DataFrame, window: int = WINDOW, text: str = "text", key: str = "doc_id", item: str = "item_id") -> DataFrame:
+    """``docs`` with n_words, n_hit (words inside occurring windows) and items (sorted ids, as strings, of items with such windows)."""
+    new = ["n_words", "n_hit", "items"]
+    return rows_with_hits(docs, items, window, text, key, item).select(*[F.col("row")[c].alias(c) for c in docs.columns if c not in new], *new)
+
+
 def exact_hits(found: Column, text: Column, window: int) -> Column:
     """phrase_hits with the words made once: they are bound by a one-element transform."""
     return F.element_at(F.transform(F.array(terms(text)), lambda words: phrase_hits(found, words, window)), 1)
@@ -116,7 +123,7 @@ def exact_hits(found: Column, text: Column, window: int) -> Column:
 
 def drop_contaminated(docs: DataFrame, items: DataFrame, window: int = WINDOW, text: str = "text", key: str = "doc_id", item: str = "item_id") -> DataFrame:
     """The rows of ``docs`` in which no window of an item occurs."""
-    return find_items(docs.withColumn("_all", F.struct(*docs.columns)), items, window, text, key, item).filter("n_hit = 0").select("_all.*")
+    return rows_with_hits(docs, items, window, text, key, item).filter("n_hit = 0").select("row.*")
 
 
 def within(index: DataFrame, words: list[str], distance: int) -> DataFrame:

@@ -49,10 +49,12 @@ def drop_shared_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5, t
     """``docs`` with ``text`` cleaned, and ``n_lines`` and ``n_dropped`` in front of its other columns."""
     lost = shared_lines(docs, min_chars, min_docs, text, key).groupBy("id").agg(F.collect_list("h").alias("lost"))  # inside one document 64 bits tell lines apart
     lost = persist_table(lost, "lost-lines")
-    # Always the same join: one shuffle of the texts, whatever the size of the lists.
-    both = docs.join(lost.withColumnRenamed("id", "_lost_id").withColumnRenamed("lost", "_lost").hint("merge"), F.col(key).eqNullSafe(F.col("_lost_id")), "left")
-    drops = lambda x: (F.char_length(x) >= min_chars) & F.array_contains(F.col("_lost"), F.xxhash64(line_key(x)))
-    stay = F.when(F.col("_lost").isNull(), lines_of(F.col(text))).otherwise(F.filter(lines_of(F.col(text)), lambda x: ~F.coalesce(drops(x), F.lit(False))))
-    out = both.withColumn("_stay", stay)
-    n = F.size(lines_of(F.col(text))).cast("long")
-    return out.select(n.alias("n_lines"), (n - F.size("_stay")).alias("n_dropped"), *[F.array_join("_stay", "\n").alias(text) if c == text else F.col(c) for c in docs.columns])
+    # Always the same join: one shuffle of the texts, whatever the size of the lists. The row
+    # travels as one struct, so that no name of its columns can clash.
+    both = docs.select(F.struct(*docs.columns).alias("row")).join(lost.hint("merge"), F.col("row")[key].eqNullSafe(F.col("id")), "left")
+    lines = lines_of(F.col("row")[text])
+    drops = lambda x: (F.char_length(x) >= min_chars) & F.array_contains(F.col("lost"), F.xxhash64(line_key(x)))
+    stay = F.when(F.col("lost").isNull(), lines).otherwise(F.filter(lines, lambda x: ~F.coalesce(drops(x), F.lit(False))))
+    n = F.size(lines).cast("long")
+    out = both.select("row", n.alias("n_lines"), stay.alias("stay"))
+    return out.select("n_lines", (F.col("n_lines") - F.size("stay")).alias("n_dropped"), *[F.array_join("stay", "\n").alias(text) if c == text else F.col("row")[c].alias(c) for c in docs.columns])

@@ -282,12 +282,13 @@ def near_duplicates(docs: DataFrame, radius: int = 2, words: int = 3, seed: int
 
 def keep_representatives(docs: DataFrame, radius: int = 2, text: str = "text", key: str = "doc_id") -> DataFrame:
     """``docs`` with one row of each component: that of the smallest id (null ids last), then of the smallest text hash."""
-    names = ["_none", "_id", "_text"]
-    own = docs.withColumns(dict(zip(names, (F.col(key).isNull(), F.col(key), F.xxhash64(text)))))
-    found = persist_table(near_duplicates(own.select(F.struct(*names).alias("row"), text), radius, text=text, key="row"), "components")
+    names = ["no_id", "id", "text_hash"]
+    # The row travels as one struct, so that no name of its columns can clash.
+    own = docs.select(F.struct(*docs.columns).alias("all"), F.col(key).isNull().alias("no_id"), F.col(key).alias("id"), F.xxhash64(text).alias("text_hash"))
+    found = persist_table(near_duplicates(own.select(F.struct(*names).alias("row"), F.col("all")[text].alias("text")), radius, key="row"), "components")
     others = found.filter(~F.col("row").eqNullSafe(F.col("component_id"))).select("row").distinct().select("row.*")
     cond = reduce(Column.__and__, [own[c].eqNullSafe(others[c]) for c in names])
     kept = own.join(others.hint("merge"), cond, "left_anti")
     if not found.groupBy("row").count().filter("count > 1").isEmpty():  # the same row twice
         kept = kept.dropDuplicates(names)
-    return kept.drop(*names)
+    return kept.select("all.*")
