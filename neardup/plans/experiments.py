@@ -333,7 +333,7 @@ def quality(s: SparkSession, d: str) -> DataFrame:
     """Share of documents in clusters by quality label."""
     clusters = C.closure(S.resemblance_join(doc_sh(s, d), 0.4), doc_words(s, d).select("id"))
     size = clusters.withColumn("n", F.count(F.lit(1)).over(W.partitionBy("cluster_id")))
-    return size.join(table(s, d, "labels"), size.id == F.col("doc_id")).groupBy("quality").agg(F.count(F.lit(1)).alias("docs"), F.count_if("n > 1").alias("duplicated"))
+    return size.join(table(s, d, "labels"), size.id == F.col("doc_id")).groupBy("quality").agg(F.count(F.lit(1)).alias("docs"), F.count_if(F.col("n") > 1).alias("duplicated"))
 
 
 query("w_benchmark_overlap", f"WITH b AS (SELECT DISTINCT item_id, unnest({O.shingle_list(8, 'w')}) AS sh FROM (SELECT item_id, {O.tok('text')} AS w FROM benchmark)), c AS (SELECT DISTINCT doc_id, unnest({O.shingle_list(8, 'w')}) AS sh FROM (SELECT doc_id, {O.tok('text')} AS w FROM documents)) SELECT item_id, doc_id, count(*) AS shared FROM b JOIN c USING (sh) GROUP BY ALL")(
