@@ -181,7 +181,7 @@ for a in (1, 2, 4, 6, 10):
 query("m_shingles_whole", f"WITH {O.doc_words()} SELECT id, unnest(list_distinct(CASE WHEN len(tokens) >= 8 THEN {O.shingle_list(8, hashed=False)} WHEN len(tokens) > 0 THEN [array_to_string(tokens, ' ')] END)) AS sh FROM dw WHERE id % 20 >= 0 AND len(tokens) < 12")(
     lambda s, d: K.shingles(doc_words(s, d).filter(F.size("tokens") < 12), 8, kind=None, short_doc="whole")
 )
-CHARS = "SELECT id, unnest(list_distinct(list_transform(range(1, greatest(length(x) - 4, 1)), lambda i: " + O.h60("substr(x, i, 5)") + "))) AS sh FROM (SELECT doc_id AS id, array_to_string(" + O.tok("text") + ", '') AS x FROM documents)"
+CHARS = "SELECT id, unnest(list_distinct(list_transform(range(1, greatest(length(x) - 3, 1)), lambda i: " + O.h60("substr(x, i, 5)") + "))) AS sh FROM (SELECT doc_id AS id, array_to_string(" + O.tok("text") + ", '') AS x FROM documents)"
 query("m_shingles_char", f"SELECT id, count(*) AS n, bit_xor(sh) AS mix FROM ({CHARS}) GROUP BY id")(lambda s, d: K.shingles(doc_words(s, d), 5, unit="char").groupBy("id").agg(F.count(F.lit(1)).alias("n"), F.bit_xor("sh").alias("mix")))
 query("m_char_sketch", f"SELECT id, sh FROM ({CHARS}) WHERE sh % 25 = 0")(lambda s, d: K.sketch(K.shingles(doc_words(s, d), 5, unit="char"), 25))
 D2 = f"{O.doc_words()}, {O.shingles('sh', 'dw', 2)}"
