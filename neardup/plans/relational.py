@@ -5,6 +5,7 @@ from __future__ import annotations
 
 from collections.abc import Callable
 
+import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from neardup.session import fresh_path, table
@@ -204,7 +205,7 @@ def binary_html(spark: SparkSession, sf_dir: str) -> DataFrame:
 def feed_xml(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Titles from feed items."""
     title = F.trim(F.regexp_extract("html", "(?is)<title>(.*?)</title>", 1))
-    item = F.concat(F.lit("<item><id>"), F.col("page_id").cast("string"), F.lit("</id><title>"), title, F.lit("</title></item>"))
+    item = F.concat(F.lit("<item><id>"), F.col("page_id").cast("string"), F.lit("</id><title><![CDATA["), title, F.lit("]]></title></item>"))
     return table(spark, sf_dir, "pages").select(F.from_xml(item, "id long, title string").alias("x")).select(F.col("x.id").alias("page_id"), F.coalesce("x.title", F.lit("")).alias("title"))
 
 
@@ -234,7 +235,6 @@ def shingle_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
 @frame("u_au_roc", "SELECT round(avg(CASE WHEN a.s > b.s THEN 1.0 WHEN a.s = b.s THEN 0.5 ELSE 0 END), 6) AS auc FROM (SELECT n_chars AS s FROM documents JOIN labels USING (doc_id) WHERE quality = 1) a, (SELECT n_chars AS s FROM documents JOIN labels USING (doc_id) WHERE quality = 0) b")
 def au_roc_udaf(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Area under the ROC curve as a grouped aggregate over Arrow batches; the native form is in operators.evaluate."""
-    import pandas as pd
     from pyspark.sql.functions import pandas_udf
 
     @pandas_udf("double")

@@ -52,7 +52,7 @@ def events(spark: SparkSession, sf_dir: str) -> DataFrame:
 @query("s_exact_dedup", r"SELECT count(DISTINCT regexp_extract_all(lower(text), '[\p{L}\p{N}]+')) AS texts FROM documents")
 def exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     """First arrivals only, by digest of the normal form; a date column lets state be dropped in time."""
-    s = arriving(spark, sf_dir, "documents", "doc_id", "text").select("doc_id", F.md5(normalize(F.col("text"))).alias("digest"), F.timestamp_seconds(F.lit(0)).alias("seen"))
+    s = arriving(spark, sf_dir, "documents", "doc_id", "text").select("doc_id", F.md5(normalize(F.col("text"))).alias("digest"), F.timestamp_seconds(F.lit(1_704_067_200)).alias("seen"))
     return drained(s.withWatermark("seen", "1 day").dropDuplicatesWithinWatermark(["digest"])).agg(F.count(F.lit(1)).alias("texts"))
 
 
@@ -65,7 +65,7 @@ def near_index(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drained(hits).filter("id <> doc_id").groupBy("id", "doc_id").agg(F.count(F.lit(1)).alias("shared")).filter("shared >= 20")
 
 
-@query("s_incremental_closure")
+@query("s_incremental_closure", "SELECT count(*) AS members, true AS few_classes FROM embeddings")
 def incremental_closure(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Classes kept up to date by batches: new edges join the stored labels' edges, then all is closed again."""
     from neardup.operators.cluster import closure
