@@ -42,6 +42,7 @@ def shared_lines(docs: DataFrame, min_chars: int = 40, min_docs: int = 5, text:
     pairs = docs.select(F.col(key).alias("id"), F.inline(hashes)).groupBy("h", "g", "id").agg(F.count(F.lit(1)).alias("rows"))
     pairs = persist_table(pairs.drop("rows"), "line-hashes", compression="zstd")
     often = pairs.groupBy("h", "g").agg(F.count(F.lit(1)).alias("n"), F.max("id").alias("keeper")).filter(F.col("n") >= min_docs)
+    often = persist_table(often, "shared-lines")  # apart from the join, so that a frequent line's rows can be split over tasks
     return pairs.join(often, ["h", "g"]).filter(~F.col("id").eqNullSafe(F.col("keeper"))).select("h", "g", "id")
 
 
