@@ -183,9 +183,11 @@ def fit(contexts: list[str], findings: list[tuple[str, int, int, int]] | None =
 
 
 def train(docs: DataFrame, sample: int = SAMPLE, text: str = "text", key: str = "doc_id") -> dict:
-    """The model; contexts come from the ``sample`` documents with the smallest hashes."""
-    chosen = docs.filter(F.col(text).isNotNull()).select(F.col(text).alias("t"), F.xxhash64(F.col(key), F.lit("secrets")).alias("h"))
-    return fit([r.t for r in chosen.orderBy("h", "t").limit(sample).collect()])
+    """The model; contexts come from about ``sample`` whole documents, chosen by a hash of the id."""
+    known = docs.filter(F.col(text).isNotNull())
+    dice = F.pmod(F.xxhash64(F.col(key), F.lit("secrets")), F.lit(1 << 30)) / float(1 << 30)
+    chosen = known.filter(dice < sample / max(1, known.count())).select(F.col(text).alias("t"))
+    return fit(sorted(r.t for r in chosen.collect()))
 
 
 def scan(docs: DataFrame, model: dict, least: float = 0.5, text: str = "text", key: str = "doc_id") -> DataFrame:
