@@ -3,6 +3,7 @@ text for the same rows (the same text where the dialects agree)."""
 
 from __future__ import annotations
 
+import math
 from collections.abc import Callable
 
 import pandas as pd
@@ -126,6 +127,12 @@ sql("r_hll", "SELECT abs(hll_sketch_estimate(hll_sketch_agg(l_partkey)) - count(
 sql("r_theta", "SELECT abs(theta_sketch_estimate(theta_sketch_agg(l_partkey)) - count(DISTINCT l_partkey)) <= 0.1 * count(DISTINCT l_partkey) AS ok FROM lineitem", "SELECT true AS ok")
 sql("r_kll", "SELECT abs(kll_sketch_get_quantile_bigint(kll_sketch_agg_bigint(n_chars), 0.5) - percentile(n_chars, 0.5)) <= 0.25 * percentile(n_chars, 0.5) AS ok FROM documents", "SELECT true AS ok")
 sql("r_approx_percentile", "SELECT abs(approx_percentile(n_chars, 0.5, 10000) - percentile(n_chars, 0.5)) <= 0.05 * percentile(n_chars, 0.5) AS ok FROM documents", "SELECT true AS ok")
+sql(
+    "r_approx_top_k",
+    "SELECT every(e.n = e.item_n) AS ok FROM (SELECT t.item.count AS n, c.n AS item_n FROM (SELECT explode(approx_top_k(l_quantity, 5, 10000)) AS item FROM lineitem) t "
+    "LEFT JOIN (SELECT l_quantity, count(*) AS n FROM lineitem GROUP BY l_quantity) c ON t.item.item = c.l_quantity) e",
+    "SELECT true AS ok",
+)
 # Windows
 sql("r_win_rank", "SELECT doc_id, row_number() OVER w AS rn, rank() OVER w AS rk, dense_rank() OVER w AS dr, round(percent_rank() OVER w, 6) AS pr, round(cume_dist() OVER w, 6) AS cd, ntile(4) OVER w AS q FROM documents WINDOW w AS (PARTITION BY lang ORDER BY n_chars, doc_id)")
 sql("r_win_lag_lead", "SELECT event_id, lag(event_type) OVER w AS before, lead(event_type) OVER w AS after FROM events WINDOW w AS (PARTITION BY user_id ORDER BY ts, event_id)")
@@ -245,3 +252,32 @@ def au_roc_udaf(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     d = table(spark, sf_dir, "documents").join(table(spark, sf_dir, "labels"), "doc_id")
     return d.agg(F.round(area("n_chars", "quality"), 6).alias("auc"))
+
+
+@frame("r_count_min", "SELECT count(DISTINCT l_partkey) AS keys, true AS never_below, true AS near FROM lineitem")
+def count_min(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A count-min sketch as a table of (hash, slot, count): 4 rows of 4 096 slots, of fixed size whatever the input.
+
+    An estimate is never below the count, and above it by at most e / 4 096 of all rows for all but e^-4 of the keys.
+    """
+    depth, width = 4, 4096
+    slots = F.transform(F.sequence(F.lit(0), F.lit(depth - 1)), lambda d: F.struct(d.alias("d"), F.pmod(F.xxhash64(d, F.col("l_partkey")), F.lit(width)).alias("slot")))
+    exact = table(spark, sf_dir, "lineitem").groupBy("l_partkey").agg(F.count(F.lit(1)).alias("n"))
+    placed = exact.select("l_partkey", "n", F.inline(slots))
+    sketch = placed.groupBy("d", "slot").agg(F.sum("n").alias("filled"))
+    estimates = placed.join(F.broadcast(sketch), ["d", "slot"]).groupBy("l_partkey", "n").agg(F.min("filled").alias("estimate"))
+    over = estimates.crossJoin(F.broadcast(exact.agg(F.sum("n").alias("total")))).withColumn("over", F.col("estimate") - F.col("n"))
+    return over.agg(
+        F.count(F.lit(1)).alias("keys"), F.every(F.col("over") >= 0).alias("never_below"), (F.avg((F.col("over") > math.e / width * F.col("total")).cast("int")) <= math.exp(-depth)).alias("near")
+    )
+
+
+@frame("r_python_source", "SELECT page_id, url, length(html) AS n_chars FROM pages")
+def python_source(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Pages read back from an archive of records by a data source written in Python."""
+    from neardup.sources.page_archive import PageArchive
+
+    path = fresh_path(spark, "archive")
+    table(spark, sf_dir, "pages").select(F.to_json(F.struct("page_id", "url", "html")).alias("value")).write.text(path)
+    spark.dataSource.register(PageArchive)
+    return spark.read.format("page_archive").load(path).select("page_id", "url", F.char_length("html").cast("long").alias("n_chars"))

@@ -58,7 +58,7 @@ def exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("s_near_index")
 def near_index(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Arriving conversation turns against an index of documents: shared shingles of 4 words."""
+    """Arriving documents against an index of documents: shared shingles of 4 words."""
     index = shingles(table(spark, sf_dir, "documents").select(F.col("doc_id").alias("id"), tokens(F.col("text")).alias("tokens")), 4).withColumnRenamed("id", "doc_id")
     turns = arriving(spark, sf_dir, "documents", "doc_id", "text").select(F.col("doc_id").alias("id"), tokens(F.col("text")).alias("tokens"))
     hits = shingles(turns, 4).join(index, "sh").select("id", "doc_id")
@@ -86,7 +86,6 @@ def incremental_closure(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 
-
 @query("s_tumbling", "SELECT date_trunc('hour', ts) AS start, event_type, count(*) AS n FROM events GROUP BY ALL")
 def tumbling(spark: SparkSession, sf_dir: str) -> DataFrame:
     e = events(spark, sf_dir).withWatermark("ts", "60 days").groupBy(F.window("ts", "1 hour"), "event_type").agg(F.count(F.lit(1)).alias("n"))
@@ -118,3 +117,32 @@ def late(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Counts by hour with a short watermark: rows that come later than it are left out."""
     e = events(spark, sf_dir).withWatermark("ts", "10 minutes").groupBy(F.window("ts", "1 hour")).agg(F.count(F.lit(1)).alias("n"))
     return drained(e.select(F.col("window.start").alias("start"), "n"))
+
+
+@query("s_modes", "SELECT mode, event_type, count(*) AS n FROM events, (VALUES ('append'), ('complete'), ('update')) m(mode) GROUP BY ALL")
+def modes(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """The same counts from each output mode: rows appended and counted, the last whole table, the last update of each key."""
+    counts = lambda: events(spark, sf_dir).groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
+    updates = fresh_path(spark, "updates")
+    keep = lambda df, i: df.write.mode("overwrite").parquet(f"{updates}/batch={i}")
+    counted = counts().writeStream.foreachBatch(keep).outputMode("update").option("checkpointLocation", fresh_path(spark, "progress"))
+    counted.trigger(availableNow=True).start().awaitTermination()
+    last = spark.read.schema("event_type string, n long, batch long").parquet(updates).groupBy("event_type").agg(F.max_by("n", "batch").alias("n"))
+    rows = drained(events(spark, sf_dir).select("event_type")).groupBy("event_type").agg(F.count(F.lit(1)).alias("n"))
+    parts = {"append": rows, "complete": drained(counts(), "complete"), "update": last}
+    out = [df.select(F.lit(mode).alias("mode"), "event_type", "n") for mode, df in parts.items()]
+    return out[0].unionByName(out[1]).unionByName(out[2])
+
+
+@query("s_restart", "SELECT count(*) AS arrived, count(DISTINCT event_id) AS events FROM events")
+def restart(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Three runs over one checkpoint: half of the rows, then the other half, then nothing new. Each row comes out once."""
+    path, out, progress = (fresh_path(spark, kind) for kind in ("in-events", "out", "progress"))
+    given = table(spark, sf_dir, "events").select("event_id", "event_type")
+    half = F.pmod(F.xxhash64("event_id"), F.lit(2))
+    for part in (given.filter(half == 0), given.filter(half == 1), None):
+        if part is not None:
+            part.write.mode("append").parquet(path)
+        q = spark.readStream.schema(given.schema).parquet(path).writeStream.format("parquet").option("path", out)
+        q.option("checkpointLocation", progress).trigger(availableNow=True).start().awaitTermination()
+    return spark.read.schema(given.schema).parquet(out).agg(F.count(F.lit(1)).alias("arrived"), F.countDistinct("event_id").alias("events"))
