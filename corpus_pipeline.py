@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-from neardup.llm import decontaminate, lang_id, line_dedup, mixing, simhash
+from neardup.llm import decontaminate, lang_id, line_dedup, mixing, near_copies as copies
 from neardup.session import fresh_path, table
 
 
@@ -19,8 +19,8 @@ def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps one document of each group of near copies."""
-    return simhash.keep_representatives(docs)
+    """Keeps one document of each group of near copies: five words, similarity 0.8."""
+    return copies.keep_representatives(docs)
 
 
 def benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:

@@ -21,7 +21,7 @@ larger than any other and stays null. Other columns are not read.
 
 from __future__ import annotations
 
-from collections.abc import Iterator
+from collections.abc import Callable, Iterator
 from functools import reduce
 from itertools import combinations
 
@@ -280,15 +280,20 @@ def near_duplicates(docs: DataFrame, radius: int = 2, words: int = 3, seed: int
     return prints.join(ids, "fp").select(key, F.lpad(F.lower(F.hex("fp")), 16, "0").alias("fingerprint"), "component_id")
 
 
-def keep_representatives(docs: DataFrame, radius: int = 2, text: str = "text", key: str = "doc_id") -> DataFrame:
-    """``docs`` with one row of each component: that of the smallest id (null ids last), then of the smallest text hash."""
+def keep_first(docs: DataFrame, find: Callable[[DataFrame], DataFrame], text: str = "text", key: str = "doc_id") -> DataFrame:
+    """``docs`` with one row of each component that ``find`` makes, (row, component_id) from (row, text): that of the smallest id (null ids last), then of the smallest text hash."""
     names = ["no_id", "id", "text_hash"]
     # The row travels as one struct, so that no name of its columns can clash.
     own = docs.select(F.struct(*docs.columns).alias("all"), F.col(key).isNull().alias("no_id"), F.col(key).alias("id"), F.xxhash64(text).alias("text_hash"))
-    found = persist_table(near_duplicates(own.select(F.struct(*names).alias("row"), F.col("all")[text].alias("text")), radius, key="row"), "components")
+    found = persist_table(find(own.select(F.struct(*names).alias("row"), F.col("all")[text].alias("text"))), "components")
     others = found.filter(~F.col("row").eqNullSafe(F.col("component_id"))).select("row").distinct().select("row.*")
     cond = reduce(Column.__and__, [own[c].eqNullSafe(others[c]) for c in names])
     kept = own.join(others.hint("merge"), cond, "left_anti")
     if not found.groupBy("row").count().filter("count > 1").isEmpty():  # the same row twice
         kept = kept.dropDuplicates(names)
     return kept.select("all.*")
+
+
+def keep_representatives(docs: DataFrame, radius: int = 2, text: str = "text", key: str = "doc_id") -> DataFrame:
+    """``docs`` with one row of each component of :func:`near_duplicates`."""
+    return keep_first(docs, lambda rows: near_duplicates(rows, radius, key="row"), text, key)
