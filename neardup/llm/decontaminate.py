@@ -9,8 +9,9 @@ the document decide which windows of the item really occur there.
 Words are runs of ASCII letters and digits and of anything beyond ASCII, with A-Z in lower
 case. A window is ``window`` consecutive words of an item; an item of fewer words, but
 not none, is one window. Null texts have no words. Rows that share an id share candidates
-and are judged each by their own words; a null id is an id. Repeated items count once.
-Other columns are passed on.
+and are judged each by their own words; a null id is an id. Repeated items count once;
+texts that share an item id are found each by their own words. A null item id is an id:
+its passages count, but it is not listed. Other columns are passed on.
 """
 
 from __future__ import annotations
@@ -43,33 +44,33 @@ def positional_index(docs: DataFrame, vocabulary: DataFrame, text: str = "text",
 
 
 def item_terms(items: DataFrame, text: str = "text", item: str = "item_id") -> DataFrame:
-    """(item, words, at, term): a row for each word of each item."""
-    own = items.select(F.col(item).alias("item"), terms(F.col(text)).alias("words")).distinct()
-    return own.select("item", "words", F.posexplode("words").alias("at", "word")).select("item", "words", "at", F.xxhash64("word").alias("term"))
+    """(item, words, own, at, term): a row for each word of each text of an item; ``own`` names the text."""
+    texts = items.select(F.col(item).alias("item"), terms(F.col(text)).alias("words")).distinct()
+    return texts.withColumn("own", F.xxhash64("item", "words")).select("item", "words", "own", F.posexplode("words").alias("at", "word")).select("item", "words", "own", "at", F.xxhash64("word").alias("term"))
 
 
 def window_anchors(placed: DataFrame, counts: DataFrame, window: int) -> DataFrame:
-    """(item, at_1, term_1, at_2, term_2): the two rarest positions of each window whose words all occur."""
-    known = placed.join(counts, "term", "left").select("item", "at", "term", F.coalesce("n", F.lit(0)).alias("n"), F.size("words").alias("len"))
+    """(own, at_1, term_1, at_2, term_2): the two rarest positions of each window whose words all occur."""
+    known = placed.join(counts, "term", "left").select("own", "at", "term", F.coalesce("n", F.lit(0)).alias("n"), F.size("words").alias("len"))
     rows = known.select("*", F.explode(F.sequence(F.greatest(F.lit(0), F.col("at") - window + 1), F.greatest(F.lit(0), F.least(F.col("at"), F.col("len") - window)))).alias("start"))
-    best = rows.groupBy("item", "start").agg(F.min("n").alias("least"), F.array_sort(F.collect_list(F.struct("n", "at", "term"))).alias("ranked"))
-    two = best.filter("least > 0").select("item", F.element_at("ranked", 1).alias("x"), F.element_at("ranked", F.least(F.lit(2), F.size("ranked"))).alias("y"))
-    return two.select("item", F.col("x.at").alias("at_1"), F.col("x.term").alias("term_1"), F.col("y.at").alias("at_2"), F.col("y.term").alias("term_2")).distinct()
+    best = rows.groupBy("own", "start").agg(F.min("n").alias("least"), F.array_sort(F.collect_list(F.struct("n", "at", "term"))).alias("ranked"))
+    two = best.filter("least > 0").select("own", F.element_at("ranked", 1).alias("x"), F.element_at("ranked", F.least(F.lit(2), F.size("ranked"))).alias("y"))
+    return two.select("own", F.col("x.at").alias("at_1"), F.col("x.term").alias("term_1"), F.col("y.at").alias("at_2"), F.col("y.term").alias("term_2")).distinct()
 
 
 def intersect_lists(index: DataFrame, anchors: DataFrame) -> DataFrame:
-    """(id, item, shift): alignments in which both anchors of a window stand where they should.
+    """(id, own, shift): alignments in which both anchors of a window stand where they should.
 
-    Word p of the item stands at position ``shift`` + p of the document.
+    Word p of the text stands at position ``shift`` + p of the document.
     """
 
     def shifted(n: int) -> DataFrame:
-        a = anchors.select(F.col(f"term_{n}").alias("term"), "item", "at_1", "at_2").distinct()
-        return index.join(checked_broadcast(a), "term").select("id", "item", "at_1", "at_2", (F.col("pos") - F.col(f"at_{n}")).alias("shift"))
+        a = anchors.select(F.col(f"term_{n}").alias("term"), "own", "at_1", "at_2").distinct()
+        return index.join(checked_broadcast(a), "term").select("id", "own", "at_1", "at_2", (F.col("pos") - F.col(f"at_{n}")).alias("shift"))
 
     first, second = shifted(1), shifted(2)
-    on = first.id.eqNullSafe(second.id) & (first["item"] == second["item"]) & (first.at_1 == second.at_1) & (first.at_2 == second.at_2) & (first["shift"] == second["shift"])
-    return first.join(second, on, "left_semi").select("id", "item", "shift").distinct()
+    on = first.id.eqNullSafe(second.id) & (first["own"] == second["own"]) & (first.at_1 == second.at_1) & (first.at_2 == second.at_2) & (first["shift"] == second["shift"])
+    return first.join(second, on, "left_semi").select("id", "own", "shift").distinct()
 
 
 def phrase_hits(alignments: Column, words: Column, window: int) -> Column:
@@ -95,8 +96,8 @@ def rows_with_hits(docs: DataFrame, items: DataFrame, window: int, text: str, ke
     counts = index.groupBy("term").agg(F.count(F.lit(1)).alias("n"))
     anchors = persist_table(window_anchors(placed, counts, window), "anchors")
     found = persist_table(intersect_lists(index, anchors), "alignments")
-    texts = placed.select("item", "words").distinct()
-    lists = found.join(checked_broadcast(texts), "item").groupBy("id").agg(F.collect_list(F.struct("item", "words", "shift")).alias("_found"))
+    texts = placed.select("item", "words", "own").dropDuplicates(["own"])
+    lists = found.join(checked_broadcast(texts), "own").groupBy("id").agg(F.collect_list(F.struct("item", "words", "shift")).alias("_found"))
     lists = persist_table(lists, "alignment-lists")
     # Always the same join: one shuffle of the texts, whatever the size of the lists.
     # The row travels as one struct, so that no name of its columns can clash.
@@ -106,7 +107,7 @@ def rows_with_hits(docs: DataFrame, items: DataFrame, window: int, text: str, ke
     return with_hits.select(
         "row", term_count(body).alias("n_words"),
         F.coalesce(F.size(F.array_distinct(F.flatten(F.col("hits")["at"]))), F.lit(0)).cast("long").alias("n_hit"),
-        F.coalesce(F.array_sort(F.array_distinct(F.transform(F.col("hits"), lambda h: h["item"].cast("string")))), F.array().cast("array<string>")).alias("items"),
+        F.coalesce(F.array_sort(F.array_compact(F.array_distinct(F.transform(F.col("hits"), lambda h: h["item"].cast("string"))))), F.array().cast("array<string>")).alias("items"),
     )
 
 
