@@ -1,6 +1,8 @@
 """Secret scans: candidates by pattern, false positives removed by a random forest.
 
-Candidates are long strings with digits and values behind a word like password or token.
+Candidates are values behind a name with a word like password or token in it, and long
+strings with a digit, a known head or high entropy. A value ends at its delimiter (white
+space, a quote, comma or semicolon; in quotes at the same quote or white space), however long.
 Features of a candidate: its length, shares of and transitions between character classes,
 entropy, how much of it dictionary words cover, whether it is part of a path, address or
 mail, and what the neighbouring words are. The forest is trained from labelled findings:
@@ -18,6 +20,7 @@ import string
 from bisect import bisect_left
 from collections import Counter
 from collections.abc import Iterator
+from math import log2
 
 import numpy as np
 import pyarrow as pa
@@ -26,12 +29,19 @@ from pyspark.sql import DataFrame, functions as F
 from neardup.llm.common import text_slices
 
 KEYWORD = r"(?:password|passwd|passphrase|pwd|secret|token|api[_-]?key|access[_-]?key|auth|credential|private[_-]?key)"
-ASSIGNED = re.compile(rf"(?i)\b{KEYWORD}\b[\"']?\s*(?:=>|:=|=|:)\s*[\"']?([^\s\"',;]{{6,512}})")
+#: A whole name and what stands between it and its value. Possessive and from the start of the name, so linear.
+NAME = re.compile(r"(?<![\w-])[\w-]++(?=([\"']?\s*+(?:=>|:=|=|:)\s*+))")
+#: The keyword as a part of a name: DB_PASSWORD, accessToken, tokens, but not author.
+PART = re.compile(rf"(?i:{KEYWORD})(?=[sS]?(?:$|[^A-Za-z])|[A-Z][a-z])")
+VALUE = re.compile(r"[\"']?([^\s\"',;]{6,})")
+QUOTED = re.compile(r"\"([^\s\"]{6,})\"|'([^\s']{6,})'")
 CANDIDATE = re.compile(r"[A-Za-z0-9+/_\-@.=]{12,}")
 DIGIT = re.compile(r"[0-9]")
 KEYWORDS = re.compile(rf"(?i){KEYWORD}")
 HARMLESS = re.compile(r"(?i)\b(?:commit|version|sha|md5|checksum|uuid|isbn|doi|example|dummy|placeholder|sample|test|phone|tel|fax|license|section)\b")
 LEAST = 12
+#: Share of the entropy of random letters from which a string without a digit is a candidate.
+RANDOM = 0.85
 SAMPLE = 500
 NAMES = (
     "length", "digits", "lowers", "uppers", "others", "hex_share", "changes", "case_changes", "digit_changes", "entropy", "entropy_share", "repeats", "coverage", "longest_word",
@@ -41,21 +51,40 @@ NAMES = (
 HEADS = ("AKIA", "ASIA", "ghp_", "gho_", "github_pat_", "glpat-", "sk_live_", "sk_test_", "rk_live_", "xoxb-", "xoxp-", "AIza", "ya29.", "eyJ", "SG.", "npm_", "hf_")
 
 
+def assigned(text: str) -> list[tuple[int, int]]:
+    """(start, stop) of the values behind names with a keyword, in order and without overlaps."""
+    found, end = [], 0
+    for m in NAME.finditer(text):
+        if m.start() < end or not PART.search(m.group()):
+            continue
+        v = QUOTED.match(text, m.end(1)) or VALUE.match(text, m.end(1))
+        if v:
+            found.append(v.span(v.lastindex))
+            end = v.end()
+    return found
+
+
+def looks_random(s: str) -> bool:
+    """Characters nearly as mixed as in a string of random letters."""
+    n = len(s)
+    return -sum(c / n * log2(c / n) for c in Counter(s).values()) >= RANDOM * log2(min(n, 26))
+
+
 def candidates(text: str) -> list[tuple[int, int, bool]]:
     """(start, stop, behind a keyword) of each candidate, without overlaps, in order."""
-    found = {m.span(1): True for m in ASSIGNED.finditer(text)}
-    taken = sorted(found)
+    taken = assigned(text)
+    found = dict.fromkeys(taken, True)
     for m in CANDIDATE.finditer(text):
         a, b = m.span()
-        if not DIGIT.search(m.group()):
-            continue
         while b > a and text[b - 1] in ".=-":
             b -= 1
         eq = text.rfind("=", a, b)
         if 0 <= eq < b - 1:
             a = eq + 1
         near = bisect_left(taken, (b,))  # assigned values do not overlap, so only the last that begins before b can meet it
-        if b - a >= LEAST and DIGIT.search(text, a, b) and not (near and taken[near - 1][1] > a):
+        if b - a < LEAST or near and taken[near - 1][1] > a:
+            continue
+        if DIGIT.search(text, a, b) or text.startswith(HEADS, a) or looks_random(text[a:b]):
             found[a, b] = False
     return sorted((a, b, k) for (a, b), k in found.items())
 
@@ -105,6 +134,9 @@ def labelled_findings(contexts: list[str], n: int = 1500, seed: int = 11) -> lis
         (0, lambda: ("https://www.example.org/", f"{some().lower()}/{some().lower()}-{pick(digits, 6)}.html")), (0, lambda: ("", f"{some().lower()}_{some().lower()}_{pick(digits, 2)}")),
         (0, lambda: (key() + sign(), str(rng.choice(["changeme123", "your_token_here", "xxxxxxxxxxxx", "example-password", "000000000000", "insert_key_here1", "placeholder"])))),
         (0, lambda: (key() + sign(), "AKIAEXAMPLE" + str(rng.choice(["EXAMPLE12", "KEY000000"])))), (0, lambda: ("", f"20{pick(digits, 2)}-{pick(digits, 2)}-{pick(digits, 2)}T{pick(digits, 2)}.{pick(digits, 2)}")),
+        (1, lambda: ("", pick(string.ascii_letters, int(rng.integers(16, 44))))), (1, lambda: (str(rng.choice(["DB_", "client_", "app-"])) + key() + sign(), pick(b62 + "!@#%_", int(rng.integers(8, 24))))),
+        (0, lambda: ("", "_".join(some().lower() for _ in range(3)))), (0, lambda: ("", "".join(some().title() for _ in range(3)))), (0, lambda: ("", some().lower() + some().lower())),
+        (0, lambda: ("https://www.example.org/", f"{some().lower()}/{some().lower()}/{some().lower()}.html")), (0, lambda: (key() + sign(), some().lower())),
         (0, lambda: (f"the {key()} ", f"{some().lower()}{pick(digits, 2)}{some().lower()}")),
     ]
     out = []
@@ -178,7 +210,7 @@ def fit(contexts: list[str], findings: list[tuple[str, int, int, int]] | None =
     """Forest and dictionary from labelled findings (made from ``contexts`` if not given)."""
     findings = labelled_findings(contexts) if findings is None else findings
     words = frozenset(w for w, n in Counter(w for t in contexts for w in set(re.findall(r"[a-z]{3,}", t.lower()))).items() if n >= 2)
-    x = np.array([features(t, a, b, any(m.span(1) == (a, b) for m in ASSIGNED.finditer(t)), words) for t, a, b, _ in findings])
+    x = np.array([features(t, a, b, (a, b) in assigned(t), words) for t, a, b, _ in findings])
     return {"words": words, "forest": grow_forest(x, np.array([v for *_, v in findings], float))}
 
 
