@@ -7,7 +7,8 @@ Features of a candidate: its length, shares of and transitions between character
 entropy, how much of it dictionary words cover, whether it is part of a path, address or
 mail, and what the neighbouring words are. The forest is trained from labelled findings:
 candidates of known formats with their verdict, set into contexts taken from a bounded
-sample of the documents (``sample`` of them, by a hash of the id), from a fixed seed.
+sample of the documents (``sample`` of them, by a hash of the id), from a fixed seed. The
+dictionary is not sampled: all words of ASCII letters that several documents have.
 
 A row for each candidate with its place in the whole text (code points from 0). Null and
 empty texts have none. Repeated rows are scanned each. Other columns are not read.
@@ -24,9 +25,11 @@ from math import log2
 
 import numpy as np
 import pyarrow as pa
+import xxhash
 from pyspark.sql import DataFrame, functions as F
 
 from neardup.llm.common import text_slices
+from neardup.session import persist_table
 
 KEYWORD = r"(?:password|passwd|passphrase|pwd|secret|token|api[_-]?key|access[_-]?key|auth|credential|private[_-]?key)"
 #: A whole name and what stands between it and its value. Possessive and from the start of the name, so linear.
@@ -37,12 +40,16 @@ VALUE = re.compile(r"[\"']?([^\s\"',;]{6,})")
 QUOTED = re.compile(r"\"([^\s\"]{6,})\"|'([^\s']{6,})'")
 CANDIDATE = re.compile(r"[A-Za-z0-9+/_\-@.=]{12,}")
 DIGIT = re.compile(r"[0-9]")
+#: Words as the dictionary counts them and as candidates are looked up in it.
+WORD = re.compile(rb"[a-z]{3,}")
 KEYWORDS = re.compile(rf"(?i){KEYWORD}")
 HARMLESS = re.compile(r"(?i)\b(?:commit|version|sha|md5|checksum|uuid|isbn|doi|example|dummy|placeholder|sample|test|phone|tel|fax|license|section)\b")
 LEAST = 12
 #: Share of the entropy of random letters from which a string without a digit is a candidate.
 RANDOM = 0.85
 SAMPLE = 500
+#: Words that labelled rows are made of, from the whole dictionary.
+NEGATIVES = 5000
 NAMES = (
     "length", "digits", "lowers", "uppers", "others", "hex_share", "changes", "case_changes", "digit_changes", "entropy", "entropy_share", "repeats", "coverage", "longest_word",
     "in_path", "has_at", "has_dot", "slashes", "dashes", "groups_of_uuid", "keyword_before", "assigned", "quoted", "harmless_near", "keyword_after", "known_head",
@@ -89,7 +96,19 @@ def candidates(text: str) -> list[tuple[int, int, bool]]:
     return sorted((a, b, k) for (a, b), k in found.items())
 
 
-def features(text: str, a: int, b: int, assigned: bool, words: frozenset[str]) -> list[float]:
+class Dictionary:
+    """A set of words by sorted 64-bit hashes, 8 bytes a word."""
+
+    def __init__(self, hashes: np.ndarray) -> None:
+        self.hashes = np.sort(hashes)
+
+    def __contains__(self, word: str) -> bool:
+        h = np.uint64(xxhash.xxh64_intdigest(word.encode(), 42)).view(np.int64)
+        at = int(np.searchsorted(self.hashes, h))
+        return at < len(self.hashes) and bool(self.hashes[at] == h)
+
+
+def features(text: str, a: int, b: int, assigned: bool, words: Dictionary | frozenset[str]) -> list[float]:
     s = text[a:b]
     n = len(s)
     kinds = [0 if c.isdigit() else 1 if c.islower() else 2 if c.isupper() else 3 for c in s]
@@ -114,12 +133,12 @@ def features(text: str, a: int, b: int, assigned: bool, words: frozenset[str]) -
     ]
 
 
-def labelled_findings(contexts: list[str], n: int = 1500, seed: int = 11) -> list[tuple[str, int, int, int]]:
-    """(text, start, stop, verdict): known formats of secrets and of what looks like them, in given contexts."""
+def labelled_findings(contexts: list[str], dictionary: list[str] | None = None, n: int = 1500, seed: int = 11) -> list[tuple[str, int, int, int]]:
+    """(text, start, stop, verdict): known formats of secrets and of what looks like them, in given contexts. Words of what looks like them are drawn from ``dictionary``, else from the contexts."""
     rng = np.random.default_rng(seed)
     pick = lambda alphabet, k: "".join(alphabet[i] for i in rng.integers(0, len(alphabet), k))
     hexes, b32, b62, digits = "0123456789abcdef", string.ascii_uppercase + "234567", string.ascii_letters + string.digits, string.digits
-    dictionary = [w for t in contexts for w in re.findall(r"[A-Za-z]{4,12}", t)][:5000] or ["word", "text", "data"]
+    dictionary = dictionary or [w for t in contexts for w in re.findall(r"[A-Za-z]{4,12}", t)] or ["word", "text", "data"]
     some = lambda: dictionary[int(rng.integers(len(dictionary)))]
     key = lambda: str(rng.choice(["password", "passwd", "token", "secret", "api_key", "auth"]))
     sign = lambda: str(rng.choice(["=", " = ", ": ", ' = "', '="']))
@@ -135,7 +154,7 @@ def labelled_findings(contexts: list[str], n: int = 1500, seed: int = 11) -> lis
         (0, lambda: (key() + sign(), str(rng.choice(["changeme123", "your_token_here", "xxxxxxxxxxxx", "example-password", "000000000000", "insert_key_here1", "placeholder"])))),
         (0, lambda: (key() + sign(), "AKIAEXAMPLE" + str(rng.choice(["EXAMPLE12", "KEY000000"])))), (0, lambda: ("", f"20{pick(digits, 2)}-{pick(digits, 2)}-{pick(digits, 2)}T{pick(digits, 2)}.{pick(digits, 2)}")),
         (1, lambda: ("", pick(string.ascii_letters, int(rng.integers(16, 44))))), (1, lambda: (str(rng.choice(["DB_", "client_", "app-"])) + key() + sign(), pick(b62 + "!@#%_", int(rng.integers(8, 24))))),
-        (0, lambda: ("", "_".join(some().lower() for _ in range(3)))), (0, lambda: ("", "".join(some().title() for _ in range(3)))), (0, lambda: ("", some().lower() + some().lower())),
+        (0, lambda: ("", "_".join(some().lower() for _ in range(3)))), (0, lambda: ("", "".join(some().title() for _ in range(3)))), (0, lambda: ("", some().lower() + some().lower())), (0, lambda: ("", (some() + some()).upper())),
         (0, lambda: ("https://www.example.org/", f"{some().lower()}/{some().lower()}/{some().lower()}.html")), (0, lambda: (key() + sign(), some().lower())),
         (0, lambda: (f"the {key()} ", f"{some().lower()}{pick(digits, 2)}{some().lower()}")),
     ]
@@ -206,20 +225,44 @@ def forest_score(forest: list[np.ndarray], x: np.ndarray) -> np.ndarray:
     return total / max(1, len(forest))
 
 
-def fit(contexts: list[str], findings: list[tuple[str, int, int, int]] | None = None) -> dict:
-    """Forest and dictionary from labelled findings (made from ``contexts`` if not given)."""
+def fit(contexts: list[str], findings: list[tuple[str, int, int, int]] | None = None, words: Dictionary | None = None) -> dict:
+    """Forest and dictionary from labelled findings; findings and ``words`` are made from ``contexts`` if not given."""
     findings = labelled_findings(contexts) if findings is None else findings
-    words = frozenset(w for w, n in Counter(w for t in contexts for w in set(re.findall(r"[a-z]{3,}", t.lower()))).items() if n >= 2)
+    if words is None:
+        words = frozenset(w.decode() for w, n in Counter(w for t in contexts for w in set(WORD.findall(t.encode().lower()))).items() if n >= 2)
     x = np.array([features(t, a, b, (a, b) in assigned(t), words) for t, a, b, _ in findings])
     return {"words": words, "forest": grow_forest(x, np.array([v for *_, v in findings], float))}
 
 
+def shared_words(docs: DataFrame, text: str = "text") -> DataFrame:
+    """(word) of at least two of all documents, as a written table."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for _, texts in text_slices(batch.column(0), 8 << 20):
+                n = Counter()
+                for t in texts:
+                    n.update(set(WORD.findall(t.lower())))
+                yield pa.RecordBatch.from_arrays([pa.array([w.decode() for w in n], pa.string()), pa.array(list(n.values()), pa.int64())], ["word", "n"])
+
+    counts = docs.select(text).mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
+    return persist_table(counts.filter("n >= 2").select("word"), "dictionary")
+
+
 def train(docs: DataFrame, sample: int = SAMPLE, text: str = "text", key: str = "doc_id") -> dict:
-    """The model; contexts come from about ``sample`` whole documents, chosen by a hash of the id."""
+    """The model; contexts come from about ``sample`` whole documents, chosen by a hash of the id, the dictionary from all.
+
+    The driver gets 8 bytes a word of the dictionary, and NEGATIVES words, chosen by a hash, for labelled rows.
+    """
     known = docs.filter(F.col(text).isNotNull())
     dice = F.pmod(F.xxhash64(F.col(key), F.lit("secrets")), F.lit(1 << 30)) / float(1 << 30)
     chosen = known.filter(dice < sample / max(1, known.count())).select(F.col(text).alias("t"))
-    return fit(sorted(r.t for r in chosen.collect()))
+    contexts = sorted(r.t for r in chosen.collect())
+    words = shared_words(docs, text)
+    some = words.filter(F.length("word").between(4, 12)).orderBy(F.xxhash64("word", F.lit("negatives")), "word").limit(NEGATIVES)
+    findings = labelled_findings(contexts, [r.word for r in some.collect()])
+    hashes = words.select(F.xxhash64("word").alias("h")).toArrow().column("h").to_numpy()
+    return fit(contexts, findings, Dictionary(hashes))
 
 
 def scan(docs: DataFrame, model: dict, least: float = 0.5, text: str = "text", key: str = "doc_id") -> DataFrame:
