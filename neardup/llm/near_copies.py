@@ -118,10 +118,16 @@ def candidates(shared: DataFrame, groups: DataFrame, least: float, star: bool) -
         a = at.filter("component <> main").select("sh", "x", F.col("component").alias("of_x"))
         b = at.select("sh", F.col("x").alias("y"), F.col("component").alias("of_y"), "main")
         pairs = a.join(b, "sh").filter("of_x <> of_y and (of_y = main or x.cls < y.cls)").select("x", "y")
+    need = least * (F.col("x.n") + F.col("y.n")) - 1e-6
     # What is before the shared one, itself, and what is behind it, against the overlap that ``least`` needs.
     most = F.least("x.pos", "y.pos") + F.least(F.col("x.n") - F.col("x.pos"), F.col("y.n") - F.col("y.pos"))
-    can = (1 + least) * most >= least * (F.col("x.n") + F.col("y.n")) - 1e-6
-    return persist_table(pairs.filter(can).select(F.least("x.cls", "y.cls").alias("a"), F.greatest("x.cls", "y.cls").alias("b")).distinct(), "candidates")
+    # What two sets share and not both heads have is behind the head of one of them.
+    behind = F.ceil(least * F.greatest("x.n", "y.n") - 1e-9) - 1
+    few = F.ceil(need / (1 + least)) - behind
+    found = pairs.filter((1 + least) * most >= need).select(F.least("x.cls", "y.cls").alias("a"), F.greatest("x.cls", "y.cls").alias("b"), few.alias("few"))
+    # Stars may count too little, as each shingle has its own; the last turn counts every shared head.
+    counted = found.groupBy("a", "b").agg(F.count(F.lit(1)).alias("c"), F.first("few").alias("few"))
+    return persist_table(counted.filter("c >= few").select("a", "b"), "candidates")
 
 
 def verified(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
