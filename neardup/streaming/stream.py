@@ -8,7 +8,7 @@ from collections.abc import Callable
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
 from neardup.functions.text import normalize, tokens
-from neardup.operators.shingle import shingles
+from neardup.operators.shingle import shingle_array
 from neardup.session import fresh_path, table
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
@@ -58,11 +58,15 @@ def exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 @query("s_near_index")
 def near_index(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Arriving documents against an index of documents: shared shingles of 4 words."""
-    index = shingles(table(spark, sf_dir, "documents").select(F.col("doc_id").alias("id"), tokens(F.col("text")).alias("tokens")), 4).withColumnRenamed("id", "doc_id")
-    turns = arriving(spark, sf_dir, "documents", "doc_id", "text").select(F.col("doc_id").alias("id"), tokens(F.col("text")).alias("tokens"))
-    hits = shingles(turns, 4).join(index, "sh").select("id", "doc_id")
-    return drained(hits).filter("id <> doc_id").groupBy("id", "doc_id").agg(F.count(F.lit(1)).alias("shared")).filter("shared >= 20")
+    """Arriving documents against an index of documents: resemblance of at least 0.8 over shingles of 5 words (a shorter text: itself)."""
+
+    def sized(docs: DataFrame, key: str, n: str) -> DataFrame:
+        sets = docs.select(F.col("doc_id").alias(key), shingle_array(tokens(F.col("text")), 5, short_doc="whole").alias("s"))
+        return sets.select(key, F.size("s").alias(n), F.explode("s").alias("sh"))
+
+    hits = sized(arriving(spark, sf_dir, "documents", "doc_id", "text"), "id", "n_a").join(sized(table(spark, sf_dir, "documents"), "doc_id", "n_b"), "sh").select("id", "n_a", "doc_id", "n_b")
+    shared = drained(hits).filter("id <> doc_id").groupBy("id", "n_a", "doc_id", "n_b").agg(F.count(F.lit(1)).alias("c"))
+    return shared.select("id", "doc_id", (F.col("c") / (F.col("n_a") + F.col("n_b") - F.col("c"))).alias("score")).filter("score >= 0.8D")
 
 
 @query("s_incremental_closure", "SELECT count(*) AS members, true AS few_classes FROM embeddings")
