@@ -9,6 +9,7 @@ from pyspark.sql import DataFrame, Window as W, functions as F
 
 from neardup.functions.text import normalize
 from neardup.operators.shingle import sizes
+from neardup.session import checked_broadcast
 
 ROUND = 12
 
@@ -93,11 +94,11 @@ def cosine(weights: DataFrame, min_score: float = 0.0, max_df: int | None = None
 
 
 def cosine_dense(vectors: DataFrame, queries: DataFrame, min_score: float = 0.0) -> DataFrame:
-    """(id_a, id_b, score) of a stated query set against all vectors; (id, v) on both sides."""
+    """(id_a, id_b, score) of a stated query set (id_a) against all other vectors; (id, v) on both sides."""
     dot = lambda x, y: F.aggregate(F.zip_with(x, y, lambda p, q: p.cast("double") * q.cast("double")), F.lit(0.0), lambda s, z: s + z)
     a = queries.select(F.col("id").alias("id_a"), F.col("v").alias("a"), F.sqrt(dot(F.col("v"), F.col("v"))).alias("n_a"))
     b = vectors.select(F.col("id").alias("id_b"), F.col("v").alias("b"), F.sqrt(dot(F.col("v"), F.col("v"))).alias("n_b"))
-    pairs = F.broadcast(a).join(b, F.col("id_a") < F.col("id_b"))
+    pairs = checked_broadcast(a).join(b, F.col("id_a") != F.col("id_b"))
     return pairs.select("id_a", "id_b", (dot(F.col("a"), F.col("b")) / (F.col("n_a") * F.col("n_b"))).alias("score")).filter(F.col("score") >= min_score)
 
 

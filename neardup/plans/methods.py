@@ -236,8 +236,13 @@ query("m_tfidf_smooth", f"WITH {O.doc_words()}, {TFIDF.format(SMOOTH)} SELECT id
 query("m_cosine", f"WITH {O.doc_words()}, {TFIDF.format(PLAIN)}, u AS (SELECT id, term, w / sqrt(sum(w * w) OVER (PARTITION BY id)) AS u FROM w WHERE w > 0) SELECT a.id AS id_a, b.id AS id_b, round(sum(a.u * b.u), 5) AS score FROM u a JOIN u b ON a.term = b.term AND a.id < b.id GROUP BY ALL HAVING sum(a.u * b.u) >= 0.3")(
     lambda s, d: rounded(S.cosine(persist_table(S.tfidf(doc_words(s, d)), "weights"), 0.3), 5)
 )
+vectors = lambda s, d: table(s, d, "embeddings").select(F.col("vec_id").alias("id"), F.col("embedding").alias("v"))
+dense = lambda s, d: (lambda v: rounded(S.cosine_dense(v, v.filter("id % 100 = 0"), 0.2), 5))(vectors(s, d))
 query("m_cosine_dense", "SELECT a.vec_id AS id_a, b.vec_id AS id_b, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 5) AS score FROM embeddings a JOIN embeddings b ON a.vec_id < b.vec_id WHERE a.vec_id % 100 = 0 AND list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) >= 0.2")(
-    lambda s, d: (lambda v: rounded(S.cosine_dense(v, v.filter("id % 100 = 0"), 0.2), 5))(table(s, d, "embeddings").select(F.col("vec_id").alias("id"), F.col("embedding").alias("v")))
+    lambda s, d: dense(s, d).filter("id_a < id_b")
+)
+query("m_cosine_dense_all", "SELECT a.vec_id AS id_a, b.vec_id AS id_b, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 5) AS score FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id WHERE a.vec_id % 100 = 0 AND list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) >= 0.2")(
+    lambda s, d: dense(s, d)
 )
 raw_docs = lambda s, d: table(s, d, "documents").select(F.col("doc_id").alias("id"), "text")
 query("m_exact_md5", "SELECT doc_id AS id, min(doc_id) OVER (PARTITION BY text) AS group_id FROM documents")(lambda s, d: S.exact_groups(raw_docs(s, d)))
