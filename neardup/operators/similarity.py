@@ -73,6 +73,13 @@ def resemble_to(sh: DataFrame, probe: DataFrame) -> DataFrame:
     return hits.join(sizes(sh), "id").crossJoin(n_ask).select("id", (F.col("c") / (F.col("n") + F.col("m") - F.col("c"))).alias("score"))
 
 
+def resemble_to_each(sh: DataFrame, probes: DataFrame) -> DataFrame:
+    """(query_id, id, score) of every document that shares a shingle with a set of ``probes`` (id, sh)."""
+    a = probes.join(sizes(probes), "id").select("sh", F.col("id").alias("query_id"), F.col("n").alias("m"))
+    hits = a.join(sh.join(sizes(sh), "id"), "sh").groupBy("query_id", "id", "m", "n").agg(F.count(F.lit(1)).alias("c"))
+    return hits.select("query_id", "id", (F.col("c") / (F.col("n") + F.col("m") - F.col("c"))).alias("score"))
+
+
 def tfidf(docs: DataFrame, idf: str = "plain") -> DataFrame:
     """(id, term, w) from (id, tokens): count times ln(N / df), or ln((1 + N) / (1 + df)) + 1."""
     tf = docs.select("id", F.explode("tokens").alias("term")).groupBy("id", "term").agg(F.count(F.lit(1)).alias("tf"))

@@ -181,6 +181,9 @@ for a in (1, 2, 4, 6, 10):
 query("m_shingles_whole", f"WITH {O.doc_words()} SELECT id, unnest(list_distinct(CASE WHEN len(tokens) >= 8 THEN {O.shingle_list(8, hashed=False)} WHEN len(tokens) > 0 THEN [array_to_string(tokens, ' ')] END)) AS sh FROM dw WHERE id % 20 >= 0 AND len(tokens) < 12")(
     lambda s, d: K.shingles(doc_words(s, d).filter(F.size("tokens") < 12), 8, kind=None, short_doc="whole")
 )
+query("m_shingles_whole_all", f"WITH {O.doc_words()}, s AS (SELECT id, unnest(list_distinct(CASE WHEN len(tokens) >= 8 THEN {O.shingle_list(8)} WHEN len(tokens) > 0 THEN [{O.h60("array_to_string(tokens, ' ')")}] END)) AS sh FROM dw) SELECT id, count(*) AS n, bit_xor(sh) AS mix FROM s GROUP BY id")(
+    lambda s, d: K.shingles(doc_words(s, d), 8, short_doc="whole").groupBy("id").agg(F.count(F.lit(1)).alias("n"), F.bit_xor("sh").alias("mix"))
+)
 CHARS = "SELECT id, unnest(list_distinct(list_transform(range(1, greatest(length(x) - 3, 1)), lambda i: " + O.h60("substr(x, i, 5)") + "))) AS sh FROM (SELECT doc_id AS id, array_to_string(" + O.tok("text") + ", '') AS x FROM documents)"
 query("m_shingles_char", f"SELECT id, count(*) AS n, bit_xor(sh) AS mix FROM ({CHARS}) GROUP BY id")(lambda s, d: K.shingles(doc_words(s, d), 5, unit="char").groupBy("id").agg(F.count(F.lit(1)).alias("n"), F.bit_xor("sh").alias("mix")))
 query("m_char_sketch", f"SELECT id, sh FROM ({CHARS}) WHERE sh % 25 = 0")(lambda s, d: K.sketch(K.shingles(doc_words(s, d), 5, unit="char"), 25))
@@ -229,6 +232,9 @@ query("m_resemblance_docs", f"WITH {O.doc_words()}, {O.shingles('sh', 'dw', 4)},
 query("m_resemble_probe", f"WITH {PSH}, ask AS (SELECT sh FROM sh WHERE id = 0) SELECT id, round(count(*) / (max(n) + (SELECT count(*) FROM ask) - count(*)), 6) AS score FROM sh JOIN (SELECT id, count(*) AS n FROM sh GROUP BY id) USING (id) WHERE sh IN (SELECT sh FROM ask) GROUP BY id")(
     lambda s, d: (lambda sh: rounded(S.resemble_to(sh, sh.filter("id = 0"))))(page_sh(s, d))
 )
+query("m_resemble_probe_all", f"WITH {PSH}, c AS (SELECT id, count(*) AS n FROM sh GROUP BY id) SELECT a.id AS query_id, b.id AS id, round(count(*) / (max(x.n) + max(y.n) - count(*)), 6) AS score FROM sh a JOIN sh b ON a.sh = b.sh JOIN c x ON x.id = a.id JOIN c y ON y.id = b.id WHERE a.id % 100 = 0 GROUP BY a.id, b.id")(
+    lambda s, d: (lambda sh: rounded(S.resemble_to_each(sh, sh.filter("id % 100 = 0"))))(page_sh(s, d))
+)
 TFIDF = "tf AS (SELECT id, term, count(*) AS tf FROM (SELECT id, unnest(tokens) AS term FROM dw) GROUP BY ALL), df AS (SELECT term, count(*) AS df FROM tf GROUP BY term), w AS (SELECT id, term, tf * {} AS w FROM tf JOIN df USING (term))"
 PLAIN, SMOOTH = "ln((SELECT count(*) FROM documents) / df)", "(ln((1 + (SELECT count(*) FROM documents)) / (1 + df)) + 1)"
 query("m_tfidf", f"WITH {O.doc_words()}, {TFIDF.format(PLAIN)} SELECT id, term, round(w, 6) AS w FROM w")(lambda s, d: rounded(S.tfidf(doc_words(s, d))))
