@@ -1,16 +1,27 @@
-"""Groups of near copies by exact resemblance: the stage rule of five words and similarity 0.8.
+"""Groups of near copies: SimHash with a bit-sliced comparison, then exact resemblance.
 
-A text is the set of hashes of its shingles of ``words`` words (a shorter text: itself).
-Texts with equal sets are one class. Classes are linked from a resemblance of ``least`` on:
+This is the stage rule of five words and similarity 0.8. A text is the set of hashes of its
+shingles of ``words`` words (a shorter text: itself); texts with equal sets are one class with
+one fingerprint. Classes are linked from a resemblance of ``least`` on:
 
 * Each set is put in one order of all shingles; two sets that can reach ``least`` meet in
   their first n - ceil(least n) + 1. Shingles found often come last in that order, which
-  decides how many candidates there are, never which pairs are found.
-* The classes of a shingle are held against one of them first. What this links is one
-  group, and only pairs of different groups are held against each other after that.
-* Every link is checked by the whole sets.
+  decides how many meet, never which pairs do.
+* Of the classes that meet in a shingle, the one that has it first is its hub. Each class is
+  held against its hubs; what this links is one group. So the rows stay linear in a large
+  group of copies around one text.
+* What meets under a hub is a block, once, however many shingles brought it there. Blocks
+  with classes of different groups are compared by their fingerprints' bit planes. Classes with
+  a partner of another group within ``radius`` go on with their sets, and an inverted index inside
+  the block counts what two sets share. Large blocks are cut, and pairs of parts compared; two
+  parts of one group never are.
 
-Texts without words are one class. Null texts count as empty.
+Every link is exact. The fingerprints' radius is wide: at resemblance 0.8 two fingerprints differ
+in 9.7 bits on average with a deviation of 2.9, so that about one in 10^5 such pairs is beyond it.
+Sets of fewer than ``SMALL`` shingles are never judged by their fingerprints.
+
+Texts without words are one class. Null texts count as empty. Repeated rows and rows with the
+same id are compared each; an empty table gives no rows. Other columns are not read.
 """
 
 from __future__ import annotations
@@ -21,19 +32,21 @@ from math import ceil
 import numpy as np
 import pyarrow as pa
 import xxhash
-from pyspark.sql import DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, functions as F
 
-from neardup.llm.common import text_slices
-from neardup.llm.simhash import TO_LOWER, components, keep_first
+from neardup.llm.common import run_starts, text_slices
+from neardup.llm.simhash import TO_LOWER, bit_sliced_hits, components, keep_first, majority, whole_keys
 from neardup.operators.similarity import jaccard
 from neardup.session import persist_table
 
 WORDS = 5
 LEAST = 0.8
+#: Differing bits up to which fingerprints count as candidates, and sets too small for that.
+RADIUS, SMALL = 22, 40
 #: Shingles in more heads than this come late in the order, the most frequent last; at most LATE of them.
 OFTEN, LATE = 32, 100_000
-#: Times that the classes of a shingle are held against one of them before all are.
-STARS = 2
+#: Classes and shingles that a part of a block should have at most.
+PART, PART_SHINGLES = 2048, 1 << 20
 
 
 def shingle_set(text: bytes, words: int = WORDS, seed: int = 42) -> np.ndarray:
@@ -51,7 +64,7 @@ def shingle_set(text: bytes, words: int = WORDS, seed: int = 42) -> np.ndarray:
 
 
 def set_table(rows: DataFrame, words: int = WORDS) -> DataFrame:
-    """(row, cls, sh) from (row, text): the shingle set and a hash of it, for every row."""
+    """(row, cls, fp, sh) from (row, text): the shingle set, its fingerprint and a hash of it, for every row."""
     kind = rows.schema["row"].dataType.simpleString()
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -59,22 +72,42 @@ def set_table(rows: DataFrame, words: int = WORDS) -> DataFrame:
             for first, texts in text_slices(batch.column(1), 2 << 20):
                 sets = [shingle_set(t, words) for t in texts]
                 cls = np.fromiter((xxhash.xxh64_intdigest(s.tobytes()) for s in sets), np.uint64, len(sets)).view(np.int64)
+                fps = np.array([majority(s.view(np.uint64)) for s in sets], np.uint64).view(np.int64)
                 offsets = np.r_[0, np.cumsum([len(s) for s in sets])].astype(np.int32)
                 sh = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(sets)))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, len(texts)), pa.array(cls), sh], ["row", "cls", "sh"])
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, len(texts)), pa.array(cls), pa.array(fps), sh], ["row", "cls", "fp", "sh"])
+
+    return rows.select("row", "text").mapInArrow(run, f"row {kind}, cls long, fp long, sh array<long>")
+
+
+def head_size(n: int, least: float) -> int:
+    return n - ceil(least * n - 1e-9) + 1
 
-    return rows.select("row", "text").mapInArrow(run, f"row {kind}, cls long, sh array<long>")
+
+def frequent_heads(sets: DataFrame, least: float) -> list[int]:
+    """Shingles in more than OFTEN heads, the most frequent first; heads by hash alone. Counts are added up inside a batch first."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            shs, n = batch.column(0).flatten().to_numpy(), batch.column(0).value_lengths().to_numpy()
+            own = np.repeat(np.array([head_size(int(x), least) if x else 0 for x in n], np.int64), n)
+            place = np.arange(len(shs)) - np.repeat(np.cumsum(n) - n, n)
+            values, counts = np.unique(shs[place < own], return_counts=True)
+            yield pa.RecordBatch.from_arrays([pa.array(values, pa.int64()), pa.array(counts, pa.int64())], ["sh", "n"])
+
+    often = sets.select("sh").mapInArrow(run, "sh long, n long").groupBy("sh").agg(F.sum("n").alias("df")).filter(F.col("df") > OFTEN)
+    return [r.sh for r in often.orderBy(F.desc("df"), "sh").limit(LATE).collect()]
 
 
 def heads(sets: DataFrame, least: float, late: dict[int, int]) -> DataFrame:
-    """(sh, cls, n, pos): the first n - ceil(least n) + 1 of each set of n; ``late`` shingles come last, by their number."""
+    """(sh, cls, fp, n, pos): the first n - ceil(least n) + 1 of each set of n; ``late`` shingles come last, by their number."""
     keys = np.array(sorted(late), np.int64)
     held = sets.sparkSession.sparkContext.broadcast((keys, np.array([late[k] for k in keys.tolist()], np.int64)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, numbers = held.value
         for batch in batches:
-            shs, at = batch.column(1).flatten().to_numpy(), np.r_[0, np.cumsum(batch.column(1).value_lengths().to_numpy())]
+            shs, at = batch.column(2).flatten().to_numpy(), np.r_[0, np.cumsum(batch.column(2).value_lengths().to_numpy())]
             late = np.zeros(len(shs), np.int64)
             if len(keys):
                 spot = np.minimum(np.searchsorted(keys, shs), len(keys) - 1)
@@ -83,74 +116,143 @@ def heads(sets: DataFrame, least: float, late: dict[int, int]) -> DataFrame:
             for i, (a, b) in enumerate(zip(at[:-1].tolist(), at[1:].tolist())):
                 if a == b:
                     continue
-                order = np.lexsort((shs[a:b], late[a:b]))[: b - a - ceil(least * (b - a) - 1e-9) + 1]
+                order = np.lexsort((shs[a:b], late[a:b]))[: head_size(b - a, least)]
                 out.append((shs[a:b][order], np.full(len(order), i), np.full(len(order), b - a), np.arange(len(order))))
             if out:
                 sh, i, n, pos = map(np.concatenate, zip(*out))
-                yield pa.RecordBatch.from_arrays([pa.array(sh), batch.column(0).take(pa.array(i)), pa.array(n), pa.array(pos)], ["sh", "cls", "n", "pos"])
+                own = pa.array(i)
+                yield pa.RecordBatch.from_arrays([pa.array(sh), batch.column(0).take(own), batch.column(1).take(own), pa.array(n), pa.array(pos)], ["sh", "cls", "fp", "n", "pos"])
 
-    return sets.select("cls", "sh").mapInArrow(run, "sh long, cls long, n long, pos long")
+    return sets.select("cls", "fp", "sh").mapInArrow(run, "sh long, cls long, fp long, n long, pos long")
 
 
-def shared_heads(sets: DataFrame, least: float) -> DataFrame:
-    """heads of the classes, those that several classes have."""
-    often = heads(sets, least, {}).groupBy("sh").agg(F.count(F.lit(1)).alias("df")).filter(F.col("df") > OFTEN)
-    late = [r.sh for r in often.orderBy(F.desc("df"), "sh").limit(LATE).collect()]
+def members(sets: DataFrame, least: float) -> DataFrame:
+    """(hub, hub_n, hub_fp, cls, n, fp): the classes that meet under each hub, the hub not among them."""
+    late = frequent_heads(sets, least)
     own = persist_table(heads(sets, least, {sh: len(late) - i for i, sh in enumerate(late)}).distinct(), "heads")
-    several = persist_table(own.groupBy("sh").agg(F.count(F.lit(1)).alias("df")).filter("df > 1").select("sh"), "shared")
-    return persist_table(own.join(several, "sh"), "shared-heads")
-
-
-def candidates(shared: DataFrame, groups: DataFrame, least: float, star: bool) -> DataFrame:
-    """(a, b), a < b: classes of different groups (node, component) that share a head and may reach ``least``."""
-    placed = persist_table(shared.join(groups.withColumnRenamed("node", "cls"), "cls").select("sh", F.struct("cls", "n", "pos").alias("x"), "component"), "placed")
-    parts = placed.groupBy("sh", "component").agg(F.count(F.lit(1)).alias("c"), F.min("x").alias("low"))
-    smallest = F.struct("c", "low")
-    keys = parts.groupBy("sh").agg(
-        F.count(F.lit(1)).alias("parts"), F.min_by("low", smallest).alias("hub"), F.min_by("component", smallest).alias("of_hub"), F.max_by("component", F.struct("c", "component")).alias("main")
-    )
-    open_keys = persist_table(keys.filter("parts > 1").drop("parts"), "open-keys")
-    at = placed.join(open_keys, "sh")
-    if star:
-        pairs = at.filter("component <> of_hub").select("x", F.col("hub").alias("y"))
-    else:
-        # Two of the main group are never a pair, so one side is from outside it.
-        a = at.filter("component <> main").select("sh", "x", F.col("component").alias("of_x"))
-        b = at.select("sh", F.col("x").alias("y"), F.col("component").alias("of_y"), "main")
-        pairs = a.join(b, "sh").filter("of_x <> of_y and (of_y = main or x.cls < y.cls)").select("x", "y")
-    need = least * (F.col("x.n") + F.col("y.n")) - 1e-6
-    # What is before the shared one, itself, and what is behind it, against the overlap that ``least`` needs.
-    most = F.least("x.pos", "y.pos") + F.least(F.col("x.n") - F.col("x.pos"), F.col("y.n") - F.col("y.pos"))
-    # What two sets share and not both heads have is behind the head of one of them.
-    behind = F.ceil(least * F.greatest("x.n", "y.n") - 1e-9) - 1
-    few = F.ceil(need / (1 + least)) - behind
-    found = pairs.filter((1 + least) * most >= need).select(F.least("x.cls", "y.cls").alias("a"), F.greatest("x.cls", "y.cls").alias("b"), few.alias("few"))
-    # Stars may count too little, as each shingle has its own; the last turn counts every shared head.
-    counted = found.groupBy("a", "b").agg(F.count(F.lit(1)).alias("c"), F.first("few").alias("few"))
-    return persist_table(counted.filter("c >= few").select("a", "b"), "candidates")
+    # The class that has a shingle first has the fewest rarer ones, so it is what the others are copies of, if any is.
+    hubs = own.groupBy("sh").agg(F.count(F.lit(1)).alias("df"), F.min(F.struct("pos", "n", "cls", "fp")).alias("h")).filter("df > 1")
+    met = own.join(persist_table(hubs.select("sh", F.col("h.cls").alias("hub"), F.col("h.n").alias("hub_n"), F.col("h.fp").alias("hub_fp")), "hubs"), "sh").filter("cls <> hub")
+    return persist_table(met.groupBy("hub", "cls").agg(*[F.first(c).alias(c) for c in ("hub_n", "hub_fp", "n", "fp")]), "members")
+
+
+def reachable(n: Column, m: Column, least: float) -> Column:
+    """Whether sets of these sizes can reach ``least``."""
+    return F.least(n, m) >= least * F.greatest(n, m) - 1e-9
 
 
 def verified(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
-    """The pairs whose whole sets reach ``least``."""
+    """The pairs (a, b) whose whole sets reach ``least``."""
     asked = pairs.select(F.col("a").alias("cls")).union(pairs.select("b")).distinct()
-    own = persist_table(sets.select("cls", "sh").join(asked, "cls", "left_semi").dropDuplicates(["cls"]), "asked-sets")
+    own = class_sets(sets, asked)
     both = pairs.join(own.toDF("a", "s"), "a").join(own.toDF("b", "t"), "b")
     return both.filter(jaccard(F.col("s"), F.col("t")) >= least).select("a", "b")
 
 
-def linked_groups(sets: DataFrame, nodes: DataFrame, least: float = LEAST) -> DataFrame:
+def class_sets(sets: DataFrame, asked: DataFrame) -> DataFrame:
+    """(cls, sh) of the classes ``asked``, one row each, as a written table."""
+    return persist_table(sets.select("cls", "sh").join(asked, "cls", "left_semi").dropDuplicates(["cls"]), "asked-sets")
+
+
+def block_parts(rows: DataFrame) -> DataFrame:
+    """``rows`` (hub, cls, n, component, ...) with (i, j): the pairs of parts in which a row is compared, a row for each.
+
+    Parts are dealt by a hash of the class. Rows of the block's largest group are in parts of
+    their own, which meet the other parts only. Blocks of one group are left out.
+    """
+    groups = rows.groupBy("hub", "component").agg(F.count(F.lit(1)).alias("c"), F.sum("n").alias("n"))
+    largest = F.max(F.struct("c", "component", "n"))
+    hubs = groups.groupBy("hub").agg(F.sum("c").alias("c"), F.sum("n").alias("n"), largest.alias("main")).filter("main.c < c")
+    parts = lambda c, n: F.greatest(F.ceil(c / PART), F.ceil(n / PART_SHINGLES))
+    whole = parts(F.col("c"), F.col("n")) <= 1
+    shape = hubs.select(
+        "hub", F.col("main.component").alias("main"), F.when(whole, 1).otherwise(parts(F.col("c") - F.col("main.c"), F.col("n") - F.col("main.n"))).alias("others"),
+        F.when(whole, 0).otherwise(parts(F.col("main.c"), F.col("main.n"))).alias("mains"),
+    )
+    placed = rows.join(persist_table(shape, "block-shapes"), "hub")
+    is_main = (F.col("component") == F.col("main")) & (F.col("mains") > 0)
+    part = F.when(is_main, F.col("others") + F.pmod(F.xxhash64("cls"), F.greatest("mains", F.lit(1)))).otherwise(F.pmod(F.xxhash64("cls"), F.col("others")))
+    placed = placed.withColumn("part", part).withColumn("partner", F.explode(F.sequence(F.lit(0).cast("long"), F.when(is_main, F.col("others")).otherwise(F.col("others") + F.col("mains")) - 1)))
+    return placed.withColumn("i", F.least("part", "partner")).withColumn("j", F.greatest("part", "partner")).drop("main", "others", "mains", "part", "partner")
+
+
+def dealt(blocks: DataFrame) -> DataFrame:
+    n = int(blocks.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    return blocks.repartition(n, "hub", "i", "j").sortWithinPartitions("hub", "i", "j")
+
+
+def with_partners(blocks: DataFrame, radius: int) -> DataFrame:
+    """(hub, cls): the classes that have one of another group within ``radius``, by bit planes; small sets always."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in whole_keys(batches, 3):
+            hub, i, j, cls, fp, n, group = (c.to_numpy() for c in part.columns)
+            starts = np.flatnonzero(np.r_[True, (hub[1:] != hub[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1])])
+            keep = n < SMALL
+            for left, right in bit_sliced_hits(fp.view(np.uint64), starts, radius):
+                other = group[left] != group[right]
+                keep[left[other]] = keep[right[other]] = True
+            yield pa.RecordBatch.from_arrays([pa.array(hub[keep]), pa.array(cls[keep])], ["hub", "cls"])
+
+    return dealt(blocks.select("hub", "i", "j", "cls", "fp", "n", "component")).mapInArrow(run, "hub long, cls long").distinct()
+
+
+def links_inside(cls: np.ndarray, group: np.ndarray, values: np.ndarray, sizes: np.ndarray, least: float) -> Iterator[tuple[int, int]]:
+    """Links between different groups of one block that connect all it links; sets are in ``values``, one behind the other."""
+    owner, begin = np.repeat(np.arange(len(cls)), sizes), np.cumsum(sizes) - sizes
+    order = np.argsort(values, kind="stable")
+    starts = run_starts(values[order])
+    lists = owner[order]  # postings of each shingle
+    lengths = np.diff(np.r_[starts, len(values)])
+    run_of = np.empty(len(values), np.int64)
+    run_of[order] = np.repeat(np.arange(len(starts)), lengths)
+    kinds, label = np.unique(group, return_inverse=True)
+    most = np.bincount(label).argmax() if len(label) else 0
+    for q in np.flatnonzero(label != most):
+        runs = run_of[begin[q] : begin[q] + sizes[q]]
+        n = lengths[runs]
+        at = np.repeat(starts[runs] - (np.cumsum(n) - n), n) + np.arange(n.sum())
+        shared = np.bincount(lists[at], minlength=len(cls))
+        for k in np.flatnonzero(shared / (sizes[q] + sizes - shared) >= least):
+            if label[k] != label[q]:
+                label[label == label[k]] = label[q]
+                yield int(cls[q]), int(cls[k])
+
+
+def exact_links(blocks: DataFrame, least: float) -> DataFrame:
+    """(a, b): links between different groups, by the sets in ``blocks``."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for part in whole_keys(batches, 3):
+            hub, i, j, cls, group = (c.to_numpy() for c in part.columns[:5])
+            sh = part.column(5).combine_chunks()
+            values, sizes = sh.flatten().to_numpy(), sh.value_lengths().to_numpy().astype(np.int64)
+            offset = np.r_[0, np.cumsum(sizes)]
+            starts = np.flatnonzero(np.r_[True, (hub[1:] != hub[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1])])
+            links = [x for a, b in zip(starts, np.r_[starts[1:], len(hub)]) for x in links_inside(cls[a:b], group[a:b], values[offset[a] : offset[b]], sizes[a:b], least)]
+            a, b = zip(*links) if links else ((), ())
+            yield pa.RecordBatch.from_arrays([pa.array(a, pa.int64()), pa.array(b, pa.int64())], ["a", "b"])
+
+    return dealt(blocks.select("hub", "i", "j", "cls", "component", "sh")).mapInArrow(run, "a long, b long").distinct()
+
+
+def linked_groups(sets: DataFrame, nodes: DataFrame, least: float = LEAST, radius: int = RADIUS) -> DataFrame:
     """(node, component) of the classes ``nodes`` under all links of at least ``least``."""
-    shared = shared_heads(sets, least)
-    groups = nodes.select("node", F.col("node").alias("component"))
-    edges = None
-    for turn in range(STARS + 1):
-        pairs = candidates(shared, groups, least, turn < STARS)
-        if pairs.isEmpty():
-            continue
-        new = persist_table(verified(pairs, sets, least), "links")
-        edges = new if edges is None else edges.union(new)
-        groups = persist_table(components(nodes, edges), "groups")
-    return groups
+    met = members(sets, least)
+    near = (F.bit_count(F.col("fp").bitwiseXOR(F.col("hub_fp"))) <= radius) | (F.least("n", "hub_n") < SMALL)
+    stars = persist_table(met.filter(near & reachable(F.col("n"), F.col("hub_n"), least)).select(F.col("hub").alias("a"), F.col("cls").alias("b")), "stars")
+    edges = persist_table(verified(stars, sets, least), "links")
+    groups = persist_table(components(nodes, edges), "groups")
+    # A block of a hub and one class has been decided.
+    several = met.groupBy("hub").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("hub")
+    rows = met.select("hub", "cls", "n", "fp").join(several, "hub").join(groups.withColumnRenamed("node", "cls"), "cls")
+    rows = persist_table(rows, "block-rows")
+    left = persist_table(with_partners(block_parts(rows), radius), "near-rows")
+    if left.isEmpty():
+        return groups
+    asked = class_sets(sets, left.select("cls").distinct())
+    blocks = block_parts(rows.drop("fp").join(left, ["hub", "cls"])).join(asked, "cls")
+    return components(nodes, edges.union(persist_table(exact_links(blocks, least), "links")))
 
 
 def near_copies(rows: DataFrame, least: float = LEAST, words: int = WORDS) -> DataFrame:

@@ -38,14 +38,26 @@ BITS = 64
 BLOCK = 512
 #: (fingerprint, word) comparisons that are made at once.
 LANES = 1 << 18
+#: Words whose near lanes are listed at once.
+PORTION = 1 << 14
+#: Values of the bits from the highest down.
+BIT_VALUES = np.left_shift(np.uint64(1), np.arange(BITS - 1, -1, -1, dtype=np.uint64))
 TO_LOWER = bytes.maketrans(UPPER.encode(), LOWER.encode())
 
 
+def majority(hashes: list[int] | np.ndarray) -> np.uint64:
+    """The bits that more than half of the hashes have."""
+    ones = np.zeros(BITS, np.int64)
+    for k in range(0, len(hashes), 1 << 16):
+        part = np.asarray(hashes[k : k + (1 << 16)]).astype(">u8")
+        ones += np.unpackbits(part.view(np.uint8).reshape(-1, 8), axis=1).sum(0, dtype=np.int64)
+    return BIT_VALUES[2 * ones > len(hashes)].sum(dtype=np.uint64)
+
+
 def fingerprints(texts: list[bytes], words: int = 3, seed: int = 42) -> np.ndarray:
     """SimHash of each text over shingles of ``words`` words, repeats included."""
     out = np.zeros(len(texts), np.uint64)
     digest = xxhash.xxh64_intdigest
-    weights = np.left_shift(np.uint64(1), np.arange(63, -1, -1, dtype=np.uint64))
     for i, t in enumerate(texts):
         tokens = t.translate(TO_LOWER).split()
         if not tokens:
@@ -57,11 +69,7 @@ def fingerprints(texts: list[bytes], words: int = 3, seed: int = 42) -> np.ndarr
             ends = np.cumsum(np.fromiter(map(len, tokens), np.int64, len(tokens)) + 1) - 1
             starts = np.r_[0, ends[:-words] + 1]
             hashes = [digest(line[a:b], seed) for a, b in zip(starts.tolist(), ends[words - 1 :].tolist())]
-        ones = np.zeros(64, np.int64)
-        for k in range(0, len(hashes), 1 << 16):
-            part = np.array(hashes[k : k + (1 << 16)], ">u8")
-            ones += np.unpackbits(part.view(np.uint8).reshape(-1, 8), axis=1).sum(0, dtype=np.int64)
-        out[i] = weights[2 * ones > len(hashes)].sum(dtype=np.uint64)
+        out[i] = majority(np.array(hashes, np.uint64))
     return out
 
 
@@ -102,8 +110,8 @@ def keyed(fps: DataFrame, masks: list[int], *more: Column) -> DataFrame:
     return fps.select("*", F.inline(pairs))
 
 
-def bit_sliced_links(fps: np.ndarray, starts: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
-    """Index pairs (i, j), i < j, within the radius inside the blocks that begin at ``starts``."""
+def bit_sliced_hits(fps: np.ndarray, starts: np.ndarray, radius: int) -> Iterator[tuple[np.ndarray, np.ndarray]]:
+    """Index pairs (i, j), i < j, within the radius inside the blocks that begin at ``starts``, in portions."""
     sizes = np.diff(np.r_[starts, len(fps)])
     block = np.repeat(np.arange(len(starts)), sizes)
     lane = np.arange(len(fps)) - starts[block]
@@ -118,7 +126,7 @@ def bit_sliced_links(fps: np.ndarray, starts: np.ndarray, radius: int) -> tuple[
         np.bitwise_or.at(planes[b], word[on], bit[on])
     alive_lanes = np.zeros(base[-1], np.uint64)
     np.bitwise_or.at(alive_lanes, word, bit)
-    left, right, full = [], [], np.uint64(0xFFFFFFFFFFFFFFFF)
+    full = np.uint64(0xFFFFFFFFFFFFFFFF)
     # Each fingerprint meets the words of its block from its own on.
     todo = n_words[block] - lane // 64
     upto = np.cumsum(todo)
@@ -141,18 +149,21 @@ def bit_sliced_links(fps: np.ndarray, starts: np.ndarray, radius: int) -> tuple[
                 query, w, over, counters = query[~done], w[~done], over[~done], [c[~done] for c in counters]
                 if not len(query):
                     break
-        near = ~over
-        for at in np.flatnonzero(near):
-            x, q = int(near[at]), int(query[at])
-            first = int(starts[block[q]]) + 64 * int(w[at] - base[block[q]])
-            while x:
-                j = first + (x & -x).bit_length() - 1
-                if j > q:
-                    left.append(q)
-                    right.append(j)
-                x &= x - 1
+        near = np.ascontiguousarray(~over)
+        found = np.flatnonzero(near)
+        for some in np.split(found, range(PORTION, len(found), PORTION)):
+            row, bit_at = np.nonzero(np.unpackbits(near[some].view(np.uint8).reshape(-1, 8), axis=1, bitorder="little"))
+            left = query[some][row]
+            right = starts[block[left]] + 64 * (w[some][row] - base[block[left]]) + bit_at
+            yield left[right > left], right[right > left]
         begin = end
-    return np.array(left, np.int64), np.array(right, np.int64)
+
+
+def bit_sliced_links(fps: np.ndarray, starts: np.ndarray, radius: int) -> tuple[np.ndarray, np.ndarray]:
+    """All pairs of :func:`bit_sliced_hits`."""
+    parts = [(np.empty(0, np.int64), np.empty(0, np.int64)), *bit_sliced_hits(fps, starts, radius)]
+    left, right = (np.concatenate(x) for x in zip(*parts))
+    return left, right
 
 
 def above(counters: list[np.ndarray], radius: int) -> np.ndarray:
@@ -184,6 +195,26 @@ def forest(n: int, left: np.ndarray, right: np.ndarray) -> tuple[np.ndarray, np.
     return at, label[at]
 
 
+def whole_keys(batches: Iterator[pa.RecordBatch], n: int) -> Iterator[pa.Table]:
+    """Rows sorted by their first ``n`` columns (longs) in tables that hold all rows of each key."""
+    rest = None  # the last key may go on in the next batch
+    for batch in batches:
+        new = pa.Table.from_batches([batch])
+        rest = new if rest is None or not rest.num_rows else pa.concat_tables([rest, new]).combine_chunks()
+        if not rest.num_rows:
+            continue
+        same = np.ones(rest.num_rows, bool)
+        for c in rest.columns[:n]:
+            c = c.to_numpy()
+            same &= c == c[-1]
+        cut = 0 if same.all() else len(same) - int(np.argmin(same[::-1]))
+        if cut:
+            yield rest.slice(0, cut)
+            rest = rest.slice(cut)
+    if rest is not None and rest.num_rows:
+        yield rest
+
+
 def block_edges(blocks: DataFrame, radius: int) -> DataFrame:
     """(a, b) edges from rows (m, p, v, fp); all rows of a key are in one partition and sorted by it."""
 
@@ -193,21 +224,8 @@ def block_edges(blocks: DataFrame, radius: int) -> DataFrame:
         return pa.RecordBatch.from_arrays([pa.array(fps[at], pa.int64()), pa.array(fps[to], pa.int64())], ["a", "b"])
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        rest: list[np.ndarray] | None = None  # the last key may go on in the next batch
-        for batch in batches:
-            new = [c.to_numpy(zero_copy_only=False) for c in batch.columns]
-            rest = new if rest is None else [np.concatenate(x) for x in zip(rest, new)]
-            if not len(rest[0]):
-                continue
-            same = np.ones(len(rest[0]), bool)
-            for c in rest[:3]:
-                same &= c == c[-1]
-            cut = len(same) - int(np.argmin(same[::-1])) if not same.all() else 0
-            if cut:
-                yield edges(*[c[:cut] for c in rest])
-                rest = [c[cut:] for c in rest]
-        if rest is not None and len(rest[0]):
-            yield edges(*rest)
+        for part in whole_keys(batches, 3):
+            yield edges(*[c.to_numpy() for c in part.columns])
 
     return blocks.select("m", "p", "v", "fp").mapInArrow(run, "a long, b long")
 
