@@ -13,7 +13,7 @@ running sum inside each bucket.
 Null texts have size 0; null ids and sources are values of their own (a null source comes
 last). Rows that share an id draw the same u and are ordered by their text's hash. A
 weight that is null or not above 0 counts as ``least_weight``. Empty tables give no rows.
-Other columns are not read.
+Other columns are not read by :func:`mix` and passed on by :func:`mix_documents`.
 """
 
 from __future__ import annotations
@@ -57,7 +57,7 @@ def source_targets(sized: DataFrame, weights: list[float], share: float, most: f
 
 
 def mix(docs: DataFrame, weights: tuple[float, ...] = (5, 2, 1), share: float = 1.5, most: float = 2.0, quality: DataFrame | None = None, least_weight: float = 0.5, seed: int = 42, text: str = "text", key: str = "doc_id", source: str = "source") -> DataFrame:
-    """(key, source, size, source_size, target, epochs, taken) for every document.
+    """(key, source, text_hash, size, source_size, target, epochs, taken) for every document.
 
     ``quality`` has (key, weight), a row for each key; documents without one weigh 1.
     """
@@ -85,5 +85,17 @@ def mix(docs: DataFrame, weights: tuple[float, ...] = (5, 2, 1), share: float =
     left = F.round(F.col("target")).cast("long") - F.col("epochs") * F.col("source_size") - F.col("bucket_before") - F.col("inside_before")
     part = F.greatest(F.lit(0), F.least(F.col("size"), left))
     return run.withColumn("epochs", epochs).select(
-        F.col("id").alias(key), "source", "size", "source_size", "target", "epochs", (F.col("epochs") * F.col("size") + part).cast("long").alias("taken")
+        F.col("id").alias(key), "source", "text_hash", "size", "source_size", "target", "epochs", (F.col("epochs") * F.col("size") + part).cast("long").alias("taken")
     )
+
+
+def mix_documents(docs: DataFrame, text: str = "text", key: str = "doc_id", **options) -> DataFrame:
+    """The rows of ``docs`` that the mix takes words of, with ``taken`` behind their columns (in place of a column of this name).
+
+    Equal rows (same id and text) share what they get evenly, rounded down.
+    """
+    mixed = mix(docs, text=text, key=key, **options).groupBy(F.col(key).alias("id"), "text_hash").agg(F.floor(F.sum("taken") / F.count(F.lit(1))).alias("taken")).filter("taken > 0")
+    # The row travels as one struct, so that no name of its columns can clash.
+    own = docs.select(F.struct(*docs.columns).alias("row"), F.coalesce(F.xxhash64(text), F.lit(0)).alias("own_hash"))
+    both = own.join(persist_table(mixed, "mixed").hint("merge"), F.col("row")[key].eqNullSafe(F.col("id")) & (F.col("own_hash") == F.col("text_hash")))
+    return both.select(*[F.col("row")[c].alias(c) for c in docs.columns if c != "taken"], "taken")

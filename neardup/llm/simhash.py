@@ -315,3 +315,10 @@ def keep_first(docs: DataFrame, find: Callable[[DataFrame], DataFrame], text: st
 def keep_representatives(docs: DataFrame, radius: int = 2, text: str = "text", key: str = "doc_id") -> DataFrame:
     """``docs`` with one row of each component of :func:`near_duplicates`."""
     return keep_first(docs, lambda rows: near_duplicates(rows, radius, key="row"), text, key)
+
+
+def keep_similar(docs: DataFrame, words: int = 5, least: float = 0.8, text: str = "text", key: str = "doc_id") -> DataFrame:
+    """``docs`` with one row of each group of near copies: fingerprints find them, resemblance of at least ``least`` links them (:mod:`near_copies`)."""
+    from neardup.llm.near_copies import keep_representatives
+
+    return keep_representatives(docs, least, words, text, key)
