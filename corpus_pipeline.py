@@ -1,10 +1,16 @@
-"""A corpus pipeline: stages that each take and return documents."""
+"""A corpus pipeline: stages that each take and return documents.
+
+All stages: rows are kept or dropped whole, and repeated rows, null ids and sources, null, empty
+and very long texts, an empty table and further columns of any name are as the operators define
+them. Null and empty texts have no language and go in the first stage. Of equal texts the one of
+the smallest id stays (null ids last).
+"""
 
 from __future__ import annotations
 
-from pyspark.sql import DataFrame, SparkSession, functions as F
+from pyspark.sql import DataFrame, SparkSession
 
-from neardup.llm import decontaminate, lang_id, line_dedup, mixing, near_copies as copies
+from neardup.llm import decontaminate, lang_id, line_dedup, mixing, simhash
 from neardup.session import fresh_path, table
 
 
@@ -15,12 +21,12 @@ def language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 def lines(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """Drops lines that many documents share; n_chars follows the text."""
-    return line_dedup.drop_shared_lines(docs).withColumn("n_chars", F.char_length("text").cast("long")).select(*docs.columns)
+    return line_dedup.clean_documents(docs, length="n_chars")
 
 
 def near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Keeps one document of each group of near copies: five words, similarity 0.8."""
-    return copies.keep_representatives(docs)
+    """Keeps one document of each group of near copies: SimHash over five words, links checked for similarity 0.8."""
+    return simhash.keep_similar(docs, words=5, least=0.8)
 
 
 def benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
@@ -29,15 +35,15 @@ def benchmark(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
 
 
 def mixture(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """How many words of each document the mix takes; documents it takes nothing of go."""
+    """Documents that the mix takes words of, with their number in ``taken`` (repeats counted)."""
     from neardup.llm.queries import quality_weights
 
-    return mixing.mix(docs, quality=quality_weights(spark, sf_dir)).filter("taken > 0")
+    return mixing.mix_documents(docs, quality=quality_weights(spark, sf_dir))
 
 
 STAGES = [("language_id", language), ("line_dedup", lines), ("simhash_dedup", near_copies), ("decontamination", benchmark), ("mixing", mixture)]
 
-#: Stages that learn or compare fingerprints are not SQL; the pipeline is tested against brute force.
+#: Stages that learn or compare fingerprints are not SQL; tests/llm/test_pipeline.py holds the stages against brute force.
 ORACLE_SQL = None
 
 
