@@ -9,9 +9,6 @@ import numpy as np
 import pyarrow as pa
 from pyspark.sql import Column, functions as F
 
-#: ASCII white space: space and 0x09 to 0x0D.
-SPACE_CLASS = r"[\x20\x09-\x0D]"
-WORD_PATTERN = r"[^\x20\x09-\x0D]+"
 UPPER, LOWER = "ABCDEFGHIJKLMNOPQRSTUVWXYZ", "abcdefghijklmnopqrstuvwxyz"
 
 
@@ -22,7 +19,8 @@ def ascii_lower(c: Column) -> Column:
 
 def n_words(c: Column) -> Column:
     """Runs of anything but ASCII white space; 0 for null."""
-    return F.coalesce(F.regexp_count(c, F.lit(WORD_PATTERN)), F.lit(0)).cast("long")
+    spaced = F.translate(c, "\t\n\x0b\x0c\r", " " * 5)
+    return F.coalesce(F.size(F.array_remove(F.split(spaced, " "), "")), F.lit(0)).cast("long")
 
 
 def held_out(c: Column, folds: int = 5) -> Column:

@@ -1,9 +1,9 @@
 """Benchmark decontamination with a distributed positional inverted index, in DataFrame functions only.
 
-The index holds (term, document, position) of every training word that the tests use,
-sorted by term inside each file so that a reader of few terms skips most row groups. To
-find a phrase, the posting lists of its two rarest terms are shifted by their offsets and
-intersected; what is left is an alignment of a test item with a document, and the words of
+Terms are counted first. The index then holds (term, document, position) of the words that
+are among the two rarest of a window of the tests, sorted by term inside each file so that a
+reader of few terms skips most row groups. To find a phrase, the posting lists of its two
+rarest terms are shifted by their offsets and intersected; what is left is an alignment of a test item with a document, and the words of
 the document decide which windows of the item really occur there.
 
 Words are runs of ASCII letters and digits and of anything beyond ASCII, with A-Z in lower
@@ -16,24 +16,26 @@ its passages count, but it is not listed. Other columns are passed on.
 
 from __future__ import annotations
 
-from pyspark.sql import Column, DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, Window as W, functions as F
 
-from neardup.llm.common import ascii_lower
+from neardup.llm.common import LOWER, UPPER
 from neardup.session import checked_broadcast, persist_table
 
-TERM = r"[^\x00-\x2F\x3A-\x60\x7B-\x7F]+"
-#: The same runs before A-Z are put in lower case.
-TERM_ANY_CASE = r"[^\x00-\x2F\x3A-\x40\x5B-\x60\x7B-\x7F]+"
+#: What parts words: ASCII but letters and digits.
+PARTING = "".join(chr(c) for c in range(0x80) if not chr(c).isalnum())
 WINDOW = 10
 
 
 def terms(text: Column) -> Column:
     """The words of a text, in order; empty for null."""
-    return F.coalesce(F.regexp_extract_all(ascii_lower(text), F.lit(TERM), F.lit(0)), F.array().cast("array<string>"))
+    spaced = F.translate(text, PARTING + UPPER, " " * len(PARTING) + LOWER)
+    return F.coalesce(F.array_remove(F.split(spaced, " "), ""), F.array().cast("array<string>"))
 
 
-def term_count(text: Column) -> Column:
-    return F.coalesce(F.regexp_count(text, F.lit(TERM_ANY_CASE)), F.lit(0)).cast("long")
+def term_counts(docs: DataFrame, vocabulary: DataFrame, text: str = "text") -> DataFrame:
+    """(term, n): how often ``docs`` have each word of ``vocabulary`` (column term); words that they lack are left out. A written table."""
+    words = docs.select(F.explode(terms(F.col(text))).alias("word")).groupBy(F.xxhash64("word").alias("term")).agg(F.count(F.lit(1)).alias("n"))
+    return persist_table(words.join(vocabulary, "term", "left_semi"), "term-counts")
 
 
 def positional_index(docs: DataFrame, vocabulary: DataFrame, text: str = "text", key: str = "doc_id") -> DataFrame:
@@ -92,9 +94,10 @@ def phrase_hits(alignments: Column, words: Column, window: int) -> Column:
 def rows_with_hits(docs: DataFrame, items: DataFrame, window: int, text: str, key: str, item: str) -> DataFrame:
     """(row, n_words, n_hit, items)"""
     placed = persist_table(item_terms(items, text, item), "item-terms")
-    index = positional_index(docs, placed.select("term").distinct(), text, key)
-    counts = index.groupBy("term").agg(F.count(F.lit(1)).alias("n"))
+    counts = term_counts(docs, placed.select("term").distinct(), text)
     anchors = persist_table(window_anchors(placed, counts, window), "anchors")
+    rarest = persist_table(anchors.select(F.explode(F.array("term_1", "term_2")).alias("term")).distinct(), "anchor-terms")
+    index = positional_index(docs, rarest, text, key)
     found = persist_table(intersect_lists(index, anchors), "alignments")
     texts = placed.select("item", "words", "own").dropDuplicates(["own"])
     lists = found.join(checked_broadcast(texts), "own").groupBy("id").agg(F.collect_list(F.struct("item", "words", "shift")).alias("_found"))
@@ -105,7 +108,7 @@ def rows_with_hits(docs: DataFrame, items: DataFrame, window: int, text: str, ke
     body = F.col("row")[text]
     with_hits = both.select("row", F.when(F.col("_found").isNotNull(), exact_hits(F.col("_found"), body, window)).alias("hits"))
     return with_hits.select(
-        "row", term_count(body).alias("n_words"),
+        "row", F.size(terms(body)).cast("long").alias("n_words"),
         F.coalesce(F.size(F.array_distinct(F.flatten(F.col("hits")["at"]))), F.lit(0)).cast("long").alias("n_hit"),
         F.coalesce(F.array_sort(F.array_compact(F.array_distinct(F.transform(F.col("hits"), lambda h: h["item"].cast("string"))))), F.array().cast("array<string>")).alias("items"),
     )
@@ -128,12 +131,18 @@ def drop_contaminated(docs: DataFrame, items: DataFrame, window: int = WINDOW, t
 
 
 def within(index: DataFrame, words: list[str], distance: int) -> DataFrame:
-    """(id, first, last): proximity matches, the shortest stretches of at most ``distance`` positions from the rarest word to all others."""
-    spark = index.sparkSession
-    ask = spark.createDataFrame([(w,) for w in sorted(set(words))], "word string").select(F.xxhash64("word").alias("term"), "word")
-    lists = index.join(F.broadcast(ask), "term")
-    rarest = lists.groupBy("term").agg(F.count(F.lit(1)).alias("n")).orderBy("n", "term").limit(1).select("term")
-    start = lists.join(F.broadcast(rarest), "term").select("id", F.col("pos").alias("p"))
-    near = start.join(lists.select(F.col("id").alias("_id"), "term", "pos"), F.col("id").eqNullSafe(F.col("_id")) & F.col("pos").between(F.col("p") - distance, F.col("p") + distance))
-    close = near.groupBy("id", "p", "term").agg(F.min_by("pos", F.abs(F.col("pos") - F.col("p"))).alias("at"))
-    return close.groupBy("id", "p").agg(F.count(F.lit(1)).alias("n"), F.min("at").alias("first"), F.max("at").alias("last")).filter((F.col("n") == len(set(words))) & (F.col("last") - F.col("first") <= distance)).select("id", "first", "last").distinct()
+    """(id, first, last): proximity matches, the shortest stretches of at most ``distance`` positions from one word to another that have all ``words``.
+
+    A stretch with a shorter one inside is not listed. Documents are narrowed down by the rarest
+    word; then each occurrence looks back for the last place of each other word.
+    """
+    asked = sorted(set(words))
+    ask = index.sparkSession.createDataFrame([(w,) for w in asked], "word string").select(F.xxhash64("word").alias("term"), "word")
+    lists = persist_table(index.join(F.broadcast(ask), "term").select("id", "pos", "word"), "postings")  # as many rows as words are asked for
+    rarest = lists.groupBy("word").agg(F.count(F.lit(1)).alias("n")).orderBy("n", "word").limit(1).select("word")
+    ids = lists.join(F.broadcast(rarest), "word").select(F.col("id").alias("_id")).distinct()
+    near = lists.join(ids, F.col("id").eqNullSafe(F.col("_id")), "left_semi")
+    back = W.partitionBy("id").orderBy("pos").rowsBetween(W.unboundedPreceding, 0)
+    last_of = F.array(*[F.last(F.when(F.col("word") == w, F.col("pos")), True).over(back) for w in asked])
+    ends = near.select("id", F.col("pos").alias("last"), last_of.alias("places")).filter(F.forall("places", lambda p: p.isNotNull()))
+    return ends.groupBy("id", F.array_min("places").alias("first")).agg(F.min("last").alias("last")).filter(F.col("last") - F.col("first") <= distance)

@@ -11,14 +11,14 @@ the languages' shares in the whole text, in its first words and in its last. The
 the same weights for every language and is learned on the same documents.
 
 The model is fitted on the driver from a bounded sample (``sample`` documents of each
-language, chosen by a hash of the id, about); prediction reads every whole text. Texts that
-are null or have no letter get ``und`` with score 1. Null languages are not learned from.
+language, chosen by a hash of the id, about, of at most SAMPLE_BYTES each); prediction reads
+every whole text. Texts that are null or have no letter (in the sense of Unicode: ² and ½ are
+numbers) get ``und`` with score 1. Null languages are not learned from.
 Repeated rows are predicted each; other columns are not read.
 """
 
 from __future__ import annotations
 
-import re
 from collections.abc import Iterator
 from itertools import chain as joined
 
@@ -33,9 +33,9 @@ from neardup.llm.common import held_out, text_slices
 TABLE_BITS = 17
 TABLE = 1 << TABLE_BITS
 MIX, STEP = np.uint64(0x9E3779B97F4A7C15), np.uint64(0x100000001B3)
-LETTERS = re.compile(r"[^\W\d_]+")
 EDGE = 10  # words that count as first or last
 SAMPLE = 100
+SAMPLE_BYTES = 1 << 18  # longer documents are not learned from
 CACHE_WORDS = 300_000
 
 
@@ -72,7 +72,7 @@ def word_features(cores: list[str]) -> tuple[np.ndarray, np.ndarray]:
 
 def core_of(word: bytes) -> str:
     """The letters of a word, in lower case."""
-    return "".join(LETTERS.findall(word.decode("utf-8", "replace"))).lower()
+    return "".join(filter(str.isalpha, word.decode("utf-8", "replace"))).lower()
 
 
 class WordScores(dict):
@@ -244,15 +244,11 @@ def predict(texts: list[bytes], model: dict, scores: WordScores) -> tuple[list[s
 
 
 def training_rows(docs: DataFrame, sample: int, text: str = "text", lang: str = "lang", key: str = "doc_id") -> list:
-    """About ``sample`` whole documents of each language that are not held out, by a hash of the id."""
-    known = docs.filter(~held_out(F.col(key)) & F.col(lang).isNotNull() & F.col(text).isNotNull())
-    share = known.groupBy(lang).agg((F.lit(float(sample)) / F.count(F.lit(1))).alias("share"))
-    shares = {r[lang]: r["share"] for r in share.collect()}  # a row for each language
-    dice = F.pmod(F.xxhash64(F.col(key), F.lit("lang")), F.lit(1 << 20)) / float(1 << 20)
-    wanted = F.lit(False)
-    for name, s in shares.items():
-        wanted = wanted | ((F.col(lang) == name) & (dice < s))
-    return known.filter(wanted).select(F.col(key).alias("k"), F.col(text).alias("t"), F.col(lang).alias("l")).collect()
+    """About ``sample`` whole documents of each language that are not held out, by a hash of the id; none of more than SAMPLE_BYTES."""
+    known = docs.filter(~held_out(F.col(key)) & F.col(lang).isNotNull() & (F.octet_length(text) <= SAMPLE_BYTES)).select(F.col(key).alias("k"), F.col(text).alias("t"), F.col(lang).alias("l"))
+    share = known.groupBy("l").agg((F.lit(float(sample)) / F.count(F.lit(1))).alias("share"))  # a row for each language
+    dice = F.pmod(F.xxhash64("k", F.lit("lang")), F.lit(1 << 20)) / float(1 << 20)
+    return known.join(F.broadcast(share), "l").filter(dice < F.col("share")).select("k", "t", "l").collect()
 
 
 def train(docs: DataFrame, sample: int = SAMPLE, **columns: str) -> dict:
