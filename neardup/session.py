@@ -2,13 +2,16 @@
 
 from __future__ import annotations
 
+import atexit
+import shutil
 import tempfile
 import uuid
 
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
-#: Rows up to which a side may be broadcast; beyond it the plan shuffles.
+#: Rows and bytes up to which a side may be broadcast; beyond them the plan shuffles.
 BROADCAST_ROWS = 200_000
+BROADCAST_BYTES = 64 << 20
 
 
 def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
@@ -19,14 +22,18 @@ def table(spark: SparkSession, sf_dir: str, name: str) -> DataFrame:
 def shared_dir(spark: SparkSession) -> str:
     """Folder that the driver and all executors see.
 
-    The cluster names it in ``spark.checkpoint.dir``. Where that is unset (tests on
-    one machine) a temporary folder is made once per session.
+    The cluster names it in ``spark.checkpoint.dir``. Where that is unset on one machine
+    (tests) a temporary folder is made once per session and removed at its end.
     """
     named = spark.conf.get("spark.checkpoint.dir", None)
     if named:
         return named.rstrip("/")
+    if spark.sparkContext.master.split("[")[0] != "local":
+        raise RuntimeError("set spark.checkpoint.dir to a folder that the driver and all executors share")
     if not spark.conf.get("neardup.local.shared", None):
-        spark.conf.set("neardup.local.shared", "file://" + tempfile.mkdtemp(prefix="neardup-"))
+        path = tempfile.mkdtemp(prefix="neardup-")
+        atexit.register(shutil.rmtree, path, ignore_errors=True)
+        spark.conf.set("neardup.local.shared", "file://" + path)
     return spark.conf.get("neardup.local.shared")
 
 
@@ -43,9 +50,11 @@ def persist_table(df: DataFrame, kind: str, **options: str) -> DataFrame:
     return spark.read.schema(df.schema).parquet(path)
 
 
-def checked_broadcast(df: DataFrame, limit: int = BROADCAST_ROWS) -> DataFrame:
-    """``df`` with a broadcast hint if it has at most ``limit`` rows, else unchanged.
+def checked_broadcast(df: DataFrame, limit: int = BROADCAST_ROWS, most: int = BROADCAST_BYTES) -> DataFrame:
+    """``df`` with a broadcast hint if it has at most ``limit`` rows and ``most`` estimated bytes, else unchanged.
 
-    ``df`` should be cheap to count (a written table).
+    ``df`` should be cheap to count (a written table); its files' size gives the estimate.
     """
+    if int(str(df._jdf.queryExecution().optimizedPlan().stats().sizeInBytes())) > most:
+        return df
     return F.broadcast(df) if df.limit(limit + 1).count() <= limit else df
