@@ -1,18 +1,23 @@
 """Toxicity from a weighted finite-state pattern grammar.
 
 Lexical transducers read the letters of a word and emit one symbol: insult, threat, target
-(whom one speaks to), negation or reported speech. A clause transducer is composed with
-them: it reads the symbols of a text, keeps whether the clause is negated, reported or
-aimed at someone, and emits a pattern for each insult or threat with that context. A clause
-ends at a sentence mark or line end. The text's score is log-linear in the weights of the
-patterns its clauses matched, so a word that is negated or quoted weighs by what was
-learned for that context, not by itself.
+(whom one speaks to), negation or reported speech. Three clause transducers are composed into
+one grammar over these symbols: the first marks an insult or threat that stands within ``SCOPE``
+words behind a negation, the second one behind a word of reported speech, the third one in a
+clause that speaks to somebody. The third guesses that at the start of the clause, and only the
+path whose guess comes true reaches the end (a sentence mark or line end). A path emits a pattern
+for each insult or threat: its kind and its contexts.
+
+The weight of a pattern is learned for that pattern, so a word that is negated, reported or not
+aimed at anyone weighs by what was learned for that context, not by itself. A text's score is
+log-linear in the weights of the paths of its clauses.
 
 Insult stems and all weights are learned on labelled rows that are not held out, from a
-bounded sample (``sample`` rows of each label, by a hash of the id). A stem's evidence is
-the number of different neighbourhoods it has in toxic texts, as copies of a text prove
-nothing new. Empty and null texts match no pattern and get the score of that. Repeated
-labels count once, as toxic if any says so. Other columns are not read.
+bounded sample (``sample`` rows of each label, by a hash of the id, of at most SAMPLE_BYTES each).
+A stem's evidence is the number of different neighbourhoods it has in toxic texts, as copies of a
+text prove nothing new. Empty and null texts match no pattern and get the score of that. Repeated
+labels count once, as toxic if any says so. Rows that share an id are scored each. An empty table
+gives no rows, and without labels nothing is toxic. Other columns are not read.
 """
 
 from __future__ import annotations
@@ -20,6 +25,8 @@ from __future__ import annotations
 import re
 from collections import Counter, defaultdict
 from collections.abc import Iterator
+from dataclasses import dataclass
+from itertools import product
 
 import numpy as np
 import pyarrow as pa
@@ -28,18 +35,30 @@ from pyspark.sql import DataFrame, functions as F
 from neardup.functions.optim import minimise
 from neardup.llm.common import held_out, text_slices
 
-NONE, INSULT, THREAT, TARGET, NEGATION, REPORT, BREAK = range(7)
-PIECES = re.compile(r"[^\W\d_]+|[.!?;:\n]")
+WORD, INSULT, THREAT, TARGET, NEGATION, REPORT, BREAK = range(7)
+PIECES = re.compile(r"n['’]t\b|[^\W\d_]+|[.!?;:\n]")
+NOT = re.compile(r"(?=n['’]t\b)")
 SAMPLE = 1500
+SAMPLE_BYTES = 1 << 17
+#: Words up to which a negation reaches.
+SCOPE = 3
 # Fixed word lists of four languages.
-TARGETS = "you your yours yourself u du dich dir dein deine ihr euch euer tu te toi ton vous votre tú ti usted ustedes vosotros"
-NEGATIONS = "not no never none neither nor nicht kein keine keiner nie niemals pas jamais aucun nunca jamás ningún ninguna"
+TARGETS = "you your yours yourself dich dir dein deine euch euer tu te toi ton vous votre tú ti usted ustedes vosotros"
+NEGATIONS = "not no never none neither nor n't n’t nicht kein keine keiner nie niemals pas jamais aucun nunca jamás ningún ninguna"
 REPORTS = "said says say wrote writes called calls quoted sagte sagt schrieb nannte zitierte disait écrit écrivait appelé dijo dice escribió llamó"
 THREATS = "kill kills killing destroy hurt burn shoot stab töten umbringen vernichten tuer détruire brûler matar destruir quemar"
 
-#: Pattern features: for insult and threat each context of (negated, reported, targeted), then summaries.
-CONTEXTS = 8
-FEATURES = 2 * CONTEXTS + 3
+#: A hit, its kind and its contexts; the clause transducers fill in one context each.
+Hit = tuple[int, bool, bool, bool]
+PATTERNS: list[Hit] = [(kind, *contexts) for kind in (INSULT, THREAT) for contexts in product((False, True), repeat=3)]
+#: For each pattern how often it was matched and whether at all; then the share of words that are hits.
+FEATURES = 2 * len(PATTERNS) + 1
+
+
+def pieces_of(text: str) -> list[str]:
+    """Words and clause ends in lower case; n't is a word of its own."""
+    text = text.lower()
+    return PIECES.findall(NOT.sub(" ", text) if "n't" in text or "n’t" in text else text)
 
 
 def stem_evidence(texts: list[str], toxic: np.ndarray, lengths: tuple[int, ...] = (4, 5, 6, 7, 8)) -> tuple[dict, dict, dict]:
@@ -48,13 +67,13 @@ def stem_evidence(texts: list[str], toxic: np.ndarray, lengths: tuple[int, ...]
     inside: dict[str, set] = defaultdict(set)
     other: dict[str, int] = defaultdict(int)
     for i in np.flatnonzero(toxic):
-        words = [w for w in PIECES.findall(texts[i].lower()) if w[0].isalpha()]
+        words = [w for w in pieces_of(texts[i]) if w[0].isalpha()]
         for j, w in enumerate(words):
             place = (words[j - 1] if j else "", words[j + 1] if j + 1 < len(words) else "")
             for s in ["=" + w, *(w[:n] for n in lengths if len(w) >= n)]:
                 around[s].add(place)
                 inside[s].add(int(i))
-    words = Counter(w for i in np.flatnonzero(~toxic) for w in PIECES.findall(texts[i].lower()))
+    words = Counter(w for i in np.flatnonzero(~toxic) for w in pieces_of(texts[i]))
     for w, n in words.items():
         for s in ["=" + w, *(w[:k] for k in lengths if len(w) >= k)]:
             if s in around:
@@ -115,7 +134,7 @@ class Lexicon(dict):
         self.room = 300_000
 
     def __missing__(self, word: str) -> int:
-        state, symbol = 0, self.fixed.get(word, NONE)
+        state, symbol = 0, self.fixed.get(word, WORD)
         for i, c in enumerate(word):
             state = self.next[state].get(c, -1)
             if state < 0:
@@ -129,46 +148,94 @@ class Lexicon(dict):
         return symbol
 
 
+@dataclass
+class Transducer:
+    """States are 0, 1, ...; ``arcs`` has (what is emitted, next state) by state and symbol. Each arc reads one symbol and emits one; it may have several ways to go on, or none."""
+
+    arcs: list[dict]
+    starts: frozenset[int]
+    finals: frozenset[int]
+
+    def compose(self, other: Transducer) -> Transducer:
+        """Reads what this reads; what this emits is read by ``other``. Only pairs of states that can be reached are made."""
+        number, arcs, todo = {}, [], []
+
+        def state(pair: tuple[int, int]) -> int:
+            if pair not in number:
+                number[pair] = len(arcs)
+                arcs.append({})
+                todo.append(pair)
+            return number[pair]
+
+        starts = frozenset(state(pair) for pair in product(sorted(self.starts), sorted(other.starts)))
+        while todo:
+            x, y = todo.pop()
+            for symbol, ways in self.arcs[x].items():
+                arcs[number[x, y]][symbol] = [(out, state((to, then))) for middle, to in ways for out, then in other.arcs[y].get(middle, ())]
+        finals = frozenset(n for (x, y), n in number.items() if x in self.finals and y in other.finals)
+        return Transducer(arcs, starts, finals)
+
+    def run(self, symbols: list) -> list:
+        """What the accepted path emits, clause by clause; at the end of a clause a path starts anew or stops."""
+        out: list = []
+        live = {s: [] for s in self.starts}
+        for symbol in [*symbols, BREAK]:
+            live = {to: [*path, emitted] for state, path in live.items() for emitted, to in self.arcs[state].get(symbol, ())}
+            if symbol == BREAK:
+                out += next((path for state, path in live.items() if state in self.finals), [])
+                live = {s: [] for s in self.starts}
+        return out
+
+
+def clause_machine(n: int, step, finals: set[int], alphabet: list, starts: tuple[int, ...] = (0,)) -> Transducer:
+    """From ``step(state, symbol)``, which gives (emitted, next state) or None."""
+    return Transducer([{a: [way] if (way := step(s, a)) else [] for a in alphabet} for s in range(n)], frozenset(starts), frozenset(finals))
+
+
+def grammar() -> Transducer:
+    """Negation, reported speech and target, composed."""
+    plain = [WORD, TARGET, NEGATION, REPORT, BREAK]
+    unmarked = [(kind, False, False, False) for kind in (INSULT, THREAT)]
+    negated = [(kind, n, False, False) for kind in (INSULT, THREAT) for n in (False, True)]
+    reported = [(kind, n, r, False) for kind in (INSULT, THREAT) for n, r in product((False, True), repeat=2)]
+
+    def negation(state: int, a):  # the state is how many words the negation still reaches
+        if isinstance(a, tuple):
+            return (a[0], state > 0, False, False), max(0, state - 1)
+        return a, SCOPE if a == NEGATION else 0 if a == BREAK else max(0, state - 1)
+
+    def report(state: int, a):  # 1: somebody's words
+        if isinstance(a, tuple):
+            return (*a[:2], state > 0, False), state
+        return a, 1 if a == REPORT else 0 if a == BREAK else state
+
+    def target(state: int, a):  # 0: nobody is spoken to, 1: somebody will be, 2: somebody was
+        if isinstance(a, tuple):
+            return (*a[:3], state > 0), state
+        if a == TARGET:
+            return (a, 2) if state else None
+        return a, state
+
+    parts = clause_machine(SCOPE + 1, negation, set(range(SCOPE + 1)), plain + unmarked), clause_machine(2, report, {0, 1}, plain + negated), clause_machine(3, target, {0, 2}, plain + reported, (0, 1))
+    return parts[0].compose(parts[1]).compose(parts[2])
+
+
+GRAMMAR = grammar()
+
+
 def clause_patterns(symbols: list[int], n_words: int) -> np.ndarray:
-    """Runs the clause transducer; counts of each emitted pattern."""
-    out = np.zeros(FEATURES)
-    pending: list[int] = []
-    negated = reported = targeted = False
-
-    def flush() -> None:
-        for kind in pending:  # a target counts for the whole clause, before or behind
-            out[(kind == THREAT) * CONTEXTS + 4 * negated_at[kind] + 2 * reported + targeted] += 1
-
-    negated_at = {INSULT: False, THREAT: False}
-    for s in symbols:
-        if s == BREAK:
-            if pending:
-                flush()
-            pending, negated, reported, targeted = [], False, False, False
-            negated_at = {INSULT: False, THREAT: False}
-        elif s == NEGATION:
-            negated = True
-        elif s == REPORT:
-            reported = True
-        elif s == TARGET:
-            targeted = True
-        elif s in negated_at:
-            negated_at[s] = negated
-            pending.append(s)
-    if pending:
-        flush()
-    hits = out[: 2 * CONTEXTS].sum()
-    out[: 2 * CONTEXTS] = np.log1p(out[: 2 * CONTEXTS])
-    out[2 * CONTEXTS :] = np.log1p(hits), hits > 0, min(1.0, 20 * hits / max(1, n_words))
-    return out
+    """Features of the patterns that the grammar's paths emit for the symbols of a text."""
+    found = Counter(x for x in GRAMMAR.run([(s, False, False, False) if s in (INSULT, THREAT) else s for s in symbols]) if isinstance(x, tuple))
+    n = np.array([found[p] for p in PATTERNS], float)
+    return np.r_[np.log1p(n), n > 0, min(1.0, 20 * n.sum() / max(1, n_words))]
 
 
 def text_features(text: str, lexicon: Lexicon) -> np.ndarray:
-    pieces = PIECES.findall(text.lower())
+    pieces = pieces_of(text)
     symbols = list(map(lexicon.__getitem__, pieces))
     if INSULT not in symbols and THREAT not in symbols:
         return np.zeros(FEATURES)
-    return clause_patterns([s for s in symbols if s], len(pieces))
+    return clause_patterns(symbols, len(pieces))
 
 
 def fit(texts: list[str], toxic: list[int], l2: float = 1e-3) -> dict:
@@ -198,7 +265,8 @@ def train(docs: DataFrame, labels: DataFrame, sample: int = SAMPLE, text: str =
     if share is None:
         return fit([], [])
     chosen = known.filter(dice < F.element_at(share, F.col("y")))
-    rows = docs.select(F.col(key).alias("k"), F.col(text).alias("t")).join(F.broadcast(chosen), "k").select("k", F.coalesce("t", F.lit("")).alias("t"), "y").collect()
+    short = docs.filter(F.coalesce(F.octet_length(text), F.lit(0)) <= SAMPLE_BYTES)
+    rows = short.select(F.col(key).alias("k"), F.col(text).alias("t")).join(F.broadcast(chosen), "k").select("k", F.coalesce("t", F.lit("")).alias("t"), "y").collect()
     rows = sorted(rows, key=lambda r: (r.k, r.t))
     return fit([r.t for r in rows], [int(r.y > 0) for r in rows])
 

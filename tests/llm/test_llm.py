@@ -227,8 +227,6 @@ def test_toxicity(docs, empty, spark):
     model = toxicity.fit(marked + texts[60:], [1] * 60 + [0] * 140)
     score = lambda t: 1 / (1 + np.exp(-(toxicity.text_features(t, toxicity.Lexicon(model["stems"])) @ model["weights"] + model["bias"])))
     assert score(marked[0]) > 0.5 > score(texts[100]) and score("") < 0.5
-    patterns = toxicity.clause_patterns([toxicity.NEGATION, toxicity.INSULT, toxicity.TARGET, toxicity.BREAK, toxicity.INSULT], 9)
-    assert patterns[5] > 0 and patterns[0] > 0
     assert toxicity.score_toxicity(docs, model).count() == len(ROWS) and toxicity.score_toxicity(empty, model).count() == 0
     assert toxicity.train(empty, spark.createDataFrame([], "doc_id long, toxic int"))["stems"] == []
 
