@@ -6,9 +6,11 @@ Two deterministic transducers make a count:
   A text is cut into chunks of equal length; for every chunk the map from each entry
   state to its exit state is computed for all chunks at once, the maps are composed by
   a parallel prefix scan, and with each chunk's entry state known the marks are emitted.
-* The *piece transducer* reads the bytes of a piece. Its state after a prefix is the last
-  token of that prefix; a transition carries the change of the number of tokens. The
-  counts of a piece add up along the path and are kept by piece.
+* The *piece transducer* reads the bytes of a piece. Its state says which bytes at the end may
+  still become part of a longer token, and the last token of each prefix that ends among them. A
+  transition carries the change of the number of tokens that the byte brings. Transitions are
+  compiled when they are first taken and then kept as a table by state and byte; the counts along
+  a path add up to those of the piece.
 
 Null texts count as empty. Empty texts have no token. Repeated rows are counted each;
 other columns are not read.
@@ -30,6 +32,7 @@ START, IN_LETTERS, IN_NUMBERS, IN_OTHERS, ONE_BLANK, ONE_SPACE, MORE_BLANK, MORE
 HERE, BEFORE = 1, 2  # a piece starts at this code point; at the one before
 CHUNK = 256
 CACHE_PIECES = 400_000
+MOST_STATES = 300_000  # then the transducer is compiled anew
 NEVER = 1 << 30  # the rank of what does not merge
 LETTERS = {LETTER, STMD, R, V, E, LL}
 
@@ -103,9 +106,10 @@ def byte_alphabet() -> dict[str, int]:
 
 
 def load_model(path: str) -> dict:
-    """What a byte-level BPE file says: token bytes, ranked merges, added strings."""
+    """What a byte-level BPE file says: token bytes, ranked merges, added strings. Files with other rules are refused."""
     with open(path, encoding="utf-8") as f:
         spec = json.load(f)
+    check_rules(spec)
     back = byte_alphabet()
     as_bytes = lambda s: bytes(back[c] for c in s)
     vocab = {as_bytes(s): i for s, i in spec["model"]["vocab"].items() if all(c in back for c in s)}
@@ -115,21 +119,51 @@ def load_model(path: str) -> dict:
     return {"vocab": vocab, "merges": [(vocab[a], vocab[b]) for a, b in pairs], "made": [vocab[a + b] for a, b in pairs], "added": [t["content"] for t in spec["added_tokens"]]}
 
 
-class PieceCounts(dict):
-    """piece -> number of tokens, made when first asked for."""
+def check_rules(spec: dict) -> None:
+    """Raises if a tokenizer file asks for rules that the transducers here are not compiled for."""
+    model, before = spec["model"], spec.get("pre_tokenizer") or {}
+    parts = before.get("pretokenizers") or [before]
+    odd = [k for k in ("dropout", "continuing_subword_prefix", "end_of_word_suffix", "byte_fallback", "ignore_merges") if model.get(k)]
+    odd += ["normalizer"] if spec.get("normalizer") else []
+    odd += [] if [p.get("type") for p in parts] == ["ByteLevel"] and not parts[0].get("add_prefix_space") and parts[0].get("use_regex", True) else ["pre_tokenizer"]
+    odd += [f"flags of {t['content']}" for t in spec["added_tokens"] if any(t.get(k) for k in ("single_word", "lstrip", "rstrip"))]
+    if model.get("type", "BPE") != "BPE" or odd:
+        raise ValueError(f"not supported in a tokenizer file: {', '.join(odd) or model['type']}")
+
+
+class PieceTransducer:
+    """The deterministic piece transducer, compiled from ranked merges as far as it has been needed.
+
+    A prefix of a piece ends in exactly one last token: the longest vocabulary entry that
+    stays apart from the last token of what is before it. ``live`` of a state lists the places
+    from which a token may still go on: (bytes back, last token there, count there against here).
+    """
 
     def __init__(self, model: dict):
-        super().__init__()
         self.vocab, self.made = model["vocab"], model["made"]
         self.ranks = {a << 16 | b: rank for rank, (a, b) in enumerate(model["merges"])}
-        self.longest = max(map(len, self.vocab))
+        self.begins = {b[:i] for b in self.vocab for i in range(len(b))}  # what a token may begin with
         self.single = [self.vocab[bytes([i])] for i in range(256)]
         self.text = {i: b for b, i in self.vocab.items()}
+        self.forget()
+
+    def forget(self) -> None:
+        """Back to the start state alone; changes no count."""
         self.pairs: dict[tuple[int, int], bool] = {}
-        self.own: dict[int, bool] = {}
+        self.numbers: dict[tuple, int] = {}
+        self.states: list[tuple] = []
+        self.next: list[dict[int, tuple[int, int]]] = []  # by state: byte -> (next state, emitted change)
+        self.state((b"", ((0, -1, 0),)))
+
+    def state(self, key: tuple) -> int:
+        n = self.numbers.setdefault(key, len(self.states))
+        if n == len(self.states):
+            self.states.append(key)
+            self.next.append({})
+        return n
 
     def merged(self, text: bytes) -> list[int]:
-        """The tokens of a short byte string by ranked merges, the lowest rank and then the leftmost first."""
+        """The tokens of a byte string by ranked merges, the lowest rank and then the leftmost first."""
         ids, rank_of, made = [self.single[b] for b in text], self.ranks.get, self.made
         ranks = [rank_of(a << 16 | b, NEVER) for a, b in zip(ids, ids[1:])]
         while ranks and (low := min(ranks)) != NEVER:
@@ -142,40 +176,50 @@ class PieceCounts(dict):
                 ranks[i - 1] = rank_of(ids[i - 1] << 16 | ids[i], NEVER)
         return ids
 
-    def follows(self, a: int, b: int) -> bool:
+    def apart(self, a: int, b: int) -> bool:
         """Whether tokens a, b stay as they are when a stands right before b; a < 0: start of the piece."""
-        if a < 0:
-            if b not in self.own:
-                self.own[b] = self.merged(self.text[b]) == [b]
-            return self.own[b]
         if (a, b) not in self.pairs:
-            if len(self.pairs) > 2_000_000:
-                self.pairs.clear()
-            self.pairs[a, b] = self.merged(self.text[a] + self.text[b]) == [a, b]
+            self.pairs[a, b] = self.merged(self.text[b]) == [b] if a < 0 else self.merged(self.text[a] + self.text[b]) == [a, b]
         return self.pairs[a, b]
 
-    def walk(self, text: bytes) -> int:
-        """Runs the piece transducer; the emitted changes add up to the count.
-
-        Of a prefix only the last token and the count matter, and a token reaches back
-        ``longest`` bytes at most, so the work is linear in the piece.
-        """
-        last, count, vocab, n = [-1], [0], self.vocab, len(text)
-        for i in range(1, n + 1):
-            for j in range(max(0, i - self.longest), i):
-                t = vocab.get(text[j:i])
-                if t is not None and last[j] is not None and self.follows(last[j], t):
-                    last.append(t)
-                    count.append(count[j] + 1)
-                    break
-            else:
-                last.append(None)
-                count.append(count[-1])
-        return count[n]
+    def compile(self, state: int, byte: int) -> tuple[int, int]:
+        """Makes the transition of a state under a byte."""
+        tail, live = self.states[state]
+        text = tail + bytes([byte])
+        for back, last, count in live:  # longest token first
+            token = self.vocab.get(text[len(tail) - back :])
+            if token is not None and self.apart(last, token):
+                change = count + 1
+                break
+        else:
+            raise ValueError("the vocabulary lacks single bytes")
+        on = [(back + 1, last, count - change) for back, last, count in live if text[len(tail) - back :] in self.begins]
+        far = on[0][0] if on else 0
+        self.next[state][byte] = way = self.state((text[len(text) - far :], (*on, (0, token, 0)))), change
+        return way
+
+    def count(self, piece: bytes) -> int:
+        state = total = 0
+        for byte in piece:
+            way = self.next[state].get(byte) or self.compile(state, byte)
+            state = way[0]
+            total += way[1]
+            if len(self.states) > MOST_STATES:
+                here = self.states[state]
+                self.forget()
+                state = self.state(here)
+        return total
+
+
+class PieceCounts(dict):
+    """piece -> number of tokens, run through the transducer when first asked for."""
+
+    def __init__(self, model: dict):
+        super().__init__()
+        self.transducer = PieceTransducer(model)
 
     def __missing__(self, piece: str) -> int:
-        b = piece.encode("utf-8", "surrogatepass")
-        n = 1 if b in self.vocab and self.follows(-1, self.vocab[b]) else len(self.merged(b)) if len(b) <= 24 else self.walk(b)
+        n = self.transducer.count(piece.encode("utf-8", "surrogatepass"))
         if len(piece) <= 64:
             if len(self) >= CACHE_PIECES:
                 self.clear()
