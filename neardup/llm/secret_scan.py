@@ -3,15 +3,17 @@
 Candidates are values behind a name with a word like password or token in it, and long
 strings with a digit, a known head or high entropy. A value ends at its delimiter (white
 space, a quote, comma or semicolon; in quotes at the same quote or white space), however long.
-Features of a candidate: its length, shares of and transitions between character classes,
-entropy, how much of it dictionary words cover, whether it is part of a path, address or
-mail, and what the neighbouring words are. The forest is trained from labelled findings:
-candidates of known formats with their verdict, set into contexts taken from a bounded
-sample of the documents (``sample`` of them, by a hash of the id), from a fixed seed. The
+A private key block is one candidate. Features of a candidate: its length, shares of and
+transitions between character classes, entropy, how much of it dictionary words cover, whether
+it is part of a path, address or mail, and what the neighbouring words are. No feature knows a
+format. The forest is trained from labelled findings (:mod:`secret_findings`): values of many
+formats with their verdict, set into contexts taken from a bounded sample of the documents
+(``sample`` of them, by a hash of the id, of at most SAMPLE_BYTES each), from a fixed seed. The
 dictionary is not sampled: all words of ASCII letters that several documents have.
 
 A row for each candidate with its place in the whole text (code points from 0). Null and
-empty texts have none. Repeated rows are scanned each. Other columns are not read.
+empty texts have none, nor has an empty table. Repeated rows and rows with the same id are
+scanned each. Other columns are not read.
 """
 
 from __future__ import annotations
@@ -29,6 +31,7 @@ import xxhash
 from pyspark.sql import DataFrame, functions as F
 
 from neardup.llm.common import text_slices
+from neardup.llm.secret_findings import labelled_findings
 from neardup.session import persist_table
 
 KEYWORD = r"(?:password|passwd|passphrase|pwd|secret|token|api[_-]?key|access[_-]?key|auth|credential|private[_-]?key)"
@@ -44,15 +47,18 @@ DIGIT = re.compile(r"[0-9]")
 WORD = re.compile(rb"[a-z]{3,}")
 KEYWORDS = re.compile(rf"(?i){KEYWORD}")
 HARMLESS = re.compile(r"(?i)\b(?:commit|version|sha|md5|checksum|uuid|isbn|doi|example|dummy|placeholder|sample|test|phone|tel|fax|license|section)\b")
+LAST_WORD = re.compile(r"([A-Za-z]*)[^A-Za-z]*$")
+KEY_BLOCK = re.compile(r"-----BEGIN (?:[A-Z0-9]+ ){0,3}PRIVATE KEY-----")
 LEAST = 12
 #: Share of the entropy of random letters from which a string without a digit is a candidate.
 RANDOM = 0.85
 SAMPLE = 500
+SAMPLE_BYTES = 1 << 17  # longer documents give no contexts
 #: Words that labelled rows are made of, from the whole dictionary.
 NEGATIVES = 5000
 NAMES = (
     "length", "digits", "lowers", "uppers", "others", "hex_share", "changes", "case_changes", "digit_changes", "entropy", "entropy_share", "repeats", "coverage", "longest_word",
-    "in_path", "has_at", "has_dot", "slashes", "dashes", "groups_of_uuid", "keyword_before", "assigned", "quoted", "harmless_near", "keyword_after", "known_head",
+    "in_path", "has_at", "has_dot", "slashes", "dashes", "groups_of_uuid", "keyword_before", "assigned", "quoted", "harmless_near", "keyword_after", "word_before", "capital_after",
 )
 #: Openings of well-known key formats (public prefixes).
 HEADS = ("AKIA", "ASIA", "ghp_", "gho_", "github_pat_", "glpat-", "sk_live_", "sk_test_", "rk_live_", "xoxb-", "xoxp-", "AIza", "ya29.", "eyJ", "SG.", "npm_", "hf_")
@@ -71,6 +77,19 @@ def assigned(text: str) -> list[tuple[int, int]]:
     return found
 
 
+def key_blocks(text: str) -> list[tuple[int, int]]:
+    """(start, stop) of private key blocks, from their first line to the end of their last; to the end of the text if it is cut off."""
+    found, end = [], 0
+    for m in KEY_BLOCK.finditer(text) if "PRIVATE KEY-----" in text else ():
+        if m.start() < end:
+            continue
+        last = text.find("-----END ", m.end())
+        stop = text.find("-----", last + 9) + 5 if last >= 0 else len(text)
+        end = stop if stop > m.end() else len(text)
+        found.append((m.start(), end))
+    return found
+
+
 def looks_random(s: str) -> bool:
     """Characters nearly as mixed as in a string of random letters."""
     n = len(s)
@@ -79,8 +98,10 @@ def looks_random(s: str) -> bool:
 
 def candidates(text: str) -> list[tuple[int, int, bool]]:
     """(start, stop, behind a keyword) of each candidate, without overlaps, in order."""
-    taken = assigned(text)
-    found = dict.fromkeys(taken, True)
+    taken, blocks = assigned(text), key_blocks(text)
+    if blocks:
+        taken = sorted([*(x for x in taken if not any(a < x[1] and x[0] < b for a, b in blocks)), *blocks])
+    found = dict.fromkeys(taken, True) | dict.fromkeys(blocks, False)
     for m in CANDIDATE.finditer(text):
         a, b = m.span()
         while b > a and text[b - 1] in ".=-":
@@ -129,46 +150,10 @@ def features(text: str, a: int, b: int, assigned: bool, words: Dictionary | froz
         entropy, entropy / max(1.0, np.log2(n)), max(counts.values()) / n, covered / n, longest,
         float(bool(re.search(r"(?:://|www\.|/)\S*$", before)) or "/" in s and "." in s), float("@" in s), s.count(".") / n, s.count("/") / n, s.count("-") / n,
         float(bool(re.fullmatch(r"[0-9a-fA-F]{8}-(?:[0-9a-fA-F]{4}-){3}[0-9a-fA-F]{12}", s))), float(bool(KEYWORDS.search(before[-24:]))), float(assigned), float(before[-1:] in ("'", '"')),
-        float(bool(HARMLESS.search(before[-24:])) or bool(HARMLESS.search(s))), float(bool(KEYWORDS.search(after[:16]))), float(s.startswith(HEADS)),
+        float(bool(HARMLESS.search(before[-24:])) or bool(HARMLESS.search(s))), float(bool(KEYWORDS.search(after[:16]))), float(LAST_WORD.search(before).group(1).lower() in words), float(after.lstrip()[:1].isupper()),
     ]
 
 
-def labelled_findings(contexts: list[str], dictionary: list[str] | None = None, n: int = 1500, seed: int = 11) -> list[tuple[str, int, int, int]]:
-    """(text, start, stop, verdict): known formats of secrets and of what looks like them, in given contexts. Words of what looks like them are drawn from ``dictionary``, else from the contexts."""
-    rng = np.random.default_rng(seed)
-    pick = lambda alphabet, k: "".join(alphabet[i] for i in rng.integers(0, len(alphabet), k))
-    hexes, b32, b62, digits = "0123456789abcdef", string.ascii_uppercase + "234567", string.ascii_letters + string.digits, string.digits
-    dictionary = dictionary or [w for t in contexts for w in re.findall(r"[A-Za-z]{4,12}", t)] or ["word", "text", "data"]
-    some = lambda: dictionary[int(rng.integers(len(dictionary)))]
-    key = lambda: str(rng.choice(["password", "passwd", "token", "secret", "api_key", "auth"]))
-    sign = lambda: str(rng.choice(["=", " = ", ": ", ' = "', '="']))
-    makers = [
-        (1, lambda: ("", "AKIA" + pick(b32, 16))), (1, lambda: ("", "ghp_" + pick(b62, 36))), (1, lambda: ("", "sk_live_" + pick(b62, 24))), (1, lambda: ("", "AIza" + pick(b62, 35))),
-        (1, lambda: (key() + sign(), pick(hexes, int(rng.integers(14, 44))))), (1, lambda: (key() + sign(), pick(b62, int(rng.integers(12, 44))))),
-        (1, lambda: ("", "eyJ" + pick(b62, 17) + "." + pick(b62, 40) + "." + pick(b62, 40))), (1, lambda: (key() + sign(), pick(b62 + "!@#%_", int(rng.integers(10, 24))))),
-        (1, lambda: ("Authorization: Bearer ", pick(b62, 40))),
-        (0, lambda: ("", pick(digits, int(rng.integers(12, 19))))), (0, lambda: ("", f"{some().lower()}.{pick(digits, 2)}@mail{pick(digits, 1)}.example.com")),
-        (0, lambda: ("", ".".join(str(rng.integers(1, 255)) for _ in range(4)))), (0, lambda: ("phone ", f"{pick(digits, 3)}-{pick(digits, 3)}-{pick(digits, 4)}")),
-        (0, lambda: ("commit ", pick(hexes, 40))), (0, lambda: ("sha256 ", pick(hexes, 64))), (0, lambda: ("", "-".join(pick(hexes, k) for k in (8, 4, 4, 4, 12)))),
-        (0, lambda: ("https://www.example.org/", f"{some().lower()}/{some().lower()}-{pick(digits, 6)}.html")), (0, lambda: ("", f"{some().lower()}_{some().lower()}_{pick(digits, 2)}")),
-        (0, lambda: (key() + sign(), str(rng.choice(["changeme123", "your_token_here", "xxxxxxxxxxxx", "example-password", "000000000000", "insert_key_here1", "placeholder"])))),
-        (0, lambda: (key() + sign(), "AKIAEXAMPLE" + str(rng.choice(["EXAMPLE12", "KEY000000"])))), (0, lambda: ("", f"20{pick(digits, 2)}-{pick(digits, 2)}-{pick(digits, 2)}T{pick(digits, 2)}.{pick(digits, 2)}")),
-        (1, lambda: ("", pick(string.ascii_letters, int(rng.integers(16, 44))))), (1, lambda: (str(rng.choice(["DB_", "client_", "app-"])) + key() + sign(), pick(b62 + "!@#%_", int(rng.integers(8, 24))))),
-        (0, lambda: ("", "_".join(some().lower() for _ in range(3)))), (0, lambda: ("", "".join(some().title() for _ in range(3)))), (0, lambda: ("", some().lower() + some().lower())), (0, lambda: ("", (some() + some()).upper())),
-        (0, lambda: ("https://www.example.org/", f"{some().lower()}/{some().lower()}/{some().lower()}.html")), (0, lambda: (key() + sign(), some().lower())),
-        (0, lambda: (f"the {key()} ", f"{some().lower()}{pick(digits, 2)}{some().lower()}")),
-    ]
-    out = []
-    for i in range(n):
-        verdict, make = makers[i % len(makers)]
-        lead, value = make()
-        around = contexts[int(rng.integers(len(contexts)))].split() if contexts else ["text"]
-        at = int(rng.integers(0, max(1, len(around))))
-        left = " ".join(around[max(0, at - 6) : at]) + " " + lead
-        out.append((left + value + ('" ' if lead.endswith('"') else " ") + " ".join(around[at : at + 6]), len(left), len(left) + len(value), verdict))
-    return out
-
-
 def grow_tree(x: np.ndarray, y: np.ndarray, rng: np.random.Generator, depth: int, least: int = 3) -> list[tuple[int, float, int, int, float]]:
     """Nodes (feature, cut, left, right, share of 1) of a tree split by Gini impurity; feature -1: leaf."""
     nodes: list = []
@@ -234,6 +219,18 @@ def fit(contexts: list[str], findings: list[tuple[str, int, int, int]] | None =
     return {"words": words, "forest": grow_forest(x, np.array([v for *_, v in findings], float))}
 
 
+def evaluate(contexts: list[str], every: int = 3, words: Dictionary | None = None) -> dict[str, float]:
+    """Precision, recall and number of findings of formats that the forest has not seen: each format is left out once, in ``every`` rounds."""
+    right = said = truth = n = 0
+    for k in range(every):
+        model = fit(contexts, labelled_findings(contexts, formats=lambda i: i % every != k), words)
+        rows = labelled_findings(contexts, seed=12, formats=lambda i: i % every == k)
+        x = np.array([features(t, a, b, (a, b) in assigned(t), model["words"]) for t, a, b, _ in rows])
+        y, p = np.array([v for *_, v in rows]) == 1, forest_score(model["forest"], x) >= 0.5
+        right, said, truth, n = right + int((p & y).sum()), said + int(p.sum()), truth + int(y.sum()), n + len(y)
+    return {"precision": right / max(said, 1), "recall": right / max(truth, 1), "findings": n}
+
+
 def shared_words(docs: DataFrame, text: str = "text") -> DataFrame:
     """(word) of at least two of all documents, as a written table."""
 
@@ -254,7 +251,7 @@ def train(docs: DataFrame, sample: int = SAMPLE, text: str = "text", key: str =
 
     The driver gets 8 bytes a word of the dictionary, and NEGATIVES words, chosen by a hash, for labelled rows.
     """
-    known = docs.filter(F.col(text).isNotNull())
+    known = docs.filter(F.octet_length(text) <= SAMPLE_BYTES)
     dice = F.pmod(F.xxhash64(F.col(key), F.lit("secrets")), F.lit(1 << 30)) / float(1 << 30)
     chosen = known.filter(dice < sample / max(1, known.count())).select(F.col(text).alias("t"))
     contexts = sorted(r.t for r in chosen.collect())
