@@ -3,6 +3,7 @@
 from __future__ import annotations
 
 import html.parser
+import re
 from collections.abc import Iterator
 
 import pandas as pd
@@ -22,6 +23,11 @@ def blocks(pages: DataFrame, how: str = "strip_only", inline: list[str] = H.INLI
     return found.select("page_id", "block_no", "b.tokens", F.size("b.tokens").alias("n_tokens"), H.anchor_words(F.col("b.piece")).alias("anchor_tokens"), F.col("b.before").alias("tag_before"), F.col("b.after").alias("tag_after"))
 
 
+COMMENT = re.compile(r"(?s)<!--.*?-->")
+#: What cannot be repaired: the end of the page inside a comment or tag.
+CUT_OFF = re.compile(r"(?s)<!--|<[A-Za-z/!?][^<>]*$")
+
+
 class BlockParser(html.parser.HTMLParser):
     """Tolerant event reader: text between boundary tags, script and style left out."""
 
@@ -49,8 +55,19 @@ class BlockParser(html.parser.HTMLParser):
             self.parts[-1] += data
 
 
+def block_texts(html: str | None, inline: frozenset[str] = frozenset(H.INLINE_TAGS)) -> list[str]:
+    """Texts between boundaries by the tolerant parser."""
+    p = BlockParser(inline)
+    p.feed(html or "")
+    p.close()
+    return p.parts
+
+
 def repair(pages: DataFrame, inline: list[str] = H.INLINE_TAGS, on_error: str = "drop") -> DataFrame:
-    """(page_id, parts, ok): texts between boundaries by a tolerant parser; pages it fails on are dropped or null."""
+    """(page_id, parts, ok): texts between boundaries by a tolerant parser, which closes what is open.
+
+    Markup that ends inside a tag or a comment cannot be repaired; such pages are dropped, or null.
+    """
     inner = frozenset(inline)
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
@@ -60,9 +77,10 @@ def repair(pages: DataFrame, inline: list[str] = H.INLINE_TAGS, on_error: str =
                 try:
                     p = BlockParser(inner)
                     p.feed(h or "")
+                    whole = not CUT_OFF.search(COMMENT.sub("", h or ""))
                     p.close()
-                    parts.append(p.parts)
-                    good.append(True)
+                    parts.append(p.parts if whole else None)
+                    good.append(whole)
                 except (AssertionError, ValueError):
                     parts.append(None)
                     good.append(False)

@@ -14,10 +14,10 @@ from collections.abc import Iterator
 import numpy as np
 import pyarrow as pa
 from pyspark.ml import Pipeline
-from pyspark.ml.classification import LogisticRegression
-from pyspark.ml.feature import HashingTF
+from pyspark.ml.classification import LogisticRegression, RandomForestClassifier
+from pyspark.ml.feature import HashingTF, VectorAssembler
 from pyspark.ml.functions import vector_to_array
-from pyspark.sql import Column, DataFrame, functions as F
+from pyspark.sql import Column, DataFrame, Window as W, functions as F
 
 from neardup.functions import chain
 from neardup.functions.optim import minimise
@@ -120,7 +120,10 @@ class ChainCrf:
         self.options, self.most_pages = {"features": features, "l2": l2, "steps": steps, "linked": linked}, most_pages
 
     def fit(self, seqs: DataFrame) -> "ChainModel":
-        rows = seqs.orderBy(F.xxhash64("page_id"), "page_id").limit(self.most_pages).collect()
+        n = seqs.count()
+        dice = F.pmod(F.xxhash64("page_id", F.lit("pages")), F.lit(1 << 30)) / float(1 << 30)
+        some = seqs if n <= self.most_pages else seqs.filter(dice < self.most_pages / n)  # about as many, by a hash of the id
+        rows = sorted(some.collect(), key=lambda r: r["page_id"])
         return ChainModel(fit_chain([[b.asDict() for b in r["blocks"]] for r in rows], **self.options))
 
 
@@ -173,6 +176,34 @@ class WordsModel:
         return self.model.transform(rows).select("page_id", "block_no", "tokens", "n_tokens", p.alias("p_content"), (p > 0.5).alias("is_content"), "truth")
 
 
+class BlockForest:
+    """Random forest over the numeric features of a block and its neighbours' lengths, each block alone; fitted by Spark on all annotated blocks."""
+
+    FEATURES = ("n_tokens", "anchor_share", "nonstop", "entities", "marks", "block_no", "len_before", "len_after")
+
+    def __init__(self, trees: int = 20, depth: int = 8, seed: int = 42):
+        vector = VectorAssembler(inputCols=list(self.FEATURES), outputCol="features")
+        self.pipeline = Pipeline(stages=[vector, RandomForestClassifier(featuresCol="features", labelCol="y", numTrees=trees, maxDepth=depth, seed=seed)])
+
+    @classmethod
+    def rows(cls, blocks: DataFrame) -> DataFrame:
+        page = W.partitionBy("page_id").orderBy("block_no")
+        near = block_features(blocks).withColumns({"len_before": F.lag("n_tokens", 1, 0).over(page), "len_after": F.lead("n_tokens", 1, 0).over(page)})
+        return near.select("page_id", "block_no", "tokens", *[F.coalesce(F.col(c).cast("double"), F.lit(0.0)).alias(c) for c in cls.FEATURES if c not in ("n_tokens", "block_no")], F.col("n_tokens"), F.col("is_content"), F.col("is_content").cast("double").alias("y"))
+
+    def fit(self, blocks: DataFrame) -> "ForestModel":
+        return ForestModel(self.pipeline.fit(self.rows(blocks)))
+
+
+class ForestModel:
+    def __init__(self, model):
+        self.model = model
+
+    def transform(self, blocks: DataFrame) -> DataFrame:
+        p = vector_to_array("probability")[1]
+        return self.model.transform(BlockForest.rows(blocks)).select("page_id", "block_no", "tokens", "n_tokens", p.alias("p_content"), (p > 0.5).alias("is_content"), F.col("is_content").alias("truth"))
+
+
 def content_tokens(labelled: DataFrame, pages: DataFrame) -> DataFrame:
     """(id, tokens) of the blocks labelled as content."""
     from neardup.operators.blocks import page_tokens
@@ -186,8 +217,8 @@ def cross_val_predict(kind: str, labelled: DataFrame, folded: DataFrame, trainin
     for fold, ids in enumerate(training):
         test = labelled.join(folded.filter(F.col("fold") == fold).select(F.col("id").alias("page_id")), "page_id", "left_semi")
         train = labelled.join(ids.select(F.col("id").alias("page_id")), "page_id", "left_semi")
-        if kind == "words_maxent":
-            out.append(WordsMaxEnt().fit(train).transform(test))
+        if kind in ("words_maxent", "forest"):
+            out.append((WordsMaxEnt() if kind == "words_maxent" else BlockForest()).fit(train).transform(test))
         else:
             options = {"rich_crf": {}, "words_crf": {"features": "words"}, "rich_maxent": {"linked": False}}[kind]
             out.append(ChainCrf(**options).fit(sequences(train)).transform(sequences(test)))

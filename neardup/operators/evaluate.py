@@ -4,6 +4,8 @@ from __future__ import annotations
 
 from pyspark.sql import Column, DataFrame, Window as W, functions as F
 
+from neardup.operators.histogram import below
+
 
 def f_measure(p: Column, r: Column) -> Column:
     return F.try_divide(2 * p * r, p + r)
@@ -31,9 +33,11 @@ def score_histogram(scored: DataFrame, gold: DataFrame, n_docs: DataFrame) -> Da
 
 
 def roc(hist: DataFrame) -> DataFrame:
-    """(score, tpr, fpr): accepted from this score on. The window runs over distinct scores only."""
-    down, everything = W.orderBy(F.col("score").desc()).rowsBetween(W.unboundedPreceding, 0), W.partitionBy()
-    return hist.select("score", F.try_divide(F.sum("pos").over(down), F.sum("pos").over(everything)).alias("tpr"), F.try_divide(F.sum("neg").over(down), F.sum("neg").over(everything)).alias("fpr"))
+    """(score, tpr, fpr): accepted from this score on."""
+    one = hist.withColumn("param", F.lit(0))
+    total = F.broadcast(hist.agg(F.sum("pos").alias("p"), F.sum("neg").alias("q")))  # one row
+    both = below(one, "pos", up=False).withColumnRenamed("before", "above_pos").join(below(one, "neg", up=False).select("score", F.col("before").alias("above_neg")), "score")
+    return both.crossJoin(total).select("score", F.try_divide(F.col("above_pos") + F.col("pos"), "p").alias("tpr"), F.try_divide(F.col("above_neg") + F.col("neg"), "q").alias("fpr"))
 
 
 def se_of(a: Column, p: Column, q: Column) -> Column:
@@ -42,13 +46,17 @@ def se_of(a: Column, p: Column, q: Column) -> Column:
     return F.sqrt(F.try_divide(a * (1 - a) + (p - 1) * (q1 - a * a) + (q - 1) * (q2 - a * a), p * q))
 
 
-def au_roc(hist: DataFrame) -> DataFrame:
-    """(auc, se, n_pos, n_neg): the chance that a gold pair scores above another, ties half."""
-    below = W.orderBy("score").rowsBetween(W.unboundedPreceding, -1)
-    part = hist.withColumn("area", F.col("pos") * (F.coalesce(F.sum("neg").over(below), F.lit(0)) + F.col("neg") / 2))
-    one = part.agg(F.sum("area").alias("area"), F.sum("pos").cast("double").alias("n_pos"), F.sum("neg").cast("double").alias("n_neg"))
+def au_roc_by(hist: DataFrame, key: str = "param") -> DataFrame:
+    """(key, auc, se, n_pos, n_neg): the chance that a gold pair scores above another, ties half."""
+    part = below(hist, "neg", key).withColumn("area", F.col("pos") * (F.col("before") + F.col("neg") / 2))
+    one = part.groupBy(key).agg(F.sum("area").alias("area"), F.sum("pos").cast("double").alias("n_pos"), F.sum("neg").cast("double").alias("n_neg"))
     one = one.withColumn("auc", F.try_divide("area", F.col("n_pos") * F.col("n_neg")))
-    return one.select("auc", se_of(F.col("auc"), F.col("n_pos"), F.col("n_neg")).alias("se"), F.col("n_pos").cast("long").alias("n_pos"), F.col("n_neg").cast("long").alias("n_neg"))
+    return one.select(key, "auc", se_of(F.col("auc"), F.col("n_pos"), F.col("n_neg")).alias("se"), F.col("n_pos").cast("long").alias("n_pos"), F.col("n_neg").cast("long").alias("n_neg"))
+
+
+def au_roc(hist: DataFrame) -> DataFrame:
+    """The same of one histogram (score, pos, neg), without a key."""
+    return au_roc_by(hist.withColumn("param", F.lit(0))).drop("param")
 
 
 def auc_z(a1: Column, se1: Column, a2: Column, se2: Column) -> Column:

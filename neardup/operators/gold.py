@@ -12,6 +12,7 @@ from neardup.operators import similarity as S
 from neardup.operators.blocks import gold_content, page_meta
 from neardup.operators.cluster import closure
 from neardup.operators.shingle import shingles
+from neardup.session import persist_table
 
 
 def gold_pairs(pages: DataFrame, t: float = 0.4, alpha: int = 2) -> DataFrame:
@@ -24,16 +25,43 @@ def gold_identical(docs: DataFrame) -> DataFrame:
     return S.norm_equal_pairs(docs).select("id_a", "id_b", F.lit("identical").alias("kind"))
 
 
-def title_candidates(titles: DataFrame, how: str = "equal", most: int = 5) -> DataFrame:
-    """(id_a, id_b) of (id, title): equal normal forms, or an edit distance of at most ``most`` among titles with the same first words."""
-    t = titles.select("id", normalize(F.col("title")).alias("t")).filter("t <> ''")
-    key = F.col("t") if how == "equal" else F.substring_index("t", " ", 2)
-    k = t.withColumn("k", key)
-    a, b = k.select("k", F.col("id").alias("id_a"), F.col("t").alias("a")), k.select("k", F.col("id").alias("id_b"), F.col("t").alias("b"))
-    near = a.join(b, "k").filter("id_a < id_b")
-    if how != "equal":
-        near = near.filter(F.levenshtein("a", "b", most).between(0, most))
-    return near.select("id_a", "id_b").distinct()
+def title_classes(titles: DataFrame) -> DataFrame:
+    """(id, class_id, links) of (id, title): equal normal forms."""
+    return S.linked_classes(titles.select("id", normalize(F.col("title")).alias("d")).filter("d <> ''"))
+
+
+def title_candidates(titles: DataFrame) -> DataFrame:
+    """(id_a, id_b) of (id, title): the first of each class of equal normal forms with every other of it."""
+    return title_classes(titles).filter("id <> class_id").select(F.col("class_id").alias("id_a"), F.col("id").alias("id_b"))
+
+
+#: Characters of the windows by which similar titles are found.
+GRAM = 3
+
+
+def similar_titles(titles: DataFrame, most: int = 5) -> DataFrame:
+    """(title_a, title_b, edits): distinct normal forms of (id, title) at most ``most`` character edits apart. Loses none.
+
+    An edit touches at most GRAM of a title's windows of GRAM characters, so two such titles share a
+    window among the first GRAM * most + 1 of each, rare ones first. Titles with no more windows than
+    that are held against all that are as short, in blocks by length.
+    """
+    t = persist_table(titles.select(normalize(F.col("title")).alias("t")).filter("t <> ''").distinct(), "titles")
+    n = F.char_length("t") - GRAM + 1
+    windows = F.transform(F.sequence(F.lit(1), n), lambda i: F.substring("t", i, F.lit(GRAM)))
+    reach = GRAM * most + 1
+    long = t.filter(n >= reach)
+    grams = long.select("t", F.explode(windows).alias("g")).groupBy("t", "g").agg(F.count(F.lit(1)).alias("times"))
+    df = grams.groupBy("g").agg(F.count(F.lit(1)).alias("df"))
+    upto = F.sum("times").over(W.partitionBy("t").orderBy("df", "g").rowsBetween(W.unboundedPreceding, -1))
+    heads = grams.join(df, "g").withColumn("before", F.coalesce(upto, F.lit(0))).filter(F.col("before") < reach)
+    by_gram = heads.select("g", F.col("t").alias("title_a")).join(heads.select("g", F.col("t").alias("title_b")), "g").filter("title_a < title_b").select("title_a", "title_b")
+    # A short title meets what is at most ``most`` characters longer, by length.
+    short = t.filter(n < reach).select("t", F.char_length("t").alias("len"))
+    near = t.select("t", F.explode(F.sequence(F.char_length("t") - most, F.char_length("t") + most)).alias("len")).filter(F.col("len") < reach + GRAM - 1)
+    by_length = short.select("len", F.col("t").alias("x")).join(near.withColumnRenamed("t", "y"), "len").filter("x <> y").select(F.least("x", "y").alias("title_a"), F.greatest("x", "y").alias("title_b"))
+    pairs = by_gram.union(by_length).distinct()
+    return pairs.withColumn("edits", F.levenshtein("title_a", "title_b", most)).filter(F.col("edits").between(0, most))
 
 
 def shingle_candidates(reps: DataFrame, titles: DataFrame, least: float = 0.05, alpha: int = 2) -> DataFrame:
@@ -42,33 +70,47 @@ def shingle_candidates(reps: DataFrame, titles: DataFrame, least: float = 0.05,
     return found.join(titles, ["id_a", "id_b"], "left_anti")
 
 
+def word_edits(a: list[str], b: list[str]) -> int:
+    """Fewest insertions, deletions and replacements of words. Bit-parallel: a column of the table is one integer, so the work is words of b times words of a / 64."""
+    if len(a) > len(b):
+        a, b = b, a
+    if not len(a):
+        return len(b)
+    places: dict[str, int] = {}
+    for i, w in enumerate(a):
+        places[w] = places.get(w, 0) | 1 << i
+    full, last = (1 << len(a)) - 1, 1 << (len(a) - 1)
+    up, down, edits = full, 0, len(a)  # rows whose value is one more, or one less, than that of the row above
+    for w in b:
+        eq = places.get(w, 0) | down
+        diagonal = (((eq & up) + up) ^ up) | eq
+        right_up, right_down = down | ~(diagonal | up) & full, up & diagonal
+        edits += bool(right_up & last) - bool(right_down & last)
+        right_up = (right_up << 1 | 1) & full
+        up, down = (right_down << 1) & full | ~(diagonal | right_up) & full, right_up & diagonal
+    return edits
+
+
 def edit_similarity(a: list[str], b: list[str]) -> float:
-    """1 - word edits / longer length."""
-    if not len(a) or not len(b):
-        return 0.0
-    row = list(range(len(b) + 1))
-    for i, x in enumerate(a, 1):
-        last, row[0] = row[0], i
-        for j, y in enumerate(b, 1):
-            last, row[j] = row[j], last if x == y else 1 + min(last, row[j], row[j - 1])
-    return 1 - row[-1] / max(len(a), len(b))
+    """1 - word edits / longer length; 0 if a side is empty."""
+    return 1 - word_edits(a, b) / max(len(a), len(b)) if len(a) and len(b) else 0.0
 
 
-def judged(candidates: DataFrame, docs: DataFrame) -> DataFrame:
-    """(id_a, id_b, similarity): word edit similarity of candidate pairs, in Arrow batches."""
+def judged(candidates: DataFrame, docs: DataFrame, t: float = 0.0) -> DataFrame:
+    """(id_a, id_b, similarity): word edit similarity of candidate pairs that can reach ``t`` by their lengths, in Arrow batches."""
 
     def run(batches: Iterator[pd.DataFrame]) -> Iterator[pd.DataFrame]:
         for d in batches:
             yield pd.DataFrame({"id_a": d.id_a, "id_b": d.id_b, "similarity": [edit_similarity(list(a), list(b)) for a, b in zip(d.a, d.b)]})
 
     a, b = docs.select(F.col("id").alias("id_a"), F.col("tokens").alias("a")), docs.select(F.col("id").alias("id_b"), F.col("tokens").alias("b"))
-    # The longer list bounds the similarity: pairs whose lengths differ twofold are out before any edit is counted.
-    sized = candidates.join(a, "id_a").join(b, "id_b").filter(2 * F.least(F.size("a"), F.size("b")) >= F.greatest(F.size("a"), F.size("b")))
+    # The longer list bounds the similarity: pairs whose lengths cannot reach ``t`` are out before any edit is counted.
+    sized = candidates.join(a, "id_a").join(b, "id_b").filter(F.least(F.size("a"), F.size("b")) >= t * F.greatest(F.size("a"), F.size("b")) - 1e-9)
     return sized.select("id_a", "id_b", "a", "b").mapInPandas(run, "id_a long, id_b long, similarity double")
 
 
 def judge_near(candidates: DataFrame, docs: DataFrame, t: float = 0.5) -> DataFrame:
-    return judged(candidates, docs).filter(F.col("similarity") >= t).select("id_a", "id_b", F.lit("near").alias("kind"))
+    return judged(candidates, docs, t).filter(F.col("similarity") >= t).select("id_a", "id_b", F.lit("near").alias("kind"))
 
 
 def propagate(near: DataFrame, members: DataFrame) -> DataFrame:
@@ -131,11 +173,15 @@ def purge_training(folded: DataFrame, gold: DataFrame, test_fold: int) -> DataFr
     return folded.filter(F.col("fold") != test_fold).join(leaks, "id", "left_anti").select("id")
 
 
+#: What :func:`dev_eval_split` does, over a table (cluster_id, n).
+DEAL_SQL = "dealt AS (SELECT cluster_id, CASE WHEN (('0x' || substr(md5('half|' || cluster_id::VARCHAR), 1, 12))::BIGINT // 2 + n) % 2 = 0 THEN 'dev' ELSE 'eval' END AS part FROM {})"
+
+
 def dev_eval_split(classes: DataFrame) -> DataFrame:
-    """(id, part): whole classes (id, cluster_id) go to one side; by size they are dealt 0, 1, 1, 0."""
+    """(id, part): whole classes (id, cluster_id) go to one side, by a hash of the class; no class needs to know another."""
     size = classes.groupBy("cluster_id").agg(F.count(F.lit(1)).alias("n"))
-    rank = F.row_number().over(W.orderBy(F.col("n").desc(), F.md5(F.col("cluster_id").cast("string")))) - 1
-    side = size.withColumn("part", F.when(F.pmod(rank, F.lit(4)).isin(0, 3), "dev").otherwise("eval"))
+    u = F.conv(F.substring(F.md5(F.concat(F.lit("half|"), F.col("cluster_id").cast("string"))), 1, 12), 16, 10).cast("long")
+    side = size.withColumn("part", F.when(F.pmod(F.floor(u / 2) + F.col("n"), F.lit(2)) == 0, "dev").otherwise("eval"))
     return classes.join(side, "cluster_id").select("id", "part")
 
 

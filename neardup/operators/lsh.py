@@ -11,6 +11,20 @@ from neardup.operators.similarity import verify
 PRIME = (1 << 31) - 1
 
 
+def digest(x: str) -> str:
+    return hashlib.md5(x.encode()).hexdigest()
+
+
+def sign_bits(v: Column, planes: list[list[int]]) -> Column:
+    """The signs of a vector's products with planes of +-1, as the bits of a long (up to 64)."""
+    dot = lambda p: F.aggregate(F.zip_with(v, F.array(*[F.lit(float(x)) for x in p]), lambda a, b: a.cast("double") * b), F.lit(0.0), lambda s, z: s + z)
+    bits = [F.when(F.round(dot(p), 6) > 0, F.lit((1 << i) - (1 << 64) if i == 63 else 1 << i)).otherwise(F.lit(0)).cast("long") for i, p in enumerate(planes)]
+    out = bits[0]
+    for b in bits[1:]:
+        out = out.bitwiseOR(b)
+    return out
+
+
 def constants(seed: int, i: int) -> tuple[int, int]:
     """Multiplier and offset of hash i, from MD5 of the seed, so that any engine makes the same."""
     d = hashlib.md5(f"{seed}:{i}".encode()).hexdigest()

@@ -5,11 +5,13 @@ Pairs are unordered: id_a < id_b. Pairs that share nothing score 0 and are never
 
 from __future__ import annotations
 
+import numpy as np
+import pyarrow as pa
 from pyspark.sql import DataFrame, Window as W, functions as F
 
 from neardup.functions.text import normalize
 from neardup.operators.shingle import sizes
-from neardup.session import checked_broadcast
+from neardup.session import persist_table
 
 ROUND = 12
 
@@ -54,8 +56,10 @@ def prefix_candidates(sh: DataFrame, t: float) -> DataFrame:
 
 
 def verify(candidates: DataFrame, sh: DataFrame, t: float) -> DataFrame:
-    """Exact scores of candidate pairs, those of at least ``t``."""
-    s = sets(sh)
+    """Exact scores of candidate pairs, those of at least ``t``. Only sets of ids in candidates are put together."""
+    candidates = persist_table(candidates.select("id_a", "id_b"), "candidates")
+    ids = candidates.select(F.col("id_a").alias("id")).union(candidates.select("id_b")).distinct()
+    s = sets(sh.join(ids, "id", "left_semi"))
     a, b = s.select(F.col("id").alias("id_a"), F.col("s").alias("a")), s.select(F.col("id").alias("id_b"), F.col("s").alias("b"))
     return candidates.join(a, "id_a").join(b, "id_b").select("id_a", "id_b", jaccard(F.col("a"), F.col("b")).alias("score")).filter(F.col("score") >= t)
 
@@ -89,24 +93,79 @@ def tfidf(docs: DataFrame, idf: str = "plain") -> DataFrame:
     return tf.join(df, "term").crossJoin(total).select("id", "term", (F.col("tf") * value).alias("w"))
 
 
+def unit_weights(weights: DataFrame) -> DataFrame:
+    """(id, term, u): weights above 0 in vectors of length 1."""
+    norm = weights.groupBy("id").agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("norm"))
+    return weights.filter("w > 0").join(norm, "id").select("id", "term", (F.col("w") / F.col("norm")).alias("u"))
+
+
 def cosine(weights: DataFrame, min_score: float = 0.0, max_df: int | None = None) -> DataFrame:
-    """(id_a, id_b, score) of pairs that share a term of weight above 0; ``max_df`` bounds the posting lists."""
-    w = weights.filter("w > 0")
+    """(id_a, id_b, score) of pairs that share a term of weight above 0; ``max_df`` bounds the posting lists.
+
+    With a ``min_score`` above 0 only prefixes are joined: of each vector, its terms in one order (rare
+    ones first) from the first one on, as long as the rest is not shorter than ``min_score``. Two
+    vectors that reach it share a term of both prefixes, as a rest shorter than that cannot make it
+    up with a vector of length 1. So common terms hardly ever meet, and no pair is lost.
+    """
+    w = weights
     if max_df is not None:
-        w = w.join(w.groupBy("term").agg(F.count(F.lit(1)).alias("df")).filter(F.col("df") > max_df).select("term"), "term", "left_anti")
-    norm = weights.groupBy("id").agg(F.sqrt(F.sum(F.col("w") * F.col("w"))).alias("norm"))
-    unit = w.join(norm, "id").select("id", "term", (F.col("w") / F.col("norm")).alias("u"))
+        w = w.join(w.filter("w > 0").groupBy("term").agg(F.count(F.lit(1)).alias("df")).filter(F.col("df") > max_df).select("term"), "term", "left_anti")
+    unit = persist_table(unit_weights(w), "unit-vectors")
     a, b = unit.select("term", F.col("id").alias("id_a"), F.col("u").alias("u_a")), unit.select("term", F.col("id").alias("id_b"), F.col("u").alias("u_b"))
-    return a.join(b, "term").filter("id_a < id_b").groupBy("id_a", "id_b").agg(F.sum(F.col("u_a") * F.col("u_b")).alias("score")).filter(F.col("score") >= min_score)
+    if min_score <= 0:
+        return a.join(b, "term").filter("id_a < id_b").groupBy("id_a", "id_b").agg(F.sum(F.col("u_a") * F.col("u_b")).alias("score")).filter(F.col("score") >= min_score)
+    df = unit.groupBy("term").agg(F.count(F.lit(1)).alias("df"))
+    rest = F.sum(F.col("u") * F.col("u")).over(W.partitionBy("id").orderBy("df", "term").rowsBetween(0, W.unboundedFollowing))
+    head = unit.join(df, "term").withColumn("rest", rest).filter((F.sqrt("rest") >= min_score - 1e-9) & (F.col("df") > 1))
+    pairs = head.select("term", F.col("id").alias("id_a")).join(head.select("term", F.col("id").alias("id_b")), "term").filter("id_a < id_b").select("id_a", "id_b").distinct()
+    sides = persist_table(pairs, "candidates")
+    both = sides.join(a, "id_a").join(b, ["id_b", "term"])
+    return both.groupBy("id_a", "id_b").agg(F.sum(F.col("u_a") * F.col("u_b")).alias("score")).filter(F.col("score") >= min_score)
+
+
+#: Vectors that are multiplied with the queries at once, and queries in a block.
+DENSE_ROWS, DENSE_QUERIES = 4096, 1024
 
 
 def cosine_dense(vectors: DataFrame, queries: DataFrame, min_score: float = 0.0) -> DataFrame:
-    """(id_a, id_b, score) of a stated query set (id_a) against all other vectors; (id, v) on both sides."""
-    dot = lambda x, y: F.aggregate(F.zip_with(x, y, lambda p, q: p.cast("double") * q.cast("double")), F.lit(0.0), lambda s, z: s + z)
-    a = queries.select(F.col("id").alias("id_a"), F.col("v").alias("a"), F.sqrt(dot(F.col("v"), F.col("v"))).alias("n_a"))
-    b = vectors.select(F.col("id").alias("id_b"), F.col("v").alias("b"), F.sqrt(dot(F.col("v"), F.col("v"))).alias("n_b"))
-    pairs = checked_broadcast(a).join(b, F.col("id_a") != F.col("id_b"))
-    return pairs.select("id_a", "id_b", (dot(F.col("a"), F.col("b")) / (F.col("n_a") * F.col("n_b"))).alias("score")).filter(F.col("score") >= min_score)
+    """(id_a, id_b, score) of a stated query set (id_a) against all other vectors; (id, v) on both sides.
+
+    Queries are dealt into blocks of about DENSE_QUERIES. Each vector goes to every block of
+    queries, where batches of vectors are multiplied with it; a block is as large as it is however
+    many queries there are. A vector of length 0, or of another number of dimensions, has no score.
+    """
+    n = max(1, -(-queries.count() // DENSE_QUERIES))
+    ask = queries.select(F.pmod(F.xxhash64("id"), F.lit(n)).alias("block"), "id", "v", F.lit(True).alias("asks"))
+    parts = max(1, int(vectors.sparkSession.conf.get("spark.sql.shuffle.partitions")) // n)
+    split = F.explode(F.sequence(F.lit(0), F.lit(parts - 1))).alias("part")
+    all_rows = vectors.select(F.explode(F.sequence(F.lit(0).cast("long"), F.lit(n - 1).cast("long"))).alias("block"), F.pmod(F.xxhash64("id", F.lit(1)), F.lit(parts)).cast("int").alias("part"), "id", "v", F.lit(False).alias("asks"))
+    rows = ask.select("block", split, "id", "v", "asks").unionByName(all_rows)
+
+    def run(group: pa.Table) -> pa.Table:
+        asks = group.column("asks").to_numpy().astype(bool)
+        ids, lists = group.column("id").to_numpy(), group.column("v").combine_chunks()
+        size = lists.value_lengths().fill_null(0).to_numpy().astype(np.int64)
+        values = lists.flatten().to_numpy().astype(np.float64)
+        begin = np.cumsum(size) - size
+        out = [(np.empty(0, np.int64), np.empty(0, np.int64), np.empty(0))]
+        for width in np.unique(size[asks]):
+            mine, other = np.flatnonzero(asks & (size == width)), np.flatnonzero(~asks & (size == width))
+
+            def matrix(at: np.ndarray, width: int = width) -> np.ndarray:
+                m = values[begin[at][:, None] + np.arange(width)]
+                with np.errstate(invalid="ignore", divide="ignore"):
+                    return m / np.sqrt((m * m).sum(1, keepdims=True))
+
+            left = matrix(mine)
+            for k in range(0, len(other), DENSE_ROWS):
+                scores = left @ matrix(other[k : k + DENSE_ROWS]).T
+                i, j = np.nonzero(scores >= min_score)
+                a, b = ids[mine[i]], ids[other[k + j]]
+                out.append((a[a != b], b[a != b], scores[i, j][a != b]))
+        a, b, score = map(np.concatenate, zip(*out))
+        return pa.table({"id_a": pa.array(a, pa.int64()), "id_b": pa.array(b, pa.int64()), "score": pa.array(score, pa.float64())})
+
+    return rows.groupBy("block", "part").applyInArrow(run, "id_a long, id_b long, score double")
 
 
 def exact_groups(docs: DataFrame, digest: str = "md5", on: str = "raw") -> DataFrame:
@@ -131,6 +190,18 @@ def norm_equal_pairs(docs: DataFrame) -> DataFrame:
     return a.join(b, "d").filter("id_a < id_b and t_a = t_b").select("id_a", "id_b", F.lit(1.0).alias("score"))
 
 
+def equal_classes(docs: DataFrame) -> DataFrame:
+    """(id, class_id, links): documents (id, tokens) with words by equal normal form, with the smallest id of the class and the number of others in it."""
+    t = docs.select("id", F.array_join("tokens", " ").alias("t")).filter("t <> ''").select("id", F.sha2("t", 256).alias("d"))
+    return linked_classes(t)
+
+
+def linked_classes(keyed: DataFrame, key: str = "d") -> DataFrame:
+    """(id, class_id, links) from (id, key): counts are joined back, so a class of any size is one row a member."""
+    groups = keyed.groupBy(key).agg(F.min("id").alias("class_id"), (F.count(F.lit(1)) - 1).alias("links"))
+    return keyed.join(groups, key).select("id", "class_id", "links")
+
+
 def decide(pairs: DataFrame, t: float, strict: bool = False) -> DataFrame:
     return pairs.filter(F.col("score") > t if strict else F.col("score") >= t)
 

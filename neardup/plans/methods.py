@@ -11,6 +11,7 @@ from neardup.operators import cluster as C
 from neardup.operators import content as M
 from neardup.operators import evaluate as E
 from neardup.operators import gold as G
+from neardup.operators import histogram as N
 from neardup.operators import lsh as L
 from neardup.operators import shingle as K
 from neardup.operators import similarity as S
@@ -67,7 +68,8 @@ query("m_tokens_segmented", r"SELECT doc_id, len(regexp_extract_all(lower(text),
 )
 query("m_tokens_han", f"SELECT doc_id, len({O.tok('text')}) AS n FROM documents")(lambda s, d: table(s, d, "documents").select("doc_id", F.size(X.tokens(F.col("text"), mode="han")).cast("long").alias("n")))
 query("m_html_repair")(lambda s, d: B.repair(pages(s, d)).select("page_id", F.size("parts").alias("parts"), "ok"))
-query("m_html_discarded", "SELECT count(*) AS n_pages, 0::BIGINT AS n_discarded FROM pages")(lambda s, d: B.discarded(pages(s, d)))
+CUT_OFF = r"regexp_matches(regexp_replace(coalesce(html, ''), '(?s)<!--.*?-->', '', 'g'), '(?s)<!--|<[A-Za-z/!?][^<>]*$')"
+query("m_html_discarded", f"SELECT count(*) AS n_pages, count(*) FILTER (WHERE {CUT_OFF}) AS n_discarded FROM pages")(lambda s, d: B.discarded(pages(s, d)))
 query("m_strip_only", f"SELECT page_id, md5({O.sub(O.sub('html', '(?is)<script\\b.*?</script\\s*>', chr(39) + ' ' + chr(39)), '(?is)<style\\b.*?</style\\s*>', chr(39) + ' ' + chr(39))}) AS digest FROM pages")(
     lambda s, d: pages(s, d).select("page_id", F.md5(H.strip_scripts(F.col("html"))).alias("digest"))
 )
@@ -146,9 +148,9 @@ query("m_purge", f"WITH {PURGE} SELECT test, id FROM kept")(purged)
 
 def trained(kind: str):
     def run(s: SparkSession, d: str) -> DataFrame:
-        rows = persist_table(B.labelled_blocks(pages(s, d)), "blocks")
-        if kind == "words_maxent":
-            out = M.WordsMaxEnt().fit(rows).transform(rows)
+        rows = persist_table(B.labelled_blocks(pages(s, d), () if kind == "unmasked_crf" else H.MASKED_TAGS), "blocks")
+        if kind in ("words_maxent", "forest"):
+            out = (M.WordsMaxEnt() if kind == "words_maxent" else M.BlockForest()).fit(rows).transform(rows)
         else:
             seqs = M.sequences(rows)
             options = {"rich_crf": {}, "words_crf": {"features": "words"}, "rich_maxent": {"linked": False}, "unmasked_crf": {}}[kind]
@@ -158,7 +160,7 @@ def trained(kind: str):
     return run
 
 
-for kind in ("words_maxent", "rich_crf", "words_crf", "rich_maxent"):
+for kind in ("words_maxent", "rich_crf", "words_crf", "rich_maxent", "unmasked_crf", "forest"):
     query(f"m_{kind}")(trained(kind))
 query("m_crf_marginals")(lambda s, d: trained("rich_crf")(s, d).select("page_id", "block_no", "p_content"))
 
@@ -178,10 +180,7 @@ for a in (1, 2, 4, 6, 10):
     query(f"m_shingles_a{a}", f"WITH {O.doc_words()}, {O.shingles('sh', 'dw', a)} SELECT id, count(*) AS n, bit_xor(sh) AS mix FROM sh GROUP BY id")(
         lambda s, d, a=a: K.shingles(doc_words(s, d), a).groupBy("id").agg(F.count(F.lit(1)).alias("n"), F.bit_xor("sh").alias("mix"))
     )
-query("m_shingles_whole", f"WITH {O.doc_words()} SELECT id, unnest(list_distinct(CASE WHEN len(tokens) >= 8 THEN {O.shingle_list(8, hashed=False)} WHEN len(tokens) > 0 THEN [array_to_string(tokens, ' ')] END)) AS sh FROM dw WHERE id % 20 >= 0 AND len(tokens) < 12")(
-    lambda s, d: K.shingles(doc_words(s, d).filter(F.size("tokens") < 12), 8, kind=None, short_doc="whole")
-)
-query("m_shingles_whole_all", f"WITH {O.doc_words()}, s AS (SELECT id, unnest(list_distinct(CASE WHEN len(tokens) >= 8 THEN {O.shingle_list(8)} WHEN len(tokens) > 0 THEN [{O.h60("array_to_string(tokens, ' ')")}] END)) AS sh FROM dw) SELECT id, count(*) AS n, bit_xor(sh) AS mix FROM s GROUP BY id")(
+query("m_shingles_whole", f"WITH {O.doc_words()}, s AS (SELECT id, unnest(list_distinct(CASE WHEN len(tokens) >= 8 THEN {O.shingle_list(8)} WHEN len(tokens) > 0 THEN [{O.h60("array_to_string(tokens, ' ')")}] END)) AS sh FROM dw) SELECT id, count(*) AS n, bit_xor(sh) AS mix FROM s GROUP BY id")(
     lambda s, d: K.shingles(doc_words(s, d), 8, short_doc="whole").groupBy("id").agg(F.count(F.lit(1)).alias("n"), F.bit_xor("sh").alias("mix"))
 )
 CHARS = "SELECT id, unnest(list_distinct(list_transform(range(1, greatest(length(x) - 3, 1)), lambda i: " + O.h60("substr(x, i, 5)") + "))) AS sh FROM (SELECT doc_id AS id, array_to_string(" + O.tok("text") + ", '') AS x FROM documents)"
@@ -229,10 +228,7 @@ BRUTE = f"WITH {PSH}, st AS (SELECT id, list(sh) AS s FROM sh GROUP BY id) SELEC
 query("m_resemblance_brute", f"SELECT * FROM ({BRUTE}) WHERE score > 0")(lambda s, d: rounded(S.resemblance_brute(page_sh(s, d))))
 query("m_resemblance_join", f"{SCORES} WHERE score >= 0.4")(lambda s, d: rounded(S.resemblance_join(page_sh(s, d), 0.4)))
 query("m_resemblance_docs", f"WITH {O.doc_words()}, {O.shingles('sh', 'dw', 4)}, {O.scored('sc', 'sh')} SELECT id_a, id_b, round(score, 6) AS score FROM sc WHERE score >= 0.3")(lambda s, d: rounded(S.resemblance_join(doc_sh(s, d), 0.3)))
-query("m_resemble_probe", f"WITH {PSH}, ask AS (SELECT sh FROM sh WHERE id = 0) SELECT id, round(count(*) / (max(n) + (SELECT count(*) FROM ask) - count(*)), 6) AS score FROM sh JOIN (SELECT id, count(*) AS n FROM sh GROUP BY id) USING (id) WHERE sh IN (SELECT sh FROM ask) GROUP BY id")(
-    lambda s, d: (lambda sh: rounded(S.resemble_to(sh, sh.filter("id = 0"))))(page_sh(s, d))
-)
-query("m_resemble_probe_all", f"WITH {PSH}, c AS (SELECT id, count(*) AS n FROM sh GROUP BY id) SELECT a.id AS query_id, b.id AS id, round(count(*) / (max(x.n) + max(y.n) - count(*)), 6) AS score FROM sh a JOIN sh b ON a.sh = b.sh JOIN c x ON x.id = a.id JOIN c y ON y.id = b.id WHERE a.id % 100 = 0 GROUP BY a.id, b.id")(
+query("m_resemble_probe", f"WITH {PSH}, c AS (SELECT id, count(*) AS n FROM sh GROUP BY id) SELECT a.id AS query_id, b.id AS id, round(count(*) / (max(x.n) + max(y.n) - count(*)), 6) AS score FROM sh a JOIN sh b ON a.sh = b.sh JOIN c x ON x.id = a.id JOIN c y ON y.id = b.id WHERE a.id % 100 = 0 GROUP BY a.id, b.id")(
     lambda s, d: (lambda sh: rounded(S.resemble_to_each(sh, sh.filter("id % 100 = 0"))))(page_sh(s, d))
 )
 TFIDF = "tf AS (SELECT id, term, count(*) AS tf FROM (SELECT id, unnest(tokens) AS term FROM dw) GROUP BY ALL), df AS (SELECT term, count(*) AS df FROM tf GROUP BY term), w AS (SELECT id, term, tf * {} AS w FROM tf JOIN df USING (term))"
@@ -244,18 +240,15 @@ query("m_cosine", f"WITH {O.doc_words()}, {TFIDF.format(PLAIN)}, u AS (SELECT id
 )
 vectors = lambda s, d: table(s, d, "embeddings").select(F.col("vec_id").alias("id"), F.col("embedding").alias("v"))
 dense = lambda s, d: (lambda v: rounded(S.cosine_dense(v, v.filter("id % 100 = 0"), 0.2), 5))(vectors(s, d))
-query("m_cosine_dense", "SELECT a.vec_id AS id_a, b.vec_id AS id_b, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 5) AS score FROM embeddings a JOIN embeddings b ON a.vec_id < b.vec_id WHERE a.vec_id % 100 = 0 AND list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) >= 0.2")(
-    lambda s, d: dense(s, d).filter("id_a < id_b")
-)
-query("m_cosine_dense_all", "SELECT a.vec_id AS id_a, b.vec_id AS id_b, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 5) AS score FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id WHERE a.vec_id % 100 = 0 AND list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) >= 0.2")(
+query("m_cosine_dense", "SELECT a.vec_id AS id_a, b.vec_id AS id_b, round(list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]), 5) AS score FROM embeddings a JOIN embeddings b ON a.vec_id <> b.vec_id WHERE a.vec_id % 100 = 0 AND list_cosine_similarity(a.embedding::DOUBLE[], b.embedding::DOUBLE[]) >= 0.2")(
     lambda s, d: dense(s, d)
 )
 raw_docs = lambda s, d: table(s, d, "documents").select(F.col("doc_id").alias("id"), "text")
 query("m_exact_md5", "SELECT doc_id AS id, min(doc_id) OVER (PARTITION BY text) AS group_id FROM documents")(lambda s, d: S.exact_groups(raw_docs(s, d)))
 query("m_exact_sha2", f"SELECT doc_id AS id, min(doc_id) OVER (PARTITION BY {O.tok('text')}) AS group_id FROM documents")(lambda s, d: S.exact_groups(raw_docs(s, d), "sha2", "normalized"))
-query("m_norm_equal_pairs", f"WITH {O.gold_words()} SELECT a.id AS id_a, b.id AS id_b, 1.0::DOUBLE AS score FROM gw a JOIN gw b ON a.tokens = b.tokens AND a.id < b.id WHERE len(a.tokens) > 0")(lambda s, d: S.norm_equal_pairs(B.gold_content(pages(s, d))))
-query("m_decide", f"{SCORES} WHERE score >= 0.35")(lambda s, d: rounded(S.decide(S.resemblance(page_sh(s, d)), 0.35)))
-query("m_decide_strict", f"{SCORES} WHERE score > 0.35")(lambda s, d: rounded(S.decide(S.resemblance(page_sh(s, d)), 0.35, strict=True)))
+query("m_norm_equal_pairs", f"WITH {O.gold_words()} SELECT id, min(id) OVER w AS class_id, count(*) OVER w - 1 AS links FROM gw WHERE len(tokens) > 0 WINDOW w AS (PARTITION BY tokens)")(lambda s, d: S.equal_classes(B.gold_content(pages(s, d))))
+query("m_decide", f"{SCORES} WHERE score >= 0.35")(lambda s, d: rounded(S.decide(S.resemblance_join(page_sh(s, d), 0.35), 0.35)))
+query("m_decide_strict", f"{SCORES} WHERE score > 0.35")(lambda s, d: rounded(S.decide(S.resemblance_join(page_sh(s, d), 0.35), 0.35, strict=True)))
 
 
 def collapsed(s: SparkSession, d: str) -> DataFrame:
@@ -266,7 +259,7 @@ def collapsed(s: SparkSession, d: str) -> DataFrame:
 
 
 query("m_collapse_expand", f"WITH {O.gold_words()}, {O.shingles('sh', 'gw', 2)}, {O.scored('sc', 'sh')} SELECT id_a, id_b, round(score, 6) AS score FROM sc")(collapsed)
-loose = lambda s, d: C.closure(S.decide(S.resemblance(K.sketch(page_sh(s, d), 5)), 0.15), pages(s, d).select(F.col("page_id").alias("id")))
+loose = lambda s, d: C.closure(S.resemblance_join(persist_table(K.sketch(page_sh(s, d), 5), "sketch"), 0.15), pages(s, d).select(F.col("page_id").alias("id")))
 query("m_verify_clusters", f"WITH RECURSIVE {PSH}, sk AS (SELECT * FROM sh WHERE sh % 5 = 0), {O.scored('ks', 'sk')}, acc AS (SELECT * FROM ks WHERE score >= 0.15), ids AS (SELECT page_id AS id FROM pages), {O.closure('acc', 'ids', 'cl')}, {O.scored('sc', 'sh')} SELECT id_a, id_b, round(score, 6) AS score FROM sc JOIN cl x ON x.id = id_a JOIN cl y ON y.id = id_b WHERE x.cluster_id = y.cluster_id AND score >= 0.4")(
     lambda s, d: rounded(S.verify_clusters(loose(s, d), page_sh(s, d), 0.4))
 )
@@ -301,14 +294,16 @@ def ml_minhash(s: SparkSession, d: str) -> DataFrame:
     """The built-in MinHash join, for comparison."""
     from pyspark.ml.feature import HashingTF, MinHashLSH
 
-    words = doc_words(s, d).select("id", K.shingle_array(F.col("tokens"), 4, None).alias("s")).filter("size(s) > 0")
-    vectors = HashingTF(inputCol="s", outputCol="v", numFeatures=1 << 18, binary=True).transform(words)
+    # Written, as the optimizer may else hash the rows that the filter is to keep away.
+    words = persist_table(doc_words(s, d).select("id", K.shingle_array(F.col("tokens"), 4, None).alias("s")).filter("size(s) > 0"), "shingle-lists")
+    vectors = HashingTF(inputCol="s", outputCol="v", numFeatures=1 << 30, binary=True).transform(words)
     model = MinHashLSH(inputCol="v", outputCol="h", numHashTables=8, seed=42).fit(vectors)
-    pairs = model.approxSimilarityJoin(vectors.select("id", "v"), vectors.select("id", "v"), 0.6, "distance")
+    # Below this distance eight tables miss a pair with a chance of at most 0.2^8.
+    pairs = model.approxSimilarityJoin(vectors.select("id", "v"), vectors.select("id", "v"), 0.2, "distance")
     return pairs.select(F.col("datasetA.id").alias("id_a"), F.col("datasetB.id").alias("id_b"), F.round(1 - F.col("distance"), 6).alias("score")).filter("id_a < id_b")
 
 
-query("m_ml_minhash")(ml_minhash)
+query("m_ml_minhash", f"WITH {D4}, {O.scored('sc', 'sh')} SELECT id_a, id_b, round(score, 6) AS score FROM sc WHERE 1 - score < 0.2")(ml_minhash)
 query("m_lsh_law", f"WITH {D4}, {MINH}, {NEAR}, {EST} SELECT least(9, floor(score * 10))::BIGINT AS bin, count(*) AS pairs, round(avg(score), 6) AS mean_score, round(avg(estimate), 6) AS mean_estimate FROM est GROUP BY 1")(
     lambda s, d: rounded(L.collision_curve(doc_sig(s, d), S.resemblance_join(doc_sh(s, d), 0.3)))
 )
@@ -322,7 +317,7 @@ query("m_closure", f"WITH RECURSIVE {PAIRS}, {O.closure('acc', 'ids', 'cl')} SEL
 query("m_transitivity", f"WITH {PAIRS}, b AS (SELECT id_a AS m, id_b AS x FROM acc UNION ALL SELECT id_b, id_a FROM acc) SELECT count(*) AS paths, count(*) FILTER (WHERE hit) AS closed, round(count(*) FILTER (WHERE hit) / nullif(count(*), 0), 6) AS share FROM (SELECT EXISTS (SELECT 1 FROM acc WHERE id_a = p.x AND id_b = q.x) AS hit FROM b p JOIN b q ON p.m = q.m AND p.x < q.x)")(
     lambda s, d: rounded(C.transitivity(accepted(s, d).select("id_a", "id_b")))
 )
-query("m_cluster_pairs", f"WITH RECURSIVE {PAIRS}, {O.closure('acc', 'ids', 'cl')} SELECT a.id AS id_a, b.id AS id_b FROM cl a JOIN cl b ON a.cluster_id = b.cluster_id AND a.id < b.id")(lambda s, d: C.cluster_pairs(C.closure(accepted(s, d), page_ids(s, d))))
+query("m_cluster_pairs", f"WITH RECURSIVE {PAIRS}, {O.closure('acc', 'ids', 'cl')} SELECT id, cluster_id AS class_id, count(*) OVER (PARTITION BY cluster_id) - 1 AS links FROM cl")(lambda s, d: S.linked_classes(C.closure(accepted(s, d), page_ids(s, d)), "cluster_id"))
 query("m_keep_one", f"WITH RECURSIVE {PAIRS}, {O.closure('acc', 'ids', 'cl')} SELECT cluster_id AS id FROM cl GROUP BY 1")(lambda s, d: C.keep_one(B.page_words(pages(s, d)), C.closure(accepted(s, d), page_ids(s, d))).select("id"))
 query("m_keep_longest", f"WITH RECURSIVE {PAIRS}, {O.closure('acc', 'ids', 'cl')} SELECT arg_max(id, [len(tokens), -id]) AS id FROM cl JOIN pw USING (id) GROUP BY cluster_id")(
     lambda s, d: C.keep_one(B.page_words(pages(s, d)), C.closure(accepted(s, d), page_ids(s, d)), "longest").select("id")
@@ -331,12 +326,11 @@ query("m_keep_longest", f"WITH RECURSIVE {PAIRS}, {O.closure('acc', 'ids', 'cl')
 # Measures
 
 GOLDEN = f"{PSH}, {O.scored('sc', 'sh')}, {O.gold()}"
-scored_pages = lambda s, d: persist_table(S.resemblance(page_sh(s, d)), "scored")
 gold_of = lambda s, d: persist_table(G.gold_pairs(pages(s, d)), "gold")
 count_of = lambda s, d: pages(s, d).agg(F.count(F.lit(1)).alias("n"))
 PRF = "SELECT a AS accepted, c AS correct, g AS truth, round(c / a, 6) AS p, round(c / g, 6) AS r, round(2 * (c / a) * (c / g) / (c / a + c / g), 6) AS f FROM (SELECT (SELECT count(*) FROM sc WHERE score >= 0.4) AS a, (SELECT count(*) FROM sc JOIN gold USING (id_a, id_b) WHERE score >= 0.4) AS c, (SELECT count(*) FROM gold) AS g)"
-query("m_pair_prf", f"WITH {GOLDEN} {PRF}")(lambda s, d: rounded(E.pair_prf(scored_pages(s, d), gold_of(s, d), 0.4)))
-hist_of = lambda s, d: persist_table(E.score_histogram(scored_pages(s, d), gold_of(s, d), count_of(s, d)), "histogram")
+query("m_pair_prf", f"WITH {GOLDEN} {PRF}")(lambda s, d: rounded(E.pair_prf(accepted(s, d), gold_of(s, d), 0.4)))
+hist_of = lambda s, d: N.labelled_histogram(page_sh(s, d).withColumn("param", F.lit(0)), gold_of(s, d), count_of(s, d), s.range(1).select(F.lit(0).alias("param"))).drop("param")
 ALL = "lab AS (SELECT coalesce(s.score, 0) AS score, g.id_a IS NOT NULL AS dup FROM pages a JOIN pages b ON a.page_id < b.page_id LEFT JOIN sc s ON s.id_a = a.page_id AND s.id_b = b.page_id LEFT JOIN gold g ON g.id_a = a.page_id AND g.id_b = b.page_id)"
 query("m_roc", f"WITH {GOLDEN}, {ALL}, h AS (SELECT score, count(*) FILTER (WHERE dup) AS p, count(*) FILTER (WHERE NOT dup) AS q FROM lab GROUP BY score) SELECT round(score, 9) AS score, round(sum(p) OVER w / sum(p) OVER (), 6) AS tpr, round(sum(q) OVER w / sum(q) OVER (), 6) AS fpr FROM h WINDOW w AS (ORDER BY score DESC)")(
     lambda s, d: E.roc(hist_of(s, d)).select(F.round("score", 9).alias("score"), F.round("tpr", 6).alias("tpr"), F.round("fpr", 6).alias("fpr"))
@@ -359,11 +353,7 @@ query("m_b_cubed_docs", f"{TRUTH}, {BDOCS} SELECT id, round(c / n_o, 6) AS p, ro
 query("m_exact_clusters", f"{TRUTH}, om AS (SELECT list(id ORDER BY id) AS m FROM o GROUP BY cluster_id), tm AS (SELECT list(id ORDER BY id) AS m FROM t GROUP BY cluster_id) SELECT count(*) AS classes, count(*) FILTER (WHERE m IN (SELECT m FROM om)) AS exact, round(count(*) FILTER (WHERE m IN (SELECT m FROM om)) / count(*), 6) AS share FROM tm")(
     lambda s, d: rounded(E.exact_clusters(out_of(s, d), truth_of(s, d)))
 )
-INART = O.blocks("ab", source="(SELECT page_id, regexp_replace(split_part(split_part(html, '<article>', 2), '</article>', 1), '(?is)^.*?</h1>', '') AS html FROM pages)")
-#: A block's label by its text: it is content if the article has the same words in a block of the same number from the end of the heading on.
-LABELS = f"""{O.blocks()}, {O.blocks('head', source="(SELECT page_id, split_part(html, '<article>', 1) || '<p>' || coalesce(regexp_extract(split_part(split_part(html, '<article>', 2), '</article>', 1), '(?is)^.*?</h1>'), '') AS html FROM pages)")}, {INART},
-  lb AS (SELECT b.page_id, b.block_no, b.n_tokens, b.block_no >= coalesce(h.n, 0) AND b.block_no < coalesce(h.n, 0) + coalesce(a.n, 0) AS y FROM blocks b
-    LEFT JOIN (SELECT page_id, count(*) AS n FROM head GROUP BY 1) h USING (page_id) LEFT JOIN (SELECT page_id, count(*) AS n FROM ab GROUP BY 1) a USING (page_id))"""
+LABELS = O.labels()
 by_length = lambda s, d: (lambda b: (b.withColumn("is_content", F.col("n_tokens") >= 8), b))(B.labelled_blocks(pages(s, d)))
 query("m_block_labels", f"WITH {LABELS} SELECT page_id, block_no, n_tokens, y AS is_content FROM lb")(lambda s, d: B.labelled_blocks(pages(s, d)).select("page_id", "block_no", "n_tokens", "is_content"))
 query("m_block_prf", f"WITH {LABELS}, c AS (SELECT count(*) FILTER (WHERE n_tokens >= 8 AND y) AS k, count(*) FILTER (WHERE n_tokens >= 8) AS x, count(*) FILTER (WHERE y) AS g FROM lb) SELECT round(k / x, 6) AS p, round(k / g, 6) AS r, round(2 * (k / x) * (k / g) / (k / x + k / g), 6) AS f FROM c")(
@@ -395,30 +385,53 @@ def sketch_error(s: SparkSession, d: str) -> DataFrame:
 query("m_sketch_error", f"WITH {PSH}, sk AS (SELECT * FROM sh WHERE sh % 5 = 0), {O.scored('sc', 'sh')}, {O.scored('ks', 'sk')} SELECT count(*) AS pairs, round(avg(abs(sc.score - coalesce(ks.score, 0))), 6) AS mean_error FROM sc LEFT JOIN ks USING (id_a, id_b)")(sketch_error)
 
 
+def sharing(sh: DataFrame) -> DataFrame:
+    """How many pairs share a shingle, counted without making them."""
+    every = N.pair_histogram(sh.withColumn("param", F.lit(0)))
+    return every.agg(F.coalesce(F.sum("pairs"), F.lit(0)).alias("pairs")).select(F.lit("sharing").alias("step"), "pairs")
+
+
 def work_report(s: SparkSession, d: str) -> DataFrame:
     """How many pairs each way of scoring looks at."""
     sh = page_sh(s, d)
     row = lambda name, df: df.agg(F.count(F.lit(1)).alias("pairs")).select(F.lit(name).alias("step"), "pairs")
-    return row("sharing", S.resemblance(sh)).union(row("prefix_candidates", S.prefix_candidates(sh, 0.4))).union(row("accepted", S.resemblance_join(sh, 0.4)))
+    return sharing(sh).union(row("prefix_candidates", S.prefix_candidates(sh, 0.4))).union(row("accepted", S.resemblance_join(sh, 0.4)))
 
 
-query("m_work_report", None)(work_report)
+query("m_work_report", f"""WITH {PSH}, df AS (SELECT sh, count(*) AS df FROM sh GROUP BY sh), nn AS (SELECT id, count(*) AS n FROM sh GROUP BY id),
+  hd AS (SELECT id, sh, n FROM (SELECT id, sh, n, df, row_number() OVER (PARTITION BY id ORDER BY df, sh) AS r FROM sh JOIN df USING (sh) JOIN nn USING (id)) WHERE r <= n - ceil(0.4 * n - 1e-9) + 1 AND df > 1),
+  {O.scored('sc', 'sh')} SELECT 'sharing' AS step, count(*) AS pairs FROM sc UNION ALL SELECT 'accepted', count(*) FROM sc WHERE score >= 0.4
+  UNION ALL SELECT 'prefix_candidates', count(*) FROM (SELECT DISTINCT a.id, b.id AS other FROM hd a JOIN hd b ON a.sh = b.sh AND a.id < b.id AND a.n >= 0.4 * b.n - 1e-9 AND b.n >= 0.4 * a.n - 1e-9)""")(work_report)
 
 # Reference standard
 
 query("m_gold_identical", f"WITH {O.gold_words()} SELECT a.id AS id_a, b.id AS id_b, 'identical' AS kind FROM gw a JOIN gw b ON a.tokens = b.tokens AND a.id < b.id WHERE len(a.tokens) > 0")(lambda s, d: G.gold_identical(B.gold_content(pages(s, d))))
 TITLES = rf"t AS (SELECT page_id AS id, array_to_string({O.tok(r'''trim(regexp_extract(html, '(?is)<title>(.*?)</title>', 1))''')}, ' ') AS t FROM pages)"
 titles_of = lambda s, d: B.page_meta(pages(s, d)).select(F.col("page_id").alias("id"), "title")
-query("m_title_candidates", f"WITH {TITLES} SELECT a.id AS id_a, b.id AS id_b FROM t a JOIN t b ON a.t = b.t AND a.id < b.id WHERE a.t <> ''")(lambda s, d: G.title_candidates(titles_of(s, d)))
-query("m_title_candidates_edit")(lambda s, d: G.title_candidates(titles_of(s, d), "levenshtein"))
+query("m_title_candidates", f"WITH {TITLES} SELECT id, min(id) OVER w AS class_id, count(*) OVER w - 1 AS links FROM t WHERE t <> '' WINDOW w AS (PARTITION BY t)")(lambda s, d: G.title_classes(titles_of(s, d)))
+ASCII_TITLES = f"WITH {TITLES}, u AS (SELECT DISTINCT regexp_replace(t, '[^ -~]', '', 'g') AS t FROM t), v AS (SELECT t FROM u WHERE t <> '')"
+query("m_title_candidates_edit", f"{ASCII_TITLES} SELECT a.t AS title_a, b.t AS title_b, levenshtein(a.t, b.t)::INTEGER AS edits FROM v a JOIN v b ON a.t < b.t WHERE levenshtein(a.t, b.t) <= 5")(
+    # Without letters beyond ASCII, which the other engine counts by bytes.
+    lambda s, d: G.similar_titles(titles_of(s, d).select("id", F.regexp_replace(X.normalize(F.col("title")), "[^ -~]", "").alias("title")))
+)
 query("m_shingle_candidates", f"WITH {TITLES}, {O.gold_words()}, {O.shingles('sh', 'gw', 2)}, {O.scored('sc', 'sh')} SELECT id_a, id_b FROM sc JOIN t a ON a.id = id_a JOIN t b ON b.id = id_b WHERE score >= 0.05 AND (a.t <> b.t OR a.t = '')")(
     lambda s, d: G.shingle_candidates(B.gold_content(pages(s, d)), G.title_candidates(titles_of(s, d)))
 )
 query("m_gold_near")(lambda s, d: (lambda ref: ref.filter("kind = 'near'"))(G.reference_standard(pages(s, d))))
-query("m_gold_propagate", f"WITH {O.gold()} SELECT id_a, id_b FROM gold")(lambda s, d: G.reference_standard(pages(s, d)).select("id_a", "id_b"))
-query("m_gold_agreement", f"WITH {O.gold()} SELECT count(*) AS both_judges, 0::BIGINT AS only_a, 0::BIGINT AS only_b FROM gold")(
-    lambda s, d: G.agreement(G.reference_standard(pages(s, d)), gold_of(s, d)).withColumnRenamed("both", "both_judges")
+def propagated(s: SparkSession, d: str) -> DataFrame:
+    """Near pairs of one of each class of equal articles, by resemblance, extended to all copies, and the copies themselves."""
+    content = persist_table(B.gold_content(pages(s, d)), "content")
+    reps, members = S.collapse_exact(content)
+    near = S.resemblance_join(persist_table(K.shingles(reps, 2), "shingles"), 0.4).select("id_a", "id_b", F.lit("near").alias("kind"))
+    same = G.gold_identical(content.filter("size(tokens) > 1"))  # of one word there is no shingle
+    return G.propagate(near, persist_table(members, "members")).union(same).select("id_a", "id_b", "kind")
+
+
+query("m_gold_propagate", f"WITH {O.gold()} SELECT id_a, id_b, CASE WHEN x.tokens = y.tokens THEN 'identical' ELSE 'near' END AS kind FROM gold JOIN gw x ON x.id = id_a JOIN gw y ON y.id = id_b")(propagated)
+query("m_gold_agreement", f"WITH {O.gold()}, same AS (SELECT a.id AS id_a, b.id AS id_b FROM gw a JOIN gw b ON a.tokens = b.tokens AND a.id < b.id WHERE len(a.tokens) > 0) SELECT count(*) FILTER (WHERE x.id_a IS NOT NULL AND y.id_a IS NOT NULL) AS both_judges, count(*) FILTER (WHERE y.id_a IS NULL) AS only_a, count(*) FILTER (WHERE x.id_a IS NULL) AS only_b FROM same x FULL JOIN gold y ON x.id_a = y.id_a AND x.id_b = y.id_b")(
+    lambda s, d: G.agreement(G.gold_identical(B.gold_content(pages(s, d))), gold_of(s, d)).withColumnRenamed("both", "both_judges")
 )
+query("m_judges")(lambda s, d: G.agreement(G.reference_standard(pages(s, d)), gold_of(s, d)))
 query("m_gold_pairs", f"WITH {O.gold()} SELECT id_a, id_b FROM gold")(lambda s, d: G.gold_pairs(pages(s, d)))
 query("m_reduce_sources", f"WITH {FOLDS} SELECT page_id FROM src JOIN per USING (source) WHERE n >= 5")(lambda s, d: G.reduce_sources(pages(s, d), 5).select("page_id"))
 

@@ -124,3 +124,28 @@ def closure(pairs: str, ids: str, name: str) -> str:
     return f"""{name}_e AS (SELECT id_a AS a, id_b AS b FROM {pairs} UNION SELECT id_b, id_a FROM {pairs}),
     {name}_r(id, seen) AS (SELECT id, id FROM {ids} UNION SELECT r.id, e.b FROM {name}_r r JOIN {name}_e e ON e.a = r.seen),
     {name} AS (SELECT id, min(seen) AS cluster_id FROM {name}_r GROUP BY id)"""
+
+
+def prf(systems: dict[str, tuple[str, float]], before: str, gold_name: str = "gold", ids: str = "SELECT page_id AS id FROM pages") -> str:
+    """Pair and cluster figures of systems: (SQL of the accepted pairs, threshold that is printed) of each; ``before``: their CTEs and those of the gold pairs."""
+    ctes, rows = [f"{before}, ids AS ({ids}), {closure(gold_name, 'ids', 'tr')}"], []
+    ratio = lambda a, b: f"{a} / nullif({b}, 0)"
+    for i, (name, (accepted, t)) in enumerate(systems.items()):
+        ctes.append(f"""acc{i} AS ({accepted}), {closure(f'acc{i}', 'ids', f'o{i}')},
+          bd{i} AS (SELECT count(*) OVER (PARTITION BY o.cluster_id, t.cluster_id) AS c, count(*) OVER (PARTITION BY o.cluster_id) AS n_o, count(*) OVER (PARTITION BY t.cluster_id) AS n_t FROM o{i} o JOIN tr t USING (id)),
+          f{i} AS (SELECT {ratio('c', 'a')} AS p, {ratio('c', 'g')} AS r, bp, br FROM (SELECT (SELECT count(*) FROM acc{i}) AS a, (SELECT count(*) FROM acc{i} JOIN {gold_name} USING (id_a, id_b)) AS c, (SELECT count(*) FROM {gold_name}) AS g, (SELECT avg(c / n_o) FROM bd{i}) AS bp, (SELECT avg(c / n_t) FROM bd{i}) AS br))""")
+        rows.append(f"SELECT '{name}' AS system, {t}::DOUBLE AS t, round(p, 6) AS pair_p, round(r, 6) AS pair_r, round({ratio('2 * p * r', 'p + r')}, 6) AS pair_f, round(bp, 6) AS cluster_p, round(br, 6) AS cluster_r, round({ratio('2 * bp * br', 'bp + br')}, 6) AS cluster_f FROM f{i}")
+    return f"WITH RECURSIVE {', '.join(ctes)} {' UNION ALL '.join(rows)}"
+
+
+#: A page's fold by its host, for training in groups.
+FOLD_OF = r"('0x' || substr(md5(regexp_extract(url, '^[a-z]+://([^/?#:]+)', 1)), 1, 8))::BIGINT % 4"
+
+
+def labels(name: str = "lb") -> str:
+    """CTEs that end in ``name`` (page_id, block_no, n_tokens, y): a block is content if its number is among those of the article behind the heading."""
+    before = "(SELECT page_id, split_part(html, '<article>', 1) || '<p>' || coalesce(regexp_extract(split_part(split_part(html, '<article>', 2), '</article>', 1), '(?is)^.*?</h1>'), '') AS html FROM pages)"
+    body = "(SELECT page_id, regexp_replace(split_part(split_part(html, '<article>', 2), '</article>', 1), '(?is)^.*?</h1>', '') AS html FROM pages)"
+    return f"""{blocks()}, {blocks('head', source=before)}, {blocks('ab', source=body)},
+  {name} AS (SELECT b.page_id, b.block_no, b.n_tokens, b.block_no >= coalesce(h.n, 0) AND b.block_no < coalesce(h.n, 0) + coalesce(a.n, 0) AS y FROM blocks b
+    LEFT JOIN (SELECT page_id, count(*) AS n FROM head GROUP BY 1) h USING (page_id) LEFT JOIN (SELECT page_id, count(*) AS n FROM ab GROUP BY 1) a USING (page_id))"""

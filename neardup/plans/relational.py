@@ -9,6 +9,7 @@ from collections.abc import Callable
 import pandas as pd
 from pyspark.sql import DataFrame, SparkSession, functions as F
 
+from neardup.plans import oracles as O
 from neardup.session import fresh_path, table
 
 TABLES = "region nation customer supplier part orders lineitem events documents embeddings pages benchmark labels conversations".split()
@@ -118,7 +119,7 @@ sql("r_bit_agg", "SELECT lang, bit_or(doc_id) AS o, bit_xor(doc_id) AS x FROM do
 sql("r_count_if", "SELECT lang, count_if(n_chars > 1000) AS n FROM documents GROUP BY lang", "SELECT lang, count(*) FILTER (WHERE n_chars > 1000) AS n FROM documents GROUP BY lang")
 sql("r_stats", "SELECT round(stddev_samp(n_chars), 4) AS sd, round(var_pop(n_chars), 2) AS vp, round(corr(n_chars, doc_id), 8) AS c, round(covar_samp(n_chars, doc_id), 4) AS cv FROM documents")
 sql("r_percentile", "SELECT lang, round(percentile(n_chars, 0.9), 4) AS p90 FROM documents GROUP BY lang", "SELECT lang, round(quantile_cont(n_chars, 0.9), 4) AS p90 FROM documents GROUP BY lang")
-sql("r_median", "SELECT lang, median(n_chars) AS m FROM documents GROUP BY lang")
+sql("r_median_mode", "SELECT lang, median(n_chars) AS m, mode() WITHIN GROUP (ORDER BY source) AS often FROM documents GROUP BY lang", "SELECT lang, median(n_chars) AS m, (SELECT source FROM (SELECT source, count(*) AS n FROM documents x WHERE x.lang IS NOT DISTINCT FROM d.lang AND source IS NOT NULL GROUP BY source) ORDER BY n DESC, source LIMIT 1) AS often FROM documents d GROUP BY lang")
 sql("r_min_by_max_by", "SELECT source, max(n_chars) AS longest, max_by(doc_id, struct(n_chars, doc_id)) AS id FROM documents GROUP BY source", "SELECT source, max(n_chars) AS longest, arg_max(doc_id, [n_chars, doc_id]) AS id FROM documents GROUP BY source")
 sql("r_histogram", "SELECT CAST(floor(n_chars / 1000) AS BIGINT) AS bin, count(*) AS n FROM documents GROUP BY 1")
 # Approximate: whether the error is within its bound
@@ -200,12 +201,13 @@ def partitioned(spark: SparkSession, sf_dir: str) -> DataFrame:
 sql("r_sql_view", "SELECT p.page_id, d.lang FROM pages p JOIN documents d ON CAST(regexp_extract(p.url, '/[a-z]{2}/([0-9]+)', 1) AS BIGINT) = d.doc_id", "SELECT p.page_id, d.lang FROM pages p JOIN documents d ON regexp_extract(p.url, '/[a-z]{2}/([0-9]+)', 1)::BIGINT = d.doc_id")
 
 
-@frame("r_binary_html", "SELECT count(*) AS files, true AS whole FROM (SELECT 1 FROM pages LIMIT 1)")
+@frame("r_binary_html", "SELECT count(*) AS files, sum(octet_length(encode(coalesce(html, ''))) + 1)::BIGINT AS bytes, bool_or(coalesce(html, '') <> '') AS whole FROM pages")
 def binary_html(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Raw files read as binary, as a crawl folder would be."""
+    """Raw files read as binary, as a crawl folder would be: a file for each page, each with the writer's line end."""
     path = fresh_path(spark, "raw")
-    table(spark, sf_dir, "pages").select("html").coalesce(1).write.text(path)
-    return spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path).agg(F.count(F.lit(1)).alias("files"), F.every(F.length("content") > 0).alias("whole"))
+    table(spark, sf_dir, "pages").select(F.coalesce("html", F.lit("")).alias("html")).write.option("maxRecordsPerFile", 1).text(path)
+    found = spark.read.format("binaryFile").option("pathGlobFilter", "part-*").load(path)
+    return found.filter("length > 0").agg(F.count(F.lit(1)).alias("files"), F.sum("length").alias("bytes"), F.max(F.octet_length("content") > 1).alias("whole"))
 
 
 @frame("r_feed_xml", "SELECT page_id, trim(regexp_extract(html, '(?is)<title>(.*?)</title>', 1)) AS title FROM pages")
@@ -216,10 +218,71 @@ def feed_xml(spark: SparkSession, sf_dir: str) -> DataFrame:
     return table(spark, sf_dir, "pages").select(F.from_xml(item, "id long, title string").alias("x")).select(F.col("x.id").alias("page_id"), F.coalesce("x.title", F.lit("")).alias("title"))
 
 
-@frame("u_sql_resemblance", "SELECT round(2 / 4, 6) AS r")
+@frame("u_sql_resemblance", "WITH w AS (SELECT doc_id, string_split(text, ' ') AS a FROM documents WHERE text IS NOT NULL) SELECT x.doc_id, round(len(list_intersect(x.a, y.a)) / len(list_distinct(list_concat(x.a, y.a))), 6) AS r FROM w x JOIN w y ON y.doc_id = x.doc_id + 1")
 def sql_resemblance(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """A function in SQL: resemblance of the word sets of documents with neighbouring ids."""
     spark.sql("CREATE OR REPLACE TEMPORARY FUNCTION set_resemblance(a ARRAY<STRING>, b ARRAY<STRING>) RETURNS DOUBLE RETURN size(array_intersect(a, b)) / size(array_union(a, b))")
-    return spark.sql("SELECT round(set_resemblance(array('a b', 'b c', 'c d'), array('a b', 'b c', 'c e')), 6) AS r")
+    register(spark, sf_dir)
+    words = "SELECT doc_id, split(text, ' ') AS a FROM documents WHERE text IS NOT NULL"
+    return spark.sql(f"SELECT x.doc_id, round(set_resemblance(x.a, y.a), 6) AS r FROM ({words}) x JOIN ({words}) y ON y.doc_id = x.doc_id + 1")
+
+
+@frame("u_word_edit", "SELECT p_partkey, levenshtein(p_brand, p_type)::BIGINT AS edits FROM part")
+def word_edit(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Word edits as an Arrow function in SQL, over lists of single letters, where they are the usual edit distance."""
+    from pyspark.sql.functions import pandas_udf
+
+    from neardup.operators.gold import word_edits
+
+    @pandas_udf("long")
+    def edits(a: pd.Series, b: pd.Series) -> pd.Series:
+        return pd.Series([None if x is None or y is None else word_edits(list(x), list(y)) for x, y in zip(a, b)], dtype="Int64")
+
+    spark.udf.register("word_edits", edits)
+    register(spark, sf_dir)
+    return spark.sql("SELECT p_partkey, word_edits(split(p_brand, ''), split(p_type, '')) AS edits FROM part")
+
+
+@frame("u_html_blocks", f"WITH {O.blocks()} SELECT page_id, count(*) AS blocks, md5(string_agg(array_to_string(tokens, ' '), '|' ORDER BY block_no)) AS digest FROM blocks GROUP BY page_id")
+def html_blocks(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Block texts of a page as an Arrow function in SQL; the native form is in operators.blocks."""
+    from pyspark.sql.functions import pandas_udf
+
+    from neardup.functions.text import tokens
+    from neardup.operators.blocks import block_texts
+
+    @pandas_udf("array<string>")
+    def texts(html: pd.Series) -> pd.Series:
+        return html.map(block_texts)
+
+    spark.udf.register("html_blocks", texts)
+    register(spark, sf_dir)
+    cut = spark.sql("SELECT page_id, html_blocks(html) AS parts FROM pages")
+    words = F.filter(F.transform("parts", lambda x: F.array_join(tokens(x), " ")), lambda x: x != "")
+    return cut.select("page_id", words.alias("w")).filter("size(w) > 0").select("page_id", F.size("w").cast("long").alias("blocks"), F.md5(F.array_join("w", "|")).alias("digest"))
+
+
+@frame("u_grouped_map", f"""WITH {O.labels()}, src AS (SELECT page_id, {O.FOLD_OF} AS fold FROM pages), c AS (SELECT f.test, l.least, count(*) FILTER (WHERE y AND n_tokens >= l.least) AS k, count(*) FILTER (WHERE n_tokens >= l.least) AS x, count(*) FILTER (WHERE y) AS g
+    FROM lb JOIN src USING (page_id), (SELECT unnest(range(4)) AS test) f, (SELECT unnest(range(1, 21)) AS least) l WHERE src.fold <> f.test GROUP BY ALL),
+  r AS (SELECT test, least, row_number() OVER (PARTITION BY test ORDER BY round(2 * k / nullif(x + g, 0), 9) DESC, least) AS i FROM c) SELECT test::BIGINT AS fold, least::BIGINT AS least FROM r WHERE i = 1""")
+def grouped_map(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Training by fold in grouped tasks: for each fold the least words of a block that tell content best on the other folds.
+
+    A group gets counts by length and label, not blocks, so it is as small for any number of pages.
+    """
+    from neardup.operators.blocks import labelled_blocks
+
+    pages = table(spark, sf_dir, "pages")
+    fold = F.pmod(F.conv(F.substring(F.md5(F.regexp_extract("url", r"^[a-z]+://([^/?#:]+)", 1)), 1, 8), 16, 10).cast("long"), F.lit(4)).cast("int")
+    counts = labelled_blocks(pages).join(pages.select("page_id", fold.alias("own")), "page_id").groupBy("own", F.least("n_tokens", F.lit(20)).alias("length")).agg(F.count_if("is_content").alias("yes"), F.count(F.lit(1)).alias("n"))
+    other = counts.select("*", F.explode(F.array(*[F.lit(k) for k in range(4)])).alias("fold")).filter("own <> fold")
+
+    def train(d: pd.DataFrame) -> pd.DataFrame:
+        truth = d.yes.sum()
+        tries = [(-round(2 * k / (x + truth), 9) if x + truth else 0.0, least) for least in range(1, 21) for k, x in [(d.yes[d.length >= least].sum(), d.n[d.length >= least].sum())]]
+        return pd.DataFrame({"fold": [int(d.fold.iloc[0])], "least": [min(tries)[1]]})
+
+    return other.groupBy("fold").applyInPandas(train, "fold long, least long")
 
 
 @frame("u_shingle_rows", "SELECT doc_id, count(*) AS n FROM (SELECT doc_id, unnest(range(1, greatest(len(w), 1))) AS i FROM (SELECT doc_id, string_split(text, ' ') AS w FROM documents)) GROUP BY doc_id")
@@ -230,6 +293,8 @@ def shingle_rows(spark: SparkSession, sf_dir: str) -> DataFrame:
     @udtf(returnType="shingle string")
     class Windows:
         def eval(self, text: str):
+            if text is None:
+                return
             words = text.split(" ")
             for a, b in zip(words, words[1:]):
                 yield (f"{a} {b}",)

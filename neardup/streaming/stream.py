@@ -3,13 +3,20 @@ with its checkpoint in the shared folder, so that a rerun goes on where it stopp
 
 from __future__ import annotations
 
-from collections.abc import Callable
+import hashlib
+from collections.abc import Callable, Iterator
 
+import numpy as np
+import pandas as pd
+import pyarrow as pa
 from pyspark.sql import DataFrame, SparkSession, functions as F
+from pyspark.sql.streaming.state import GroupState, GroupStateTimeout
 
 from neardup.functions.text import normalize, tokens
-from neardup.operators.shingle import shingle_array
-from neardup.session import fresh_path, table
+from neardup.operators.shingle import shingles
+from neardup.operators.similarity import resemblance_join
+from neardup.plans import oracles as O
+from neardup.session import fresh_path, persist_table, table
 
 QUERIES: dict[str, Callable[[SparkSession, str], DataFrame]] = {}
 ORACLES: dict[str, str] = {}
@@ -49,45 +56,123 @@ def events(spark: SparkSession, sf_dir: str) -> DataFrame:
     return arriving(spark, sf_dir, "events", "event_id", "ts", "user_id", "event_type", "value").withColumn("ts", F.col("ts").cast("timestamp"))
 
 
-@query("s_exact_dedup", r"SELECT count(DISTINCT regexp_extract_all(lower(text), '[\p{L}\p{N}]+')) AS texts FROM documents")
+@query("s_exact_dedup", f"SELECT DISTINCT md5(array_to_string({O.tok('text')}, ' ')) AS digest FROM documents")
 def exact_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """First arrivals only, by digest of the normal form; a date column lets state be dropped in time."""
-    s = arriving(spark, sf_dir, "documents", "doc_id", "text").select("doc_id", F.md5(normalize(F.col("text"))).alias("digest"), F.timestamp_seconds(F.lit(1_704_067_200)).alias("seen"))
-    return drained(s.withWatermark("seen", "1 day").dropDuplicatesWithinWatermark(["digest"])).agg(F.count(F.lit(1)).alias("texts"))
+    """First arrivals only, by digest of the normal form. A document arrives a second after the one before it; state is dropped a day behind."""
+    arrived = F.timestamp_seconds(F.lit(1_704_067_200) + F.col("doc_id"))
+    s = arriving(spark, sf_dir, "documents", "doc_id", "text").select(F.md5(normalize(F.col("text"))).alias("digest"), arrived.alias("seen"))
+    return drained(s.withWatermark("seen", "1 day").dropDuplicatesWithinWatermark(["digest"])).select("digest")
 
 
-@query("s_near_index")
-def near_index(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Arriving documents against an index of documents: resemblance of at least 0.8 over shingles of 5 words (a shorter text: itself)."""
+def by_batch(stream: DataFrame, add: Callable[[DataFrame, int], None]) -> None:
+    """Runs ``add`` on each batch to the end of the stream."""
+    progress = fresh_path(stream.sparkSession, "progress")
+    stream.writeStream.foreachBatch(add).option("checkpointLocation", progress).trigger(availableNow=True).start().awaitTermination()
+
+
+SETS5 = f"dw AS (SELECT doc_id AS id, {O.tok('text')} AS tokens FROM documents), sh AS (SELECT DISTINCT id, unnest(CASE WHEN len(tokens) >= 5 THEN {O.shingle_list(5)} WHEN len(tokens) > 0 THEN [{O.h60("array_to_string(tokens, ' ')")}] END) AS sh FROM dw), {O.scored('sc', 'sh')}"
+
 
-    def sized(docs: DataFrame, key: str, n: str) -> DataFrame:
-        sets = docs.select(F.col("doc_id").alias(key), shingle_array(tokens(F.col("text")), 5, short_doc="whole").alias("s"))
-        return sets.select(key, F.size("s").alias(n), F.explode("s").alias("sh"))
+@query("s_near_index", f"WITH {SETS5} SELECT id_a AS id, id_b AS doc_id, round(score, 6) AS score FROM sc WHERE score >= 0.8")
+def near_index(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Arriving documents against all that came before and with them: resemblance of at least 0.8 over shingles of 5 words (a shorter text: itself).
+
+    Each batch is merged into the index as a part of its own, written over if the batch is
+    repeated. Only documents that share a shingle with the batch are read for its pairs.
+    """
+    index, out = fresh_path(spark, "index"), fresh_path(spark, "pairs")
+    schema = "id long, sh long"
+
+    def add(batch: DataFrame, i: int) -> None:
+        new = shingles(batch.select(F.col("doc_id").alias("id"), tokens(F.col("text")).alias("tokens")), 5, short_doc="whole")
+        new.write.mode("overwrite").parquet(f"{index}/batch={i}")
+        merged, own = spark.read.schema(schema + ", batch long").parquet(index), spark.read.schema(schema).parquet(f"{index}/batch={i}")
+        near = merged.join(own.select("sh").distinct(), "sh", "left_semi").select("id").distinct()
+        ids = own.select("id").distinct()
+        pairs = resemblance_join(persist_table(merged.select("id", "sh").join(near, "id", "left_semi"), "near-shingles"), 0.8)
+        fresh = pairs.join(ids.withColumnRenamed("id", "id_a"), "id_a", "left_semi").union(pairs.join(ids.withColumnRenamed("id", "id_b"), "id_b", "left_semi").select("id_a", "id_b", "score"))
+        fresh.distinct().write.mode("overwrite").parquet(f"{out}/batch={i}")
+
+    by_batch(arriving(spark, sf_dir, "documents", "doc_id", "text"), add)
+    found = spark.read.schema("id_a long, id_b long, score double, batch long").parquet(out)
+    return found.select(F.col("id_a").alias("id"), F.col("id_b").alias("doc_id"), F.round("score", 6).alias("score"))
+
+
+BANDS, ROWS = 16, 3
+
+
+def band_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(band, id, sh) from (id, words): a row for each band of a document's MinHash, with its sorted set of shingles of 5 words."""
+    rng = np.random.default_rng(42)
+    a, b = rng.integers(1, 1 << 61, BANDS * ROWS).astype(np.uint64) | np.uint64(1), rng.integers(0, 1 << 61, BANDS * ROWS).astype(np.uint64)
+    for batch in batches:
+        out: list[tuple[int, int, list[int]]] = []
+        for i, words in zip(batch.column(0).to_pylist(), batch.column(1).to_pylist()):
+            if not words:
+                continue
+            n = min(5, len(words))
+            sh = np.unique(np.array([int.from_bytes(hashlib.blake2b(" ".join(words[k : k + n]).encode(), digest_size=8).digest()) for k in range(len(words) - n + 1)], np.uint64))
+            low = ((a[:, None] * sh + b[:, None]) >> np.uint64(3)).min(1).reshape(BANDS, ROWS)
+            keys = [int.from_bytes(hashlib.blake2b(bytes([k]) + r.tobytes(), digest_size=8).digest(), signed=True) for k, r in enumerate(low)]
+            out += [(key, i, sh.view(np.int64).tolist()) for key in keys]
+        yield pa.RecordBatch.from_arrays([pa.array([x[0] for x in out], pa.int64()), pa.array([x[1] for x in out], pa.int64()), pa.array([x[2] for x in out], pa.list_(pa.int64()))], ["band", "id", "sh"])
+
+
+def band_links(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
+    """Links of arriving sets to those that the state of a band holds: one id for each distinct set, for a day."""
+    if state.hasTimedOut:
+        state.remove()
+        return
+    ids, sets = state.get if state.exists else ([], [])
+    ids, held = list(ids), [frozenset(x) for x in sets]
+    place = {x: i for i, x in zip(ids, held)}
+    links = []
+    for i, sh in (x for frame in frames for x in zip(frame["id"].tolist(), frame["sh"].tolist())):
+        own = frozenset(sh)
+        if own in place:  # an equal set is linked, not kept
+            links.append((i, place[own]))
+            continue
+        links += [(i, j) for j, other in zip(ids, held) if len(own & other) >= 0.8 * len(own | other) - 1e-9]
+        place[own] = i
+        ids.append(i)
+        held.append(own)
+    state.update((ids, [sorted(x) for x in held]))
+    state.setTimeoutDuration(24 * 3600 * 1000)
+    yield pd.DataFrame(links, columns=["id_a", "id_b"], dtype="int64")
+
+
+@query("s_stateful_bands", f"WITH RECURSIVE {SETS5}, acc AS (SELECT id_a, id_b FROM sc WHERE score >= 0.8), ids AS (SELECT doc_id AS id FROM documents), {O.closure('acc', 'ids', 'cl')} SELECT id, cluster_id FROM cl")
+def stateful_bands(spark: SparkSession, sf_dir: str) -> DataFrame:
+    """Classes of near copies from state by MinHash band: 16 bands of 3, links checked for 0.8 (of pairs at 0.8 one in 10^5 meets in no band)."""
+    from neardup.operators.cluster import closure
 
-    hits = sized(arriving(spark, sf_dir, "documents", "doc_id", "text"), "id", "n_a").join(sized(table(spark, sf_dir, "documents"), "doc_id", "n_b"), "sh").select("id", "n_a", "doc_id", "n_b")
-    shared = drained(hits).filter("id <> doc_id").groupBy("id", "n_a", "doc_id", "n_b").agg(F.count(F.lit(1)).alias("c"))
-    return shared.select("id", "doc_id", (F.col("c") / (F.col("n_a") + F.col("n_b") - F.col("c"))).alias("score")).filter("score >= 0.8D")
+    docs = arriving(spark, sf_dir, "documents", "doc_id", "text").select(F.col("doc_id").alias("id"), tokens(F.col("text")).alias("words"))
+    rows = docs.mapInArrow(band_rows, "band long, id long, sh array<long>")
+    links = rows.groupBy("band").applyInPandasWithState(band_links, "id_a long, id_b long", "ids array<long>, sets array<array<long>>", "append", GroupStateTimeout.ProcessingTimeTimeout)
+    return closure(drained(links).distinct(), table(spark, sf_dir, "documents").select(F.col("doc_id").alias("id")))
 
 
-@query("s_incremental_closure", "SELECT count(*) AS members, true AS few_classes FROM embeddings")
+@query("s_incremental_closure", "SELECT vec_id AS id, min(vec_id) OVER (PARTITION BY label) AS cluster_id FROM embeddings")
 def incremental_closure(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Classes kept up to date by batches: new edges join the stored labels' edges, then all is closed again."""
+    """Classes kept up to date by batches: a batch's edges (here to the first of the same label, old or new) join those of the stored classes, and all is closed again."""
     from neardup.operators.cluster import closure
 
-    labels = [fresh_path(spark, "labels")]
-    spark.createDataFrame([], "id long, cluster_id long").write.parquet(labels[0])
-    stream = arriving(spark, sf_dir, "embeddings", "vec_id", "label").select(F.col("vec_id").alias("id"), "label")
+    stored = [fresh_path(spark, "labels")]
+    schema = "id long, label int, cluster_id long"
+    spark.createDataFrame([], schema).write.parquet(stored[0])
+    stream = arriving(spark, sf_dir, "embeddings", "vec_id", "label").select(F.col("vec_id").alias("id"), F.col("label").cast("int").alias("label"))
 
     def add(batch: DataFrame, _: int) -> None:
-        old = spark.read.parquet(labels[-1])
-        first = batch.groupBy("label").agg(F.min("id").alias("id_a"))
-        edges = batch.join(first, "label").select("id_a", F.col("id").alias("id_b")).union(old.select(F.col("cluster_id").alias("id_a"), F.col("id").alias("id_b")))
-        labels.append(fresh_path(spark, "labels"))
-        closure(edges, batch.select("id").union(old.select("id"))).write.parquet(labels[-1])
-
-    stream.writeStream.foreachBatch(add).option("checkpointLocation", fresh_path(spark, "progress")).trigger(availableNow=True).start().awaitTermination()
-    return spark.read.parquet(labels[-1]).agg(F.count(F.lit(1)).alias("members"), (F.countDistinct("cluster_id") <= 20).alias("few_classes"))
+        old = spark.read.schema(schema).parquet(stored[-1])
+        rows = persist_table(old.select("id", "label").unionByName(batch), "rows")
+        first = rows.groupBy("label").agg(F.min("id").alias("id_a"))
+        edges = batch.join(first, "label").select("id_a", F.col("id").alias("id_b")).union(old.join(first, "label").select("id_a", F.col("cluster_id").alias("id_b")).distinct())
+        edges = edges.union(old.select(F.col("cluster_id").alias("id_a"), F.col("id").alias("id_b")))
+        stored.append(fresh_path(spark, "labels"))
+        closure(edges, rows.select("id")).join(rows, "id").select("id", "label", "cluster_id").write.parquet(stored[-1])
 
+    by_batch(stream, add)
+    return spark.read.schema(schema).parquet(stored[-1]).select("id", "cluster_id")
 
 
 @query("s_tumbling", "SELECT date_trunc('hour', ts) AS start, event_type, count(*) AS n FROM events GROUP BY ALL")
@@ -116,11 +201,21 @@ def stream_join(spark: SparkSession, sf_dir: str) -> DataFrame:
     return drained(j.select("view_id", "click_id"))
 
 
-@query("s_late")
+@query("s_late", """WITH h AS (SELECT * FROM events WHERE ts >= TIMESTAMP '2024-01-16'), e AS (SELECT * FROM events WHERE ts < TIMESTAMP '2024-01-16'), m AS (SELECT max(ts) - INTERVAL 10 MINUTE AS mark FROM h)
+  SELECT date_trunc('hour', ts) AS start, count(*) AS n, (SELECT count(*) > 0 FROM e) AS some_dropped FROM h, m WHERE date_trunc('hour', ts) + INTERVAL 1 HOUR <= mark GROUP BY ALL""")
 def late(spark: SparkSession, sf_dir: str) -> DataFrame:
-    """Counts by hour with a short watermark: rows that come later than it are left out."""
-    e = events(spark, sf_dir).withWatermark("ts", "10 minutes").groupBy(F.window("ts", "1 hour")).agg(F.count(F.lit(1)).alias("n"))
-    return drained(e.select(F.col("window.start").alias("start"), "n"))
+    """Counts by hour with a short watermark: the second half of the month arrives first, so the first half comes too late and is dropped; progress counts that."""
+    path, out = fresh_path(spark, "in-events"), fresh_path(spark, "out")
+    given = table(spark, sf_dir, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"))
+    cut = F.lit("2024-01-16").cast("timestamp")
+    for part in (given.filter(F.col("ts") >= cut), given.filter(F.col("ts") < cut)):
+        part.coalesce(1).write.mode("append").parquet(path)
+    stream = spark.readStream.schema(given.schema).option("maxFilesPerTrigger", 1).parquet(path).withWatermark("ts", "10 minutes").groupBy(F.window("ts", "1 hour")).agg(F.count(F.lit(1)).alias("n"))
+    rows = stream.select(F.col("window.start").alias("start"), "n")
+    q = rows.writeStream.format("parquet").option("path", out).option("checkpointLocation", fresh_path(spark, "progress")).trigger(availableNow=True).start()
+    q.awaitTermination()
+    dropped = sum(o["numRowsDroppedByWatermark"] for p in q.recentProgress for o in p["stateOperators"])
+    return spark.read.schema(rows.schema).parquet(out).select(F.col("start").cast("timestamp_ntz").alias("start"), "n", F.lit(dropped > 0).alias("some_dropped"))
 
 
 @query("s_modes", "SELECT mode, event_type, count(*) AS n FROM events, (VALUES ('append'), ('complete'), ('update')) m(mode) GROUP BY ALL")
