@@ -9,7 +9,9 @@ it is part of a path, address or mail, and what the neighbouring words are. No f
 format. The forest is trained from labelled findings (:mod:`secret_findings`): values of many
 formats with their verdict, set into contexts taken from a bounded sample of the documents
 (``sample`` of them, by a hash of the id, of at most SAMPLE_BYTES each), from a fixed seed. The
-dictionary is not sampled: all words of ASCII letters that several documents have.
+dictionary is not sampled: of all documents, the words of ASCII letters that several have, and one
+in RARE of them at least. So it has at most RARE words for each distinct word of a mean document,
+however many documents there are.
 
 A row for each candidate with its place in the whole text (code points from 0). Null and
 empty texts have none, nor has an empty table. Repeated rows and rows with the same id are
@@ -50,6 +52,8 @@ HARMLESS = re.compile(r"(?i)\b(?:commit|version|sha|md5|checksum|uuid|isbn|doi|e
 LAST_WORD = re.compile(r"([A-Za-z]*)[^A-Za-z]*$")
 KEY_BLOCK = re.compile(r"-----BEGIN (?:[A-Z0-9]+ ){0,3}PRIVATE KEY-----")
 LEAST = 12
+#: A dictionary word is in one of so many documents at least.
+RARE = 20_000
 #: Share of the entropy of random letters from which a string without a digit is a candidate.
 RANDOM = 0.85
 SAMPLE = 500
@@ -232,7 +236,7 @@ def evaluate(contexts: list[str], every: int = 3, words: Dictionary | None = Non
 
 
 def shared_words(docs: DataFrame, text: str = "text") -> DataFrame:
-    """(word) of at least two of all documents, as a written table."""
+    """(word) of at least two and one in RARE of all documents, as a written table."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -243,13 +247,14 @@ def shared_words(docs: DataFrame, text: str = "text") -> DataFrame:
                 yield pa.RecordBatch.from_arrays([pa.array([w.decode() for w in n], pa.string()), pa.array(list(n.values()), pa.int64())], ["word", "n"])
 
     counts = docs.select(text).mapInArrow(run, "word string, n long").groupBy("word").agg(F.sum("n").alias("n"))
-    return persist_table(counts.filter("n >= 2").select("word"), "dictionary")
+    least = F.broadcast(docs.agg((F.count(F.lit(1)) / RARE).alias("least")))  # one row
+    return persist_table(counts.crossJoin(least).filter((F.col("n") >= 2) & (F.col("n") >= F.col("least"))).select("word"), "dictionary")
 
 
 def train(docs: DataFrame, sample: int = SAMPLE, text: str = "text", key: str = "doc_id") -> dict:
     """The model; contexts come from about ``sample`` whole documents, chosen by a hash of the id, the dictionary from all.
 
-    The driver gets 8 bytes a word of the dictionary, and NEGATIVES words, chosen by a hash, for labelled rows.
+    The driver gets 8 bytes a word of the dictionary, which is bounded, and NEGATIVES words, chosen by a hash, for labelled rows.
     """
     known = docs.filter(F.octet_length(text) <= SAMPLE_BYTES)
     dice = F.pmod(F.xxhash64(F.col(key), F.lit("secrets")), F.lit(1 << 30)) / float(1 << 30)
