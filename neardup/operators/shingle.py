@@ -116,7 +116,8 @@ def freq_filter_grid(sh: DataFrame, percents: list[float], key: str = "param", m
     freqs = sh.groupBy(key, "sh").agg(F.count(F.lit(1)).alias("f"))
     levels = freqs.groupBy(key, "f").agg(F.count(F.lit(1)).alias("n"))  # a row for each frequency that occurs
     down = W.partitionBy(key).orderBy(F.col("f").desc()).rowsBetween(W.unboundedPreceding, 0)
-    spread = levels.select(key, "f", F.sum("n").over(down).alias("upto"), F.sum("n").over(W.partitionBy(key)).alias("total"), F.explode(F.array(*[F.lit(float(p)) for p in percents])).alias("percent"))
+    upto = levels.select(key, "f", F.sum("n").over(down).alias("upto"), F.sum("n").over(W.partitionBy(key)).alias("total"))
+    spread = upto.select("*", F.explode(F.array(*[F.lit(float(p)) for p in percents])).alias("percent"))
     cut = spread.groupBy(key, "percent").agg(F.min(F.when(F.col("upto") <= F.col("percent") / 100 * F.col("total"), F.greatest("f", F.lit(min_df)))).alias("level"))
     kept = sh.join(freqs, [key, "sh"]).join(F.broadcast(cut), key)  # one row for each setting
     return kept.filter(F.col("f") < F.coalesce("level", F.lit(1 << 62))).select(key, "percent", "id", "sh")

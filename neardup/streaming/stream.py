@@ -124,11 +124,11 @@ def band_links(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) ->
         state.remove()
         return
     ids, sets = state.get if state.exists else ([], [])
-    ids, held = list(ids), [frozenset(x) for x in sets]
+    ids, held = [int(i) for i in ids], [frozenset(map(int, x)) for x in sets]
     place = {x: i for i, x in zip(ids, held)}
     links = []
     for i, sh in (x for frame in frames for x in zip(frame["id"].tolist(), frame["sh"].tolist())):
-        own = frozenset(sh)
+        own = frozenset(map(int, sh))
         if own in place:  # an equal set is linked, not kept
             links.append((i, place[own]))
             continue
@@ -136,7 +136,7 @@ def band_links(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) ->
         place[own] = i
         ids.append(i)
         held.append(own)
-    state.update((ids, [sorted(x) for x in held]))
+    state.update(([int(i) for i in ids], [[int(x) for x in sorted(s)] for s in held]))  # no numpy numbers, which the state's encoder does not know
     state.setTimeoutDuration(24 * 3600 * 1000)
     yield pd.DataFrame(links, columns=["id_a", "id_b"], dtype="int64")
 
@@ -208,13 +208,14 @@ def late(spark: SparkSession, sf_dir: str) -> DataFrame:
     path, out = fresh_path(spark, "in-events"), fresh_path(spark, "out")
     given = table(spark, sf_dir, "events").select("event_id", F.col("ts").cast("timestamp").alias("ts"))
     cut = F.lit("2024-01-16").cast("timestamp")
-    for part in (given.filter(F.col("ts") >= cut), given.filter(F.col("ts") < cut)):
+    given.limit(0).write.parquet(path)
+    stream = spark.readStream.schema(given.schema).parquet(path).withWatermark("ts", "10 minutes").groupBy(F.window("ts", "1 hour")).agg(F.count(F.lit(1)).alias("n"))
+    rows, progress, dropped = stream.select(F.col("window.start").alias("start"), "n"), fresh_path(spark, "progress"), 0
+    for part in (given.filter(F.col("ts") >= cut), given.filter(F.col("ts") < cut)):  # each after the mark that the one before it set
         part.coalesce(1).write.mode("append").parquet(path)
-    stream = spark.readStream.schema(given.schema).option("maxFilesPerTrigger", 1).parquet(path).withWatermark("ts", "10 minutes").groupBy(F.window("ts", "1 hour")).agg(F.count(F.lit(1)).alias("n"))
-    rows = stream.select(F.col("window.start").alias("start"), "n")
-    q = rows.writeStream.format("parquet").option("path", out).option("checkpointLocation", fresh_path(spark, "progress")).trigger(availableNow=True).start()
-    q.awaitTermination()
-    dropped = sum(o["numRowsDroppedByWatermark"] for p in q.recentProgress for o in p["stateOperators"])
+        q = rows.writeStream.format("parquet").option("path", out).option("checkpointLocation", progress).trigger(availableNow=True).start()
+        q.awaitTermination()
+        dropped += sum(o["numRowsDroppedByWatermark"] for p in q.recentProgress for o in p["stateOperators"])
     return spark.read.schema(rows.schema).parquet(out).select(F.col("start").cast("timestamp_ntz").alias("start"), "n", F.lit(dropped > 0).alias("some_dropped"))
 
 
