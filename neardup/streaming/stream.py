@@ -119,28 +119,31 @@ def band_rows(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
 
 
 def band_links(key: tuple, frames: Iterator[pd.DataFrame], state: GroupState) -> Iterator[pd.DataFrame]:
-    """Links of arriving sets to those that the state of a band holds: one id for each distinct set, for a day."""
+    """Links of arriving sets to those that the state of a bucket of bands holds: one id for each distinct set of a band, for a day."""
     if state.hasTimedOut:
         state.remove()
         return
-    ids, sets = state.get if state.exists else ([], [])
-    ids, held = [int(i) for i in ids], [frozenset(map(int, x)) for x in sets]
-    place = {x: i for i, x in zip(ids, held)}
+    held: dict[int, dict[frozenset, int]] = {}
+    for band, i, sh in zip(*(state.get if state.exists else ([], [], []))):
+        held.setdefault(int(band), {})[frozenset(map(int, sh))] = int(i)
     links = []
-    for i, sh in (x for frame in frames for x in zip(frame["id"].tolist(), frame["sh"].tolist())):
-        own = frozenset(map(int, sh))
-        if own in place:  # an equal set is linked, not kept
-            links.append((i, place[own]))
+    for band, i, sh in (x for frame in frames for x in zip(frame["band"].tolist(), frame["id"].tolist(), frame["sh"])):
+        own, near = frozenset(map(int, sh)), held.setdefault(band, {})
+        if own in near:  # an equal set is linked, not kept
+            links.append((i, near[own]))
             continue
-        links += [(i, j) for j, other in zip(ids, held) if len(own & other) >= 0.8 * len(own | other) - 1e-9]
-        place[own] = i
-        ids.append(i)
-        held.append(own)
-    state.update(([int(i) for i in ids], [[int(x) for x in sorted(s)] for s in held]))  # no numpy numbers, which the state's encoder does not know
+        links += [(i, j) for other, j in near.items() if len(own & other) >= 0.8 * len(own | other) - 1e-9]
+        near[own] = i
+    rows = [(band, i, sorted(sh)) for band, near in held.items() for sh, i in near.items()]
+    state.update(tuple(map(list, zip(*rows))) if rows else ([], [], []))
     state.setTimeoutDuration(24 * 3600 * 1000)
     yield pd.DataFrame(links, columns=["id_a", "id_b"], dtype="int64")
 
 
+#: Bands are kept together in so many states; more of them for more data.
+BUCKETS = 64
+
+
 @query("s_stateful_bands", f"WITH RECURSIVE {SETS5}, acc AS (SELECT id_a, id_b FROM sc WHERE score >= 0.8), ids AS (SELECT doc_id AS id FROM documents), {O.closure('acc', 'ids', 'cl')} SELECT id, cluster_id FROM cl")
 def stateful_bands(spark: SparkSession, sf_dir: str) -> DataFrame:
     """Classes of near copies from state by MinHash band: 16 bands of 3, links checked for 0.8 (of pairs at 0.8 one in 10^5 meets in no band)."""
@@ -148,7 +151,8 @@ def stateful_bands(spark: SparkSession, sf_dir: str) -> DataFrame:
 
     docs = arriving(spark, sf_dir, "documents", "doc_id", "text").select(F.col("doc_id").alias("id"), tokens(F.col("text")).alias("words"))
     rows = docs.mapInArrow(band_rows, "band long, id long, sh array<long>")
-    links = rows.groupBy("band").applyInPandasWithState(band_links, "id_a long, id_b long", "ids array<long>, sets array<array<long>>", "append", GroupStateTimeout.ProcessingTimeTimeout)
+    dealt = rows.withColumn("bucket", F.pmod("band", F.lit(BUCKETS))).groupBy("bucket")
+    links = dealt.applyInPandasWithState(band_links, "id_a long, id_b long", "bands array<long>, ids array<long>, sets array<array<long>>", "append", GroupStateTimeout.ProcessingTimeTimeout)
     return closure(drained(links).distinct(), table(spark, sf_dir, "documents").select(F.col("doc_id").alias("id")))
 
 
