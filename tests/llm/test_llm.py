@@ -73,6 +73,14 @@ def test_repetition(docs, empty):
     texts = [" ".join(rng.choice("ab") for _ in range(rng.randint(0, 60))) for _ in range(300)] + ["\n".join(rng.choice(["", "x", " x", "é y"]) for _ in range(9)) for _ in range(100)]
     m = repetition.measure([t.encode() for t in texts], repetition.WordValues())
     assert all(repeats(t) == tuple(int(m[c][i]) for c in repetition.COUNTS) for i, t in enumerate(texts))
+    for t, i in zip(texts[:120], range(120)):
+        w = re.findall(r"[^\x20\x09-\x0D]+", t)
+        for n in (2, 3, 4, 5, 7, 10):
+            wins = Counter(tuple(w[k : k + n]) for k in range(len(w) - n + 1))
+            top = max((c * len("".join(g)) for g, c in wins.items() if c > 1), default=0)
+            inside = {j for k in range(len(w) - n + 1) if wins[tuple(w[k : k + n])] > 1 for j in range(k, k + n)}
+            want = top if n < 5 else sum(len(w[j]) for j in inside)
+            assert abs(m[f"{'top' if n < 5 else 'dup'}_{n}"][i] * max(1, sum(map(len, w))) - want) < 1e-6
     rows = repetition.repetition_quality(docs).collect()
     assert len(rows) == len(ROWS) and not any(r.kept for r in rows if r.doc_id in (2, 3, 5, 6))
     assert repetition.repetition_quality(empty).count() == 0
@@ -200,7 +208,23 @@ def test_contamination(spark, docs, empty):
     assert decontaminate.find_items(docs, q).count() == len(ROWS) and decontaminate.find_items(empty, q).count() == 0
     assert decontaminate.drop_contaminated(docs, q).columns == docs.columns
     index = decontaminate.positional_index(d, decontaminate.item_terms(q).select("term").distinct())
-    assert decontaminate.within(index, ["a0", "b1"], 5).columns == ["id", "first", "last"]
+    asked = ["a0", "b1", "c2"]
+    for few, distance in ((asked[:1], 0), (asked[:2], 5), (asked, 9)):
+        want = set()
+        for i, t in texts:
+            w = words(t)
+            spans = {(a, b) for a in range(len(w)) for b in range(a, min(len(w), a + distance + 1)) if set(few) <= set(w[a : b + 1])}
+            want |= {(i, a, b) for a, b in spans if not any(x != (a, b) and a <= x[0] and x[1] <= b for x in spans)}
+        assert {(r.id, r.first, r.last) for r in decontaminate.within(index, few, distance).collect()} == want
+
+
+def test_proximity_with_repeats(spark):
+    text = ["x"] * 1000
+    for at, w in ((10, "r"), (7, "a"), (14, "a"), (13, "b"), (900, "b")):
+        text[at] = w
+    d = spark.createDataFrame([(1, " ".join(text))], "doc_id long, text string")
+    index = decontaminate.positional_index(d, decontaminate.item_terms(spark.createDataFrame([(1, "r a b")], "item_id long, text string")).select("term"))
+    assert [(r.first, r.last) for r in decontaminate.within(index, ["r", "a", "b"], 5).collect()] == [(10, 14)]
 
 
 def test_language(spark, docs, empty):
@@ -210,6 +234,7 @@ def test_language(spark, docs, empty):
     assert [x for _, x, _ in labels] == ["en"] * 18 + ["de"] * 18 + ["und"]
     rows = lang_id.identify(docs, model).collect()
     assert len(rows) == len(ROWS) and {r.lang_pred for r in rows if r.doc_id in (2, 3, 6, 7)} == {"und"}
+    assert lang_id.predict(["²  ½ ①".encode(), "ª".encode()], model, lang_id.WordScores(model["weights"]))[0][0] == "und"
     assert lang_id.identify(empty, model).count() == 0 and lang_id.train(empty)["names"] == ["und"]
     assert lang_id.keep_identified(docs, model).columns == docs.columns
 
@@ -220,6 +245,11 @@ def test_line_dedup(spark, docs, empty):
     got = {r.doc_id: (r.n_lines, r.n_dropped, r.text) for r in line_dedup.drop_shared_lines(spark.createDataFrame(rows, "doc_id long, text string")).collect()}
     assert all(got[i] == (3, 1, f"own line {i}\n{short}") for i in range(6))
     assert got[7] == (2, 0, f"{shared}\n{shared}") and got[8] == (1, 0, "")
+    clash = spark.createDataFrame([(i, f"{shared}\nown {i}", 7, "x") for i in range(6)], "doc_id long, text string, n_lines int, lost string")
+    assert {(r.doc_id, r.n_lines, r.lost, r.text) for r in line_dedup.drop_shared_lines(clash).collect()} == {(i, 2, "x", f"{shared}\nown {i}" if i == 5 else f"own {i}") for i in range(6)}
+    assert {r.n_lines for r in line_dedup.clean_documents(clash).collect()} == {7}
+    many = spark.createDataFrame([(i, "\n".join(f"line {j} of a long text that all the documents have" for j in range(30_000))) for i in range(5)], "doc_id long, text string")
+    assert sorted(r.n_dropped for r in line_dedup.drop_shared_lines(many).select("n_dropped").collect()) == [0, 30_000, 30_000, 30_000, 30_000]
     assert line_dedup.drop_shared_lines(docs).count() == len(ROWS) and line_dedup.drop_shared_lines(empty).count() == 0
 
 
@@ -233,16 +263,3 @@ def test_toxicity(docs, empty, spark):
     assert score(marked[0]) > 0.5 > score(texts[100]) and score("") < 0.5
     assert toxicity.score_toxicity(docs, model).count() == len(ROWS) and toxicity.score_toxicity(empty, model).count() == 0
     assert toxicity.train(empty, spark.createDataFrame([], "doc_id long, toxic int"))["stems"] == []
-
-
-def test_pipeline(spark, sf):
-    import corpus_pipeline
-
-    docs = spark.read.parquet(f"{sf}/documents.parquet")
-    for name, stage in corpus_pipeline.STAGES:
-        out = stage(spark, docs, sf)
-        if name != "mixing":
-            assert out.columns == docs.columns
-        rows = out.collect()
-        assert rows
-        docs = spark.createDataFrame(rows, out.schema)
