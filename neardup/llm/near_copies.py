@@ -36,8 +36,7 @@ from pyspark.sql import Column, DataFrame, functions as F
 
 from neardup.llm.common import run_starts, text_slices
 from neardup.llm.simhash import TO_LOWER, bit_sliced_hits, components, keep_first, majority, whole_keys
-from neardup.operators.similarity import jaccard
-from neardup.session import persist_table
+from neardup.session import checked_broadcast, persist_table
 
 WORDS = 5
 LEAST = 0.8
@@ -100,14 +99,14 @@ def frequent_heads(sets: DataFrame, least: float) -> list[int]:
 
 
 def heads(sets: DataFrame, least: float, late: dict[int, int]) -> DataFrame:
-    """(sh, cls, fp, n, pos): the first n - ceil(least n) + 1 of each set of n; ``late`` shingles come last, by their number."""
+    """(sh, pos, cls): the first n - ceil(least n) + 1 of each set of n; ``late`` shingles come last, by their number."""
     keys = np.array(sorted(late), np.int64)
     held = sets.sparkSession.sparkContext.broadcast((keys, np.array([late[k] for k in keys.tolist()], np.int64)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, numbers = held.value
         for batch in batches:
-            shs, at = batch.column(2).flatten().to_numpy(), np.r_[0, np.cumsum(batch.column(2).value_lengths().to_numpy())]
+            shs, at = batch.column(1).flatten().to_numpy(), np.r_[0, np.cumsum(batch.column(1).value_lengths().to_numpy())]
             late = np.zeros(len(shs), np.int64)
             if len(keys):
                 spot = np.minimum(np.searchsorted(keys, shs), len(keys) - 1)
@@ -117,23 +116,40 @@ def heads(sets: DataFrame, least: float, late: dict[int, int]) -> DataFrame:
                 if a == b:
                     continue
                 order = np.lexsort((shs[a:b], late[a:b]))[: head_size(b - a, least)]
-                out.append((shs[a:b][order], np.full(len(order), i), np.full(len(order), b - a), np.arange(len(order))))
+                out.append((shs[a:b][order], np.arange(len(order), dtype=np.int32), np.full(len(order), i)))
             if out:
-                sh, i, n, pos = map(np.concatenate, zip(*out))
-                own = pa.array(i)
-                yield pa.RecordBatch.from_arrays([pa.array(sh), batch.column(0).take(own), batch.column(1).take(own), pa.array(n), pa.array(pos)], ["sh", "cls", "fp", "n", "pos"])
+                sh, pos, i = map(np.concatenate, zip(*out))
+                yield pa.RecordBatch.from_arrays([pa.array(sh), pa.array(pos), batch.column(0).take(pa.array(i))], ["sh", "pos", "cls"])
 
-    return sets.select("cls", "fp", "sh").mapInArrow(run, "sh long, cls long, fp long, n long, pos long")
+    return sets.select("cls", "sh").mapInArrow(run, "sh long, pos int, cls long")
+
+
+def under_hubs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    """(hub, cls) from (sh, cls) sorted by shingle and place: the first class of a shingle is the hub of its others. Nothing is kept of a shingle but its hub."""
+    last, hub = None, 0
+    for batch in batches:
+        sh, cls = batch.column(0).to_numpy(), batch.column(1).to_numpy()
+        if not len(sh):
+            continue
+        first = np.r_[last is None or sh[0] != last, sh[1:] != sh[:-1]]
+        own = np.maximum.accumulate(np.where(first, np.arange(len(sh)), -1))
+        hubs = np.where(own < 0, hub, cls[own])
+        last, hub = sh[-1], hubs[-1]
+        pairs = np.unique(np.stack([hubs, cls], 1)[hubs != cls], axis=0)
+        yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(pairs[:, 0])), pa.array(np.ascontiguousarray(pairs[:, 1]))], ["hub", "cls"])
 
 
 def members(sets: DataFrame, least: float) -> DataFrame:
     """(hub, hub_n, hub_fp, cls, n, fp): the classes that meet under each hub, the hub not among them."""
     late = frequent_heads(sets, least)
-    own = persist_table(heads(sets, least, {sh: len(late) - i for i, sh in enumerate(late)}).distinct(), "heads")
+    own = heads(sets, least, {sh: len(late) - i for i, sh in enumerate(late)})
     # The class that has a shingle first has the fewest rarer ones, so it is what the others are copies of, if any is.
-    hubs = own.groupBy("sh").agg(F.count(F.lit(1)).alias("df"), F.min(F.struct("pos", "n", "cls", "fp")).alias("h")).filter("df > 1")
-    met = own.join(persist_table(hubs.select("sh", F.col("h.cls").alias("hub"), F.col("h.n").alias("hub_n"), F.col("h.fp").alias("hub_fp")), "hubs"), "sh").filter("cls <> hub")
-    return persist_table(met.groupBy("hub", "cls").agg(*[F.first(c).alias(c) for c in ("hub_n", "hub_fp", "n", "fp")]), "members")
+    # The heads are dealt out once; only what meets under a hub is written.
+    n = int(sets.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    met = own.repartition(n, "sh").sortWithinPartitions("sh", "pos", "cls").select("sh", "cls").mapInArrow(under_hubs, "hub long, cls long").distinct()
+    met = persist_table(met, "met")
+    kinds = persist_table(sets.groupBy("cls").agg(F.first("fp").alias("fp"), F.first(F.size("sh")).alias("n")), "class-prints")
+    return persist_table(met.join(kinds, "cls").join(kinds.toDF("hub", "hub_fp", "hub_n"), "hub"), "members")
 
 
 def reachable(n: Column, m: Column, least: float) -> Column:
@@ -141,17 +157,46 @@ def reachable(n: Column, m: Column, least: float) -> Column:
     return F.least(n, m) >= least * F.greatest(n, m) - 1e-9
 
 
-def verified(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
-    """The pairs (a, b) whose whole sets reach ``least``."""
-    asked = pairs.select(F.col("a").alias("cls")).union(pairs.select("b")).distinct()
+def class_sets(sets: DataFrame, asked: DataFrame) -> DataFrame:
+    """(cls, sh) of the classes ``asked`` (a written table), one row each, as a written table."""
+    return persist_table(sets.select("cls", "sh").join(checked_broadcast(asked), "cls", "left_semi").dropDuplicates(["cls"]), "asked-sets")
+
+
+#: Parts into which the members of a large hub are dealt, by their number.
+STAR = 4096
+
+
+def star_links(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
+    """(a, b): the pairs (hub, cls) whose whole sets reach ``least``, as a written table.
+
+    Members travel with their sets to their hub's; a large hub's members are in several parts, each with the hub's set.
+    """
+    asked = persist_table(pairs.select("cls").union(pairs.select("hub")).distinct(), "asked")
     own = class_sets(sets, asked)
-    both = pairs.join(own.toDF("a", "s"), "a").join(own.toDF("b", "t"), "b")
-    return both.filter(jaccard(F.col("s"), F.col("t")) >= least).select("a", "b")
+    parts = persist_table(pairs.groupBy("hub").agg(F.ceil(F.count(F.lit(1)) / STAR).alias("parts")), "star-parts")
+    spokes = pairs.join(parts, "hub").select("hub", F.pmod(F.xxhash64("cls"), F.col("parts")).alias("part"), "cls")
+    centres = parts.select("hub", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"), F.col("hub").alias("cls"))
+    rows = centres.unionByName(spokes).join(own, "cls").withColumn("spoke", F.col("hub") != F.col("cls"))
+    n = int(sets.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        centre = np.empty(0, np.int64)
+        for batch in batches:
+            values, sizes = batch.column(4).flatten().to_numpy(), batch.column(4).value_lengths().to_numpy().astype(np.int64)
+            hub, cls, spoke = batch.column(0).to_numpy(), batch.column(3).to_numpy(), batch.column(2).to_numpy(zero_copy_only=False)
+            end, good = np.cumsum(sizes), np.zeros(len(sizes), bool)
+            for i in range(len(sizes)):
+                mine = values[end[i] - sizes[i] : end[i]]
+                if not spoke[i]:
+                    centre = mine.copy()  # sorted, before its members
+                    continue
+                at = np.minimum(np.searchsorted(centre, mine), len(centre) - 1)
+                shared = int((centre[at] == mine).sum())
+                good[i] = shared / (len(centre) + len(mine) - shared) >= least
+            yield pa.RecordBatch.from_arrays([pa.array(hub[good]), pa.array(cls[good])], ["a", "b"])
 
-def class_sets(sets: DataFrame, asked: DataFrame) -> DataFrame:
-    """(cls, sh) of the classes ``asked``, one row each, as a written table."""
-    return persist_table(sets.select("cls", "sh").join(asked, "cls", "left_semi").dropDuplicates(["cls"]), "asked-sets")
+    dealt_out = rows.select("hub", "part", "spoke", "cls", "sh").repartition(n, "hub", "part").sortWithinPartitions("hub", "part", "spoke")
+    return persist_table(dealt_out.mapInArrow(run, "a long, b long"), "links")
 
 
 def block_parts(rows: DataFrame) -> DataFrame:
@@ -240,8 +285,8 @@ def linked_groups(sets: DataFrame, nodes: DataFrame, least: float = LEAST, radiu
     """(node, component) of the classes ``nodes`` under all links of at least ``least``."""
     met = members(sets, least)
     near = (F.bit_count(F.col("fp").bitwiseXOR(F.col("hub_fp"))) <= radius) | (F.least("n", "hub_n") < SMALL)
-    stars = persist_table(met.filter(near & reachable(F.col("n"), F.col("hub_n"), least)).select(F.col("hub").alias("a"), F.col("cls").alias("b")), "stars")
-    edges = persist_table(verified(stars, sets, least), "links")
+    stars = persist_table(met.filter(near & reachable(F.col("n"), F.col("hub_n"), least)).select("hub", "cls"), "stars")
+    edges = star_links(stars, sets, least)
     groups = persist_table(components(nodes, edges), "groups")
     # A block of a hub and one class has been decided.
     several = met.groupBy("hub").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("hub")
@@ -250,7 +295,7 @@ def linked_groups(sets: DataFrame, nodes: DataFrame, least: float = LEAST, radiu
     left = persist_table(with_partners(block_parts(rows), radius), "near-rows")
     if left.isEmpty():
         return groups
-    asked = class_sets(sets, left.select("cls").distinct())
+    asked = class_sets(sets, persist_table(left.select("cls").distinct(), "asked"))
     blocks = block_parts(rows.drop("fp").join(left, ["hub", "cls"])).join(asked, "cls")
     return components(nodes, edges.union(persist_table(exact_links(blocks, least), "links")))
 
