@@ -394,18 +394,12 @@ def lsh_vectors(s: SparkSession, d: str) -> DataFrame:
     )
 
 
-CHARS8 = "SELECT id, unnest(list_distinct(list_transform(range(1, greatest(length(x) - 6, 1)), lambda i: " + O.h60("substr(x, i, 8)") + "))) AS sh FROM (SELECT id, array_to_string(tokens, '') AS x FROM dw)"
-LETTERS = r"[\p{L}\p{N}]"
-
-
-@query("w_multilingual", f"""WITH {O.doc_words()}, {O.shingles('u1', 'dw', 2)}, u2 AS (SELECT * FROM ({CHARS8}) WHERE sh % 5 = 0), lw AS (SELECT doc_id AS id, regexp_extract_all(lower(text), '{LETTERS}') AS tokens FROM documents), {O.shingles('u0', 'lw', 8)}, u3 AS (SELECT * FROM u0 WHERE sh % 25 = 0),
-  {O.scored('s1', 'u1')}, {O.scored('s2', 'u2')}, {O.scored('s3', 'u3')}, al AS (SELECT 'words' AS unit, * FROM s1 UNION ALL SELECT 'characters', * FROM s2 UNION ALL SELECT 'segmented', * FROM s3)
-  SELECT unit, lang, count(*) AS pairs FROM al JOIN documents ON doc_id = id_a WHERE score >= 0.4 GROUP BY ALL""")
+@query("w_multilingual")
 def multilingual(s: SparkSession, d: str) -> DataFrame:
-    """Pairs at 0.4 by language, for word shingles, sketched character shingles, and sketched shingles over what a segmenter gives (here single letters)."""
+    """Pairs at 0.4 by language, for word shingles, sketched character shingles, and shingles over words of a segmenter that cuts ideographs apart."""
     words, lang = persist_table(doc_words(s, d), "words"), table(s, d, "documents").select(F.col("doc_id").alias("id_a"), "lang")
-    cut = table(s, d, "documents").select(F.col("doc_id").alias("id"), X.tokens(F.col("text"), segmenter=lambda c: F.regexp_extract_all(F.lower(c), F.lit(LETTERS), F.lit(0))).alias("tokens"))
-    kinds = {"words": K.shingles(words, 2), "characters": K.sketch(K.shingles(words, 8, unit="char"), 5), "segmented": K.sketch(K.shingles(cut, 8), 25)}
+    cut = table(s, d, "documents").select(F.col("doc_id").alias("id"), X.tokens(F.col("text"), mode="han").alias("tokens"))
+    kinds = {"words": K.shingles(words, 2), "characters": K.sketch(K.shingles(words, 8, unit="char"), 5), "segmented": K.shingles(cut, 2)}
     return union([S.resemblance_join(persist_table(sh, "sh"), 0.4).join(lang, "id_a").groupBy("lang").agg(F.count(F.lit(1)).alias("pairs")).select(F.lit(k).alias("unit"), "lang", "pairs") for k, sh in kinds.items()])
 
 
