@@ -11,4 +11,4 @@ def test_every_probe(spark):
 
 
 def test_long_texts_too(spark, sf):
-    assert QUERIES["m_shingles_whole_all"](spark, sf).filter("n > 100").count() > 0
+    assert QUERIES["m_shingles_whole"](spark, sf).filter("n > 100").count() > 0
