@@ -36,7 +36,7 @@ from pyspark.sql import Column, DataFrame, functions as F
 
 from neardup.llm.common import run_starts, text_slices
 from neardup.llm.simhash import TO_LOWER, bit_sliced_hits, components, keep_first, majority, whole_keys
-from neardup.session import checked_broadcast, persist_table
+from neardup.session import checked_broadcast, persist_table, release
 
 WORDS = 5
 LEAST = 0.8
@@ -283,10 +283,13 @@ def exact_links(blocks: DataFrame, least: float) -> DataFrame:
 
 def linked_groups(sets: DataFrame, nodes: DataFrame, least: float = LEAST, radius: int = RADIUS) -> DataFrame:
     """(node, component) of the classes ``nodes`` under all links of at least ``least``."""
+    spark = sets.sparkSession
     met = members(sets, least)
+    release(spark)  # what the written tables were made from
     near = (F.bit_count(F.col("fp").bitwiseXOR(F.col("hub_fp"))) <= radius) | (F.least("n", "hub_n") < SMALL)
     stars = persist_table(met.filter(near & reachable(F.col("n"), F.col("hub_n"), least)).select("hub", "cls"), "stars")
     edges = star_links(stars, sets, least)
+    release(spark)
     groups = persist_table(components(nodes, edges), "groups")
     # A block of a hub and one class has been decided.
     several = met.groupBy("hub").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("hub")
@@ -295,9 +298,12 @@ def linked_groups(sets: DataFrame, nodes: DataFrame, least: float = LEAST, radiu
     left = persist_table(with_partners(block_parts(rows), radius), "near-rows")
     if left.isEmpty():
         return groups
+    release(spark)
     asked = class_sets(sets, persist_table(left.select("cls").distinct(), "asked"))
     blocks = block_parts(rows.drop("fp").join(left, ["hub", "cls"])).join(asked, "cls")
-    return components(nodes, edges.union(persist_table(exact_links(blocks, least), "links")))
+    links = persist_table(exact_links(blocks, least), "links")
+    release(spark)
+    return components(nodes, edges.union(links))
 
 
 def near_copies(rows: DataFrame, least: float = LEAST, words: int = WORDS) -> DataFrame:
