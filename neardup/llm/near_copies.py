@@ -16,6 +16,9 @@ one fingerprint. Classes are linked from a resemblance of ``least`` on:
   the block counts what two sets share. Large blocks are cut, and pairs of parts compared; two
   parts of one group never are.
 
+Sets are about twice as large as the texts they come from and do not compress, so they are never
+written for all rows: only the heads are, and the sets of what goes on are made again from the texts.
+
 Every link is exact. The fingerprints' radius is wide: at resemblance 0.8 two fingerprints differ
 in 9.7 bits on average with a deviation of 2.9, so that about one in 10^5 such pairs is beyond it.
 Sets of fewer than ``SMALL`` shingles are never judged by their fingerprints.
@@ -44,6 +47,8 @@ LEAST = 0.8
 RADIUS, SMALL = 22, 40
 #: Shingles in more heads than this come late in the order, the most frequent last; at most LATE of them.
 OFTEN, LATE = 32, 100_000
+#: Bytes of text whose sets are made at once.
+SLICE = 2 << 20
 #: Classes and shingles that a part of a block should have at most.
 PART, PART_SHINGLES = 2048, 1 << 20
 
@@ -62,66 +67,76 @@ def shingle_set(text: bytes, words: int = WORDS, seed: int = 42) -> np.ndarray:
     return np.unique(np.fromiter(hashes, np.uint64, len(starts)).view(np.int64))
 
 
-def set_table(rows: DataFrame, words: int = WORDS) -> DataFrame:
-    """(row, cls, fp, sh) from (row, text): the shingle set, its fingerprint and a hash of it, for every row."""
-    kind = rows.schema["row"].dataType.simpleString()
+def class_of(shingles: np.ndarray) -> int:
+    return xxhash.xxh64_intdigest(shingles.tobytes())
 
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            for first, texts in text_slices(batch.column(1), 2 << 20):
-                sets = [shingle_set(t, words) for t in texts]
-                cls = np.fromiter((xxhash.xxh64_intdigest(s.tobytes()) for s in sets), np.uint64, len(sets)).view(np.int64)
-                fps = np.array([majority(s.view(np.uint64)) for s in sets], np.uint64).view(np.int64)
-                offsets = np.r_[0, np.cumsum([len(s) for s in sets])].astype(np.int32)
-                sh = pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(sets)))
-                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, len(texts)), pa.array(cls), pa.array(fps), sh], ["row", "cls", "fp", "sh"])
 
-    return rows.select("row", "text").mapInArrow(run, f"row {kind}, cls long, fp long, sh array<long>")
+def longs(values: list[int]) -> pa.Array:
+    """Unsigned hashes as signed longs."""
+    return pa.array(np.array(values, np.uint64).view(np.int64))
+
+
+def lists(arrays: list[np.ndarray]) -> pa.Array:
+    offsets = np.r_[0, np.cumsum([len(x) for x in arrays])].astype(np.int32)
+    return pa.ListArray.from_arrays(pa.array(offsets), pa.array(np.concatenate(arrays)))
 
 
 def head_size(n: int, least: float) -> int:
     return n - ceil(least * n - 1e-9) + 1
 
 
-def frequent_heads(sets: DataFrame, least: float) -> list[int]:
+def print_table(rows: DataFrame, words: int, least: float) -> DataFrame:
+    """(row, cls, fp, n, head) from (row, text): a hash of the shingle set, its fingerprint, its size and its head by hash alone, for every row."""
+    kind = rows.schema["row"].dataType.simpleString()
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for first, texts in text_slices(batch.column(1), SLICE):
+                sets = [shingle_set(t, words) for t in texts]
+                fps = longs([majority(s.view(np.uint64)) for s in sets])
+                head = lists([s[: head_size(len(s), least)] if len(s) else s for s in sets])
+                sizes = pa.array([len(s) for s in sets], pa.int32())
+                yield pa.RecordBatch.from_arrays([batch.column(0).slice(first, len(texts)), longs([class_of(s) for s in sets]), fps, sizes, head], ["row", "cls", "fp", "n", "head"])
+
+    return rows.select("row", "text").mapInArrow(run, f"row {kind}, cls long, fp long, n int, head array<long>")
+
+
+def frequent_heads(prints: DataFrame) -> list[int]:
     """Shingles in more than OFTEN heads, the most frequent first; heads by hash alone. Counts are added up inside a batch first."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            shs, n = batch.column(0).flatten().to_numpy(), batch.column(0).value_lengths().to_numpy()
-            own = np.repeat(np.array([head_size(int(x), least) if x else 0 for x in n], np.int64), n)
-            place = np.arange(len(shs)) - np.repeat(np.cumsum(n) - n, n)
-            values, counts = np.unique(shs[place < own], return_counts=True)
+            values, counts = np.unique(batch.column(0).flatten().to_numpy(), return_counts=True)
             yield pa.RecordBatch.from_arrays([pa.array(values, pa.int64()), pa.array(counts, pa.int64())], ["sh", "n"])
 
-    often = sets.select("sh").mapInArrow(run, "sh long, n long").groupBy("sh").agg(F.sum("n").alias("df")).filter(F.col("df") > OFTEN)
+    often = prints.select("head").mapInArrow(run, "sh long, n long").groupBy("sh").agg(F.sum("n").alias("df")).filter(F.col("df") > OFTEN)
     return [r.sh for r in often.orderBy(F.desc("df"), "sh").limit(LATE).collect()]
 
 
-def heads(sets: DataFrame, least: float, late: dict[int, int]) -> DataFrame:
-    """(sh, pos, cls): the first n - ceil(least n) + 1 of each set of n; ``late`` shingles come last, by their number."""
+def heads(rows: DataFrame, words: int, least: float, late: dict[int, int]) -> DataFrame:
+    """(sh, pos, cls): the first n - ceil(least n) + 1 of each set of n; ``late`` shingles come last, by their number.
+
+    The sets are made from the texts again. Equal texts of a slice count once.
+    """
     keys = np.array(sorted(late), np.int64)
-    held = sets.sparkSession.sparkContext.broadcast((keys, np.array([late[k] for k in keys.tolist()], np.int64)))
+    held = rows.sparkSession.sparkContext.broadcast((keys, np.array([late[k] for k in keys.tolist()], np.int64)))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         keys, numbers = held.value
         for batch in batches:
-            shs, at = batch.column(1).flatten().to_numpy(), np.r_[0, np.cumsum(batch.column(1).value_lengths().to_numpy())]
-            late = np.zeros(len(shs), np.int64)
-            if len(keys):
-                spot = np.minimum(np.searchsorted(keys, shs), len(keys) - 1)
-                late = np.where(keys[spot] == shs, numbers[spot], 0)
-            out = []
-            for i, (a, b) in enumerate(zip(at[:-1].tolist(), at[1:].tolist())):
-                if a == b:
-                    continue
-                order = np.lexsort((shs[a:b], late[a:b]))[: head_size(b - a, least)]
-                out.append((shs[a:b][order], np.arange(len(order), dtype=np.int32), np.full(len(order), i)))
-            if out:
-                sh, pos, i = map(np.concatenate, zip(*out))
-                yield pa.RecordBatch.from_arrays([pa.array(sh), pa.array(pos), batch.column(0).take(pa.array(i))], ["sh", "pos", "cls"])
+            for _, texts in text_slices(batch.column(0), SLICE):
+                out = []
+                for cls, shs in {class_of(s): s for s in (shingle_set(t, words) for t in set(texts)) if len(s)}.items():
+                    late = np.zeros(len(shs), np.int64)
+                    if len(keys):
+                        spot = np.minimum(np.searchsorted(keys, shs), len(keys) - 1)
+                        late = np.where(keys[spot] == shs, numbers[spot], 0)
+                    order = np.argsort(late, kind="stable")[: head_size(len(shs), least)]  # the set is sorted
+                    out.append((shs[order], np.arange(len(order), dtype=np.int32), np.full(len(order), cls, np.uint64).view(np.int64)))
+                if out:
+                    yield pa.RecordBatch.from_arrays([pa.array(np.concatenate(x)) for x in zip(*out)], ["sh", "pos", "cls"])
 
-    return sets.select("cls", "sh").mapInArrow(run, "sh long, pos int, cls long")
+    return rows.select("text").mapInArrow(run, "sh long, pos int, cls long")
 
 
 def under_hubs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
@@ -139,16 +154,16 @@ def under_hubs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         yield pa.RecordBatch.from_arrays([pa.array(np.ascontiguousarray(pairs[:, 0])), pa.array(np.ascontiguousarray(pairs[:, 1]))], ["hub", "cls"])
 
 
-def members(sets: DataFrame, least: float) -> DataFrame:
+def members(rows: DataFrame, prints: DataFrame, words: int, least: float) -> DataFrame:
     """(hub, hub_n, hub_fp, cls, n, fp): the classes that meet under each hub, the hub not among them."""
-    late = frequent_heads(sets, least)
-    own = heads(sets, least, {sh: len(late) - i for i, sh in enumerate(late)})
+    late = frequent_heads(prints)
+    own = heads(rows, words, least, {sh: len(late) - i for i, sh in enumerate(late)})
     # The class that has a shingle first has the fewest rarer ones, so it is what the others are copies of, if any is.
     # The heads are dealt out once; only what meets under a hub is written.
-    n = int(sets.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    n = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
     met = own.repartition(n, "sh").sortWithinPartitions("sh", "pos", "cls").select("sh", "cls").mapInArrow(under_hubs, "hub long, cls long").distinct()
     met = persist_table(met, "met")
-    kinds = persist_table(sets.groupBy("cls").agg(F.first("fp").alias("fp"), F.first(F.size("sh")).alias("n")), "class-prints")
+    kinds = persist_table(prints.groupBy("cls").agg(F.first("fp").alias("fp"), F.first("n").alias("n")), "class-prints")
     return persist_table(met.join(kinds, "cls").join(kinds.toDF("hub", "hub_fp", "hub_n"), "hub"), "members")
 
 
@@ -157,27 +172,41 @@ def reachable(n: Column, m: Column, least: float) -> Column:
     return F.least(n, m) >= least * F.greatest(n, m) - 1e-9
 
 
-def class_sets(sets: DataFrame, asked: DataFrame) -> DataFrame:
-    """(cls, sh) of the classes ``asked`` (a written table), one row each, as a written table."""
-    return persist_table(sets.select("cls", "sh").join(checked_broadcast(asked), "cls", "left_semi").dropDuplicates(["cls"]), "asked-sets")
+def class_sets(rows: DataFrame, prints: DataFrame, asked: DataFrame, words: int) -> DataFrame:
+    """(cls, sh) of the classes ``asked`` (a written table), as a written table: their sets, made again from one text each.
+
+    Rows that share an id may bring a class more than once, which does no harm.
+    """
+    ones = prints.select("row", "cls").join(checked_broadcast(asked), "cls", "left_semi").groupBy("cls").agg(F.min("row").alias("one"))
+    ones = persist_table(ones.select("one"), "asked-rows")
+    own = rows.select("row", "text", F.xxhash64("text").alias("h"))
+    texts = own.join(checked_broadcast(ones), F.col("row").eqNullSafe(F.col("one")), "left_semi").dropDuplicates(["row", "h"]).select("text")
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for _, part in text_slices(batch.column(0), SLICE):
+                sets = [shingle_set(t, words) for t in part]
+                yield pa.RecordBatch.from_arrays([longs([class_of(s) for s in sets]), lists(sets)], ["cls", "sh"])
+
+    return persist_table(texts.mapInArrow(run, "cls long, sh array<long>").join(checked_broadcast(asked), "cls", "left_semi"), "asked-sets")
 
 
 #: Parts into which the members of a large hub are dealt, by their number.
 STAR = 4096
 
 
-def star_links(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
+def star_links(pairs: DataFrame, rows: DataFrame, prints: DataFrame, words: int, least: float) -> DataFrame:
     """(a, b): the pairs (hub, cls) whose whole sets reach ``least``, as a written table.
 
     Members travel with their sets to their hub's; a large hub's members are in several parts, each with the hub's set.
     """
     asked = persist_table(pairs.select("cls").union(pairs.select("hub")).distinct(), "asked")
-    own = class_sets(sets, asked)
+    own = class_sets(rows, prints, asked, words)
     parts = persist_table(pairs.groupBy("hub").agg(F.ceil(F.count(F.lit(1)) / STAR).alias("parts")), "star-parts")
     spokes = pairs.join(parts, "hub").select("hub", F.pmod(F.xxhash64("cls"), F.col("parts")).alias("part"), "cls")
     centres = parts.select("hub", F.explode(F.sequence(F.lit(0).cast("long"), F.col("parts") - 1)).alias("part"), F.col("hub").alias("cls"))
-    rows = centres.unionByName(spokes).join(own, "cls").withColumn("spoke", F.col("hub") != F.col("cls"))
-    n = int(sets.sparkSession.conf.get("spark.sql.shuffle.partitions"))
+    placed = centres.unionByName(spokes).join(own, "cls").withColumn("spoke", F.col("hub") != F.col("cls"))
+    n = int(rows.sparkSession.conf.get("spark.sql.shuffle.partitions"))
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         centre = np.empty(0, np.int64)
@@ -195,7 +224,7 @@ def star_links(pairs: DataFrame, sets: DataFrame, least: float) -> DataFrame:
                 good[i] = shared / (len(centre) + len(mine) - shared) >= least
             yield pa.RecordBatch.from_arrays([pa.array(hub[good]), pa.array(cls[good])], ["a", "b"])
 
-    dealt_out = rows.select("hub", "part", "spoke", "cls", "sh").repartition(n, "hub", "part").sortWithinPartitions("hub", "part", "spoke")
+    dealt_out = placed.select("hub", "part", "spoke", "cls", "sh").repartition(n, "hub", "part").sortWithinPartitions("hub", "part", "spoke")
     return persist_table(dealt_out.mapInArrow(run, "a long, b long"), "links")
 
 
@@ -226,8 +255,8 @@ def dealt(blocks: DataFrame) -> DataFrame:
     return blocks.repartition(n, "hub", "i", "j").sortWithinPartitions("hub", "i", "j")
 
 
-def with_partners(blocks: DataFrame, radius: int) -> DataFrame:
-    """(hub, cls): the classes that have one of another group within ``radius``, by bit planes; small sets always."""
+def with_partners(blocks: DataFrame, radius: int, least: float) -> DataFrame:
+    """(hub, cls): the classes that have one of another group within ``radius``, by bit planes, of a size that can reach ``least``; small sets always."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for part in whole_keys(batches, 3):
@@ -235,7 +264,8 @@ def with_partners(blocks: DataFrame, radius: int) -> DataFrame:
             starts = np.flatnonzero(np.r_[True, (hub[1:] != hub[:-1]) | (i[1:] != i[:-1]) | (j[1:] != j[:-1])])
             keep = n < SMALL
             for left, right in bit_sliced_hits(fp.view(np.uint64), starts, radius):
-                other = group[left] != group[right]
+                few, many = np.minimum(n[left], n[right]), np.maximum(n[left], n[right])
+                other = (group[left] != group[right]) & (few >= least * many - 1e-9)
                 keep[left[other]] = keep[right[other]] = True
             yield pa.RecordBatch.from_arrays([pa.array(hub[keep]), pa.array(cls[keep])], ["hub", "cls"])
 
@@ -281,25 +311,25 @@ def exact_links(blocks: DataFrame, least: float) -> DataFrame:
     return dealt(blocks.select("hub", "i", "j", "cls", "component", "sh")).mapInArrow(run, "a long, b long").distinct()
 
 
-def linked_groups(sets: DataFrame, nodes: DataFrame, least: float = LEAST, radius: int = RADIUS) -> DataFrame:
+def linked_groups(texts: DataFrame, prints: DataFrame, nodes: DataFrame, words: int = WORDS, least: float = LEAST, radius: int = RADIUS) -> DataFrame:
     """(node, component) of the classes ``nodes`` under all links of at least ``least``."""
-    spark = sets.sparkSession
-    met = members(sets, least)
+    spark = prints.sparkSession
+    met = members(texts, prints, words, least)
     release(spark)  # what the written tables were made from
     near = (F.bit_count(F.col("fp").bitwiseXOR(F.col("hub_fp"))) <= radius) | (F.least("n", "hub_n") < SMALL)
     stars = persist_table(met.filter(near & reachable(F.col("n"), F.col("hub_n"), least)).select("hub", "cls"), "stars")
-    edges = star_links(stars, sets, least)
+    edges = star_links(stars, texts, prints, words, least)
     release(spark)
     groups = persist_table(components(nodes, edges), "groups")
     # A block of a hub and one class has been decided.
     several = met.groupBy("hub").agg(F.count(F.lit(1)).alias("c")).filter("c > 1").select("hub")
     rows = met.select("hub", "cls", "n", "fp").join(several, "hub").join(groups.withColumnRenamed("node", "cls"), "cls")
     rows = persist_table(rows, "block-rows")
-    left = persist_table(with_partners(block_parts(rows), radius), "near-rows")
+    left = persist_table(with_partners(block_parts(rows), radius, least), "near-rows")
     if left.isEmpty():
         return groups
     release(spark)
-    asked = class_sets(sets, persist_table(left.select("cls").distinct(), "asked"))
+    asked = class_sets(texts, prints, persist_table(left.select("cls").distinct(), "asked"), words)
     blocks = block_parts(rows.drop("fp").join(left, ["hub", "cls"])).join(asked, "cls")
     links = persist_table(exact_links(blocks, least), "links")
     release(spark)
@@ -307,13 +337,13 @@ def linked_groups(sets: DataFrame, nodes: DataFrame, least: float = LEAST, radiu
 
 
 def near_copies(rows: DataFrame, least: float = LEAST, words: int = WORDS) -> DataFrame:
-    """(row, component_id) from (row, text): the smallest row that links reach."""
-    sets = persist_table(set_table(rows, words), "shingle-sets")
-    classes = persist_table(sets.groupBy("cls").agg(F.min("row").alias("low")), "classes")
-    groups = linked_groups(sets, classes.select(F.col("cls").alias("node")), least)
+    """(row, component_id) from (row, text): the smallest row that links reach. ``rows`` is read several times."""
+    prints = persist_table(print_table(rows, words, least), "prints")
+    classes = persist_table(prints.groupBy("cls").agg(F.min("row").alias("low")), "classes")
+    groups = linked_groups(rows, prints, classes.select(F.col("cls").alias("node")), words, least)
     lows = classes.join(groups.withColumnRenamed("node", "cls"), "cls")
     ids = lows.select("cls", "component").join(lows.groupBy("component").agg(F.min("low").alias("component_id")), "component")
-    return sets.select("row", "cls").join(ids, "cls").select("row", "component_id")
+    return prints.select("row", "cls").join(ids, "cls").select("row", "component_id")
 
 
 def keep_representatives(docs: DataFrame, least: float = LEAST, words: int = WORDS, text: str = "text", key: str = "doc_id") -> DataFrame:
