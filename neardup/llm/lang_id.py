@@ -28,7 +28,7 @@ from pyspark.sql import DataFrame, functions as F
 
 from neardup.functions import chain
 from neardup.functions.optim import minimise
-from neardup.llm.common import held_out, text_slices
+from neardup.llm.common import held_out, small_batches, text_slices
 
 TABLE_BITS = 17
 TABLE = 1 << TABLE_BITS
@@ -264,6 +264,7 @@ def identify(docs: DataFrame, model: dict, text: str = "text", key: str = "doc_i
 
 def attach(docs: DataFrame, model: dict, text: str, schema: str) -> DataFrame:
     """``docs`` (with columns as in ``schema``) and lang_pred and score behind them."""
+    small_batches(docs.sparkSession)
     held = docs.sparkSession.sparkContext.broadcast(model)
     place = docs.columns.index(text)
 

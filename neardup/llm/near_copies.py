@@ -37,7 +37,7 @@ import pyarrow as pa
 import xxhash
 from pyspark.sql import Column, DataFrame, functions as F
 
-from neardup.llm.common import run_starts, text_slices
+from neardup.llm.common import run_starts, small_batches, text_slices
 from neardup.llm.simhash import TO_LOWER, bit_sliced_hits, components, keep_first, majority, whole_keys
 from neardup.session import checked_broadcast, persist_table, release
 
@@ -338,6 +338,7 @@ def linked_groups(texts: DataFrame, prints: DataFrame, nodes: DataFrame, words:
 
 def near_copies(rows: DataFrame, least: float = LEAST, words: int = WORDS) -> DataFrame:
     """(row, component_id) from (row, text): the smallest row that links reach. ``rows`` is read several times."""
+    small_batches(rows.sparkSession)
     prints = persist_table(print_table(rows, words, least), "prints")
     classes = persist_table(prints.groupBy("cls").agg(F.min("row").alias("low")), "classes")
     groups = linked_groups(rows, prints, classes.select(F.col("cls").alias("node")), words, least)
