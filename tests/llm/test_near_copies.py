@@ -52,3 +52,17 @@ def test_stage_keeps_one_of_near_copies(spark):
     docs = spark.createDataFrame(rows, "doc_id long, text string")
     got = sorted(r.doc_id for r in corpus_pipeline.near_copies(spark, docs, "").collect())
     assert got == brute_force(rows) and len(got) < len(rows) - 60
+
+
+def test_rows_that_share_an_id(spark):
+    """Repeated rows, and texts of one id that differ, are compared each."""
+    from neardup.llm.near_copies import near_copies
+
+    base = [f"v{i}" for i in range(120)]
+    close = " ".join(base[:60] + ["other"] + base[61:])
+    apart = " ".join(f"u{i}" for i in range(120))
+    rows = [(1, " ".join(base))] * 5 + [(1, apart), (2, close), (None, close), (3, apart), (4, None), (5, "")]
+    got = near_copies(spark.createDataFrame(rows, "row long, text string")).collect()
+    assert len(got) == len(rows)
+    group = {(r.row, r.component_id) for r in got}
+    assert {(2, 1), (None, 1), (3, 1), (4, 4), (5, 4)} <= group
