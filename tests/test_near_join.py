@@ -44,16 +44,16 @@ def test_heads_of_one_document_do_not_meet():
 
 
 def test_parities_lose_no_pair():
-    import numpy as np
     import pyarrow as pa
 
-    rows = [" ".join(w) for _, w in texts(9)]
+    rows = [" ".join(w) for _, w in texts(9)] + [" ".join(str(k * k % 9001) for k in range(n)) for n in (1100, 1150, 2500)] + [" ".join(f"q{k}" for k in range(2400))]
     row, h = J.shingle_sets(pa.array(rows), 2)
     sets = [set(h[row == i].tolist()) for i in range(len(rows))]
     bits = J.parities(row, h, len(rows))
     for i in range(len(rows)):
         for j in range(i):
-            assert np.bitwise_count(bits[i] ^ bits[j]).sum() <= len(sets[i] ^ sets[j])
+            assert J.apart(bits[i], bits[j]) <= len(sets[i] ^ sets[j])
+    assert J.apart(bits[-1], bits[-2]) > 0.6 * len(sets[-1] ^ sets[-2])  # long sets are told apart
 
 
 def test_diff_of_copies_and_of_others(spark):
