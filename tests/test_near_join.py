@@ -60,3 +60,32 @@ def test_diff_of_copies_and_of_others(spark):
     docs = spark.createDataFrame([(5, "a b c d e f".split()), (1, "a b c d e g".split()), (3, "a b c d e f".split()), (4, "x y z".split())], "id long, tokens array<string>")
     got = {(r.id_a, r.id_b): (r.only_a, r.only_b, r.both) for r in J.near_diff(docs, 0.4).collect()}
     assert got == {(1, 3): (["g"], ["f"], 5), (1, 5): (["g"], ["f"], 5), (3, 5): ([], [], 6)}
+
+
+def test_counts_by_kind_equal_pairs(spark, monkeypatch):
+    """Pairs counted by the kind of their smaller id, without members' pairs."""
+    rows = texts(7) + [(200 + k, w) for k, w in enumerate([texts(7)[4][1]] * 5 + [texts(7)[5][1]] * 4)]
+    docs = spark.createDataFrame(rows, "id long, tokens array<string>")
+    kinds = docs.select("id", F.when(F.col("id") % 3 > 0, (F.col("id") % 3).cast("string")).alias("kind"))
+    want = {r["kind"]: r["n"] for r in J.near_pairs(docs, 0.4).join(kinds.withColumnRenamed("id", "id_a"), "id_a").groupBy("kind").agg(F.count(F.lit(1)).alias("n")).collect()}
+    monkeypatch.setattr(J, "expand_pairs", lambda *a: pytest.fail("pairs of members are made"))
+    got = {r["kind"]: r["pairs"] for r in J.pairs_by(docs, kinds, "kind", 0.4).collect()}
+    assert got == want and len(got) == 3
+
+
+def test_links_folds_and_longest_without_pairs_of_members(spark, monkeypatch):
+    from neardup.operators import cluster as C, gold as G
+
+    rows = texts(7) + [(200 + k, w) for k, w in enumerate([texts(7)[4][1]] * 5 + [texts(7)[5][1]] * 4)]
+    docs = spark.createDataFrame(rows, "id long, tokens array<string>").cache()
+    folded, ids = docs.select("id", (F.xxhash64("id") % 4 + 4).cast("int").alias("x")).select("id", (F.col("x") % 4).alias("fold")), docs.select("id")
+    pairs = J.near_pairs(docs, 0.4).cache()
+    want = {(k, r.id) for k in range(4) for r in G.purge_training(folded, pairs, k).collect()}
+    clusters = C.closure(pairs, ids).cache()
+    classes = {(r.id, r.cluster_id) for r in clusters.collect()}
+    kept = {r.id for r in C.keep_one(docs, clusters, "longest").collect()}
+    monkeypatch.setattr(J, "expand_pairs", lambda *a: pytest.fail("pairs of members are made"))
+    near, members, _ = J.near_classes(docs, 0.4)
+    assert {(r.test, r.id) for r in G.purge_by_class(folded, near, members).collect()} == want and len(want) < 3 * len(rows)
+    assert {(r.id, r.cluster_id) for r in C.closure(J.near_links(docs, 0.4), ids).collect()} == classes
+    assert {r.id for r in C.longest(docs.select("id", F.size("tokens").alias("n")), clusters).collect()} == kept
