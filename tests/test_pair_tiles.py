@@ -97,3 +97,17 @@ def test_queries_shuffle_no_postings(spark, sf, monkeypatch, name):
     for where, what in ((S, "resemblance"), (S, "prefix_candidates"), (N, "pair_histogram"), (N, "pair_scores"), (M, "page_sh"), (G, "propagate") if name == "m_judges" else (G, "shingle_candidates")):
         monkeypatch.setattr(where, what, lambda *a, **b: pytest.fail("pairs or shingles in rows"))
     assert M.QUERIES[name](spark, sf).count() > 0
+
+
+def test_candidates_of_shingles_are_found_in_tiles(spark, tiles_of, monkeypatch):
+    """As by brute force, with copies under equal, different and empty titles; no shared shingle is a row."""
+    monkeypatch.setattr(P, "BATCH", 5, raising=False)
+    monkeypatch.setattr(S, "resemblance", lambda *a: pytest.fail("pairs of shingles are shuffled"))
+    docs = [*texts(7), *[(200 + k, ["same", "words", "here"]) for k in range(9)], (300, ["one"]), (301, [])]
+    title = lambda i: "" if i % 5 == 0 or 200 <= i < 204 else f"t{i % 4}"
+    titles = spark.createDataFrame([(i, title(i)) for i, _ in docs], "id long, title string")
+    sets = {i: {tuple(w[k : k + 2]) for k in range(len(w) - 1)} for i, w in docs}
+    score = {p: len(sets[p[0]] & sets[p[1]]) / max(1, len(sets[p[0]] | sets[p[1]])) for p in itertools.combinations(sorted(sets), 2)}
+    want = sorted(p for p, x in score.items() if x >= 0.05 and (title(p[0]) != title(p[1]) or title(p[0]) == ""))
+    got = sorted(tuple(r) for r in G.untitled_candidates(spark.createDataFrame(docs, "id long, tokens array<string>"), titles).collect())
+    assert got == want and len(want) > 100
